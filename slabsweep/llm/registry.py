@@ -1,8 +1,12 @@
 """Queries of the corpus operators and their SQL where SQL can express them."""
 
-from . import quality_rules
+from . import packing, quality_rules, sentencepiece_codec, sharding, simhash_dedup
 
 QUERIES = {
+    "op1_simhash_dedup": simhash_dedup.simhash,
+    "op2_sentencepiece_codec": sentencepiece_codec.sentencepiece_codec,
+    "op4_sharding": sharding.sharding,
+    "op7_packing": packing.packing,
     "op9_quality_rules": quality_rules.quality,
 }
 
