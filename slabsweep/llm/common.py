@@ -93,3 +93,20 @@ def components(edges: DataFrame) -> DataFrame:
     return cur.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root")).unionByName(
         cur.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()
     )
+
+
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def phase(df: DataFrame, name: str) -> DataFrame:
+    """``written``, with the shuffle files of the phase removed when it ends, where Spark can."""
+    spark = df.sparkSession
+    try:
+        before = spark.conf.get(CLEANUP, "false")
+        spark.conf.set(CLEANUP, "true")
+    except Exception:  # a session that fixes this setting keeps its files until its own cleaner runs
+        return written(df, name)
+    try:
+        return written(df, name)
+    finally:
+        spark.conf.set(CLEANUP, before)
