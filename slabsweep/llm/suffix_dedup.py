@@ -146,7 +146,7 @@ def _emit_fragments(length: int):
 
 
 def suffix_order(text: np.ndarray, depth: int) -> np.ndarray:
-    """Suffix starts in the order of their first ``depth`` or more bytes; ties by position."""
+    """Suffix starts in the order of their first ``depth`` or more bytes, equal ones in any order."""
     n = len(text)
     padded = np.append(text.astype(np.uint64), np.zeros(8, np.uint64))
     key = np.zeros(n, np.uint64)
@@ -154,7 +154,7 @@ def suffix_order(text: np.ndarray, depth: int) -> np.ndarray:
         key = key << np.uint64(8) | padded[k : n + k]
     done = 8
     while True:
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         if done >= depth:
             return order
         ranked = key[order]
