@@ -30,7 +30,7 @@ from pyspark.sql.window import Window
 from .common import phase, total_bytes, written
 
 MIN_LENGTH = 50
-GRAM = 16
+GRAM = 22
 SLICE = 1 << 17
 HOT_SAMPLE = 32  # one document in so many is asked for hot keys
 HOT_COUNT = 8  # a key is hot if so many sampled documents hold it ...
@@ -293,8 +293,7 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
         .select("id", "raw")
     )
     # hot keys: from a sample of documents, at most HOT_SHARE times the keys of one document
-    sampled = long_rows.where(F.pmod(F.xxhash64(F.col("id"), F.lit(1)), F.lit(HOT_SAMPLE)) == 0).withColumn("md5", F.md5("raw"))
-    sampled = sampled.select("id", "raw")
+    sampled = long_rows.where(F.pmod(F.xxhash64(F.col("id"), F.lit(1)), F.lit(HOT_SAMPLE)) == 0)
     n = sampled.count()
     hot = sampled.mapInArrow(_emit_keys(length), "g long, id long").groupBy("g").agg(F.countDistinct("id").alias("n"))
     hot = written(hot.where(F.col("n") >= max(HOT_COUNT, n // HOT_SHARE)).select("g", F.lit(True).alias("hot")), "hot-keys")
@@ -311,7 +310,8 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
     )
     shared = phase(shared, "shared-keys")
     listed = shared.select(F.col("id").alias("key_id"), "gs")
-    pieces = unique.join(listed, F.col("id") == F.col("key_id")).select("id", "raw", "gs")
+    # ids in the list are those of first texts, and an id names one text: the id alone finds it
+    pieces = long_rows.join(listed, F.col("id") == F.col("key_id")).select("id", "raw", "gs")
     pieces = pieces.mapInArrow(_emit_fragments(length), "g long, raw binary, id long, start long")
     buckets = max(8, size // BUCKET_BYTES)
     gone = (
