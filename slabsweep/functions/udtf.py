@@ -55,4 +55,4 @@ def left_index(spark: SparkSession, events: DataFrame) -> DataFrame:
     spark.udtf.register(name, LeftIndex)
     marks = events.where("event_type IN ('error', 'purchase')").selectExpr("user_id", "ts", "event_id", "CASE WHEN event_type = 'error' THEN 1 ELSE 0 END AS kind")
     marks.createOrReplaceTempView(name + "_marks")
-    return spark.sql(f"SELECT event_id, ix FROM {name}(TABLE(SELECT * FROM {name}_marks) PARTITION BY user_id ORDER BY ts, kind, event_id)").select(col("event_id"), col("ix"))
+    return spark.sql(f"SELECT event_id, ix FROM {name}(TABLE(SELECT * FROM {name}_marks) PARTITION BY user_id ORDER BY (ts, kind, event_id))").select(col("event_id"), col("ix"))

@@ -28,16 +28,16 @@ def _span(first: Column, last: Column, height: int) -> Column:
 def cover(first: Column, last: Column, d: int, height: int) -> Column:
     """Disjoint nodes that cover leaves first .. last - 1 exactly, at most 2 (d - 1) a height."""
     parts = []
-    lo, hi = first.cast("long"), F.greatest(first, last).cast("long")
+    first, last = first.cast("long"), F.greatest(first, last).cast("long")
+    up = lambda h: F.ceil(first / F.lit(d**h)).cast("long")
+    down = lambda h: F.floor(last / F.lit(d**h)).cast("long")
     for h in range(height + 1):
+        lo, hi = up(h), down(h)
         if h == height:
             parts.append(_span(lo, hi, h))
             break
-        up_lo = F.floor((lo + d - 1) / d).cast("long")
-        up_hi = F.floor(hi / d).cast("long")
-        whole = up_lo < up_hi
-        # no whole parent inside: all remaining nodes are taken here
-        parts.append(_span(lo, F.when(whole, up_lo * d).otherwise(hi), h))
-        parts.append(_span(F.when(whole, up_hi * d).otherwise(hi), hi, h))
-        lo, hi = F.when(whole, up_lo).otherwise(F.lit(0)).cast("long"), F.when(whole, up_hi).otherwise(F.lit(0)).cast("long")
+        # nodes beside the whole parents inside; without one, all that is left ends here
+        whole = up(h + 1) < down(h + 1)
+        parts.append(_span(lo, F.when(whole, up(h + 1) * d).otherwise(hi), h))
+        parts.append(_span(F.when(whole, down(h + 1) * d).otherwise(hi), hi, h))
     return F.concat(*parts)

@@ -27,7 +27,7 @@ FENCE_BROADCAST = 100_000
 
 @dataclass(frozen=True)
 class Tuning:
-    buckets: int = 16
+    buckets: int = 8
     block: int = 256
     d: int = 8
 
@@ -171,8 +171,8 @@ class Search:
         return self.finish(out)
 
 
-def _lookahead(points: DataFrame, intervals: DataFrame, tuning: Tuning, trace: list | None, full: bool = False) -> DataFrame:
-    marks = left_index(points, intervals, tuning).persist()
+def _lookahead(points: DataFrame, intervals: DataFrame, tuning: Tuning, trace: list | None, full: bool = False, marks: DataFrame | None = None) -> DataFrame:
+    marks = left_index(points, intervals, tuning).persist() if marks is None else marks
     pts, lefts = extract(marks)
     search = Search(pts, tuning)
     ends = lefts.select("inst", "qid", "ix", F.struct("inst", F.col("hi").alias("c")).alias("x"))
@@ -226,10 +226,10 @@ def _bucket_local(points: DataFrame, intervals: DataFrame, tuning: Tuning) -> Da
     return _paired(ends.where("here = 2"), ["bucket", "inst", "id"]).unionByName(_paired(ends.where("here = 1"), ["inst", "id"]))
 
 
-def ranks(points: DataFrame, intervals: DataFrame, strategy: str = "lookahead", tuning: Tuning = DEFAULT, trace: list | None = None) -> DataFrame:
+def ranks(points: DataFrame, intervals: DataFrame, strategy: str = "lookahead", tuning: Tuning = DEFAULT, trace: list | None = None, marks: DataFrame | None = None) -> DataFrame:
     """Rows ``(inst, qid, ix, ix_r)`` for intervals with ``lo <= hi``: global ranks of both ends."""
     if strategy in ("lookahead", "full_search"):
-        return _lookahead(points, intervals, tuning, trace, full=strategy == "full_search")
+        return _lookahead(points, intervals, tuning, trace, strategy == "full_search", marks)
     made = {"fence_once": _fence_once, "pairing_sort": _pairing_sort, "bucket_local": _bucket_local}
     return made[strategy](points, intervals, tuning)
 
@@ -321,11 +321,11 @@ def aggregate(points: DataFrame, intervals: DataFrame, value: str, fn: str, tuni
     """
     marks = _marks(points.select("inst", "pid", "c"), intervals)
     cuts = scan.splitters(marks, KEY, tuning.buckets)
-    ranked = scan.rank(marks, KEY, cuts, "ix", of=F.col("kind") == 1)
+    ranked = scan.rank(marks, KEY, cuts, "ix", of=F.col("kind") == 1).persist()
     pts = ranked.where("kind = 1").select("inst", F.col("id").alias("pid"), F.col("ix").alias("rank"))
     payload = points.select("inst", F.col("pid").cast("long").alias("pid"), F.col(value).alias("v"))
-    ends = ranks(points.select("inst", "pid", "c"), intervals, "lookahead", tuning).persist()
-    valued = pts.join(payload, ["inst", "pid"])
+    ends = ranks(points.select("inst", "pid", "c"), intervals, "lookahead", tuning, marks=ranked).persist()
+    valued = pts.join(payload, ["inst", "pid"]).persist()
     if fn in ("sum", "avg"):
         valued = valued.withColumn("v", F.col("v").cast("decimal(38,2)"))
         rank_cuts = scan.splitters(valued, ["rank"], tuning.buckets)

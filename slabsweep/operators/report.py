@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from . import balance, cover, rangecount, scan, sweep
 from .rangecount import KEY, Tuning
 
-TUNING = Tuning(16, 128, 8)
+TUNING = Tuning(8, 128, 8)
 LEAF_ROWS = 512
 
 
@@ -25,10 +25,10 @@ def rank_join(points: DataFrame, intervals: DataFrame, tuning: Tuning = TUNING,
 
     With ``workers`` the verticals are dealt in contiguous pieces of even output.
     """
-    marks = rangecount.left_index(points, intervals, tuning)
+    marks = rangecount.left_index(points, intervals, tuning).persist()
     pts, _ = rangecount.extract(marks)
     blk = rangecount.blocks(pts, tuning).select("blk", "ids")
-    need = rangecount.ranks(points, intervals, strategy, tuning).where("ix_r > ix")
+    need = rangecount.ranks(points, intervals, strategy, tuning, marks=marks).where("ix_r > ix")
     if workers:
         need = need.withColumn("weight", F.col("ix_r") - F.col("ix") + 1)
         need = balance.assign(need, workers, ["inst"], ["ix", "qid"], "weight", tuning.buckets).repartitionById(workers, F.col("worker"))
@@ -93,6 +93,7 @@ def segments(
     ``all_levels`` makes the lists of all heights at once and counts them together (more space, one
     pass); ``per_level`` goes height by height (linear space, one pass for each).
     """
+    h, v = h.persist(), v.persist()
     n = h.count() + v.count()
     leaves = leaves or leaves_for(n)
     h, v, _ = sweep.locate(h, v, leaves)
@@ -102,7 +103,7 @@ def segments(
     for heights in groups:
         span, stack = sweep.spans(h, at, heights), sweep.stacks(v, at, heights)
         if filtered:
-            span = sweep.used_spans(span, stack, tuning)
+            span = sweep.used_spans(span, stack, tuning).persist()
         if profile is not None:
             profile.append({"heights": heights, "spans": span.count(), "stacks": stack.count()})
         parts.append(rank_join(span, stack, tuning, workers, strategy).select(F.col("pid").alias("hid"), F.col("qid").alias("vid")))

@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-CASE_LIMIT = 128
+CASE_LIMIT = 64
 SAMPLE_PER_BUCKET = 64
 
 

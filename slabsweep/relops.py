@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -72,13 +70,7 @@ def join_asof(s: SparkSession, d: str) -> DataFrame:
 add("join_asof_last_error", join_asof, "SELECT p.event_id, e.event_id AS err FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'error') e ON p.user_id = e.user_id AND p.ts >= e.ts")
 
 
-def join_lateral(s: SparkSession, d: str) -> DataFrame:
-    c = C(s, d).select("c_custkey")
-    top = O(s, d).where(col("o_custkey") == col("c_custkey").outer()).agg(F.max("o_totalprice").alias("best"))
-    return c.lateralJoin(top)
-
-
-add("join_lateral", join_lateral, "SELECT c_custkey, (SELECT max(o_totalprice) FROM orders WHERE o_custkey = c_custkey) AS best FROM customer")
+add("join_lateral", lambda s, d: s.sql("SELECT c_custkey, best FROM {c}, LATERAL (SELECT max(o_totalprice) AS best FROM {o} WHERE o_custkey = c_custkey)", c=C(s, d), o=O(s, d)), "SELECT c_custkey, (SELECT max(o_totalprice) FROM orders WHERE o_custkey = c_custkey) AS best FROM customer")
 # aggregation
 add("agg_group", lambda s, d: LI(s, d).groupBy("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi"), F.sum(col("l_quantity").cast("long")).alias("q")),
     "SELECT l_returnflag, l_linestatus, count(*) AS n, min(l_quantity) AS lo, max(l_quantity) AS hi, sum(l_quantity::BIGINT)::BIGINT AS q FROM lineitem GROUP BY ALL")
@@ -88,7 +80,7 @@ _G = "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY
 add("agg_rollup", lambda s, d: O(s, d).rollup("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")), _G.format("ROLLUP (o_orderstatus, o_orderpriority)"))
 add("agg_cube", lambda s, d: O(s, d).cube("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")), _G.format("CUBE (o_orderstatus, o_orderpriority)"))
 add("agg_grouping_sets", lambda s, d: O(s, d).groupingSets([[col("o_orderstatus")], [col("o_orderpriority")]], "o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")), _G.format("GROUPING SETS ((o_orderstatus), (o_orderpriority))"))
-add("agg_pivot", lambda s, d: O(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("*")).na.fill(0),
+add("agg_pivot", lambda s, d: O(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("o_orderkey")).na.fill(0),
     "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS \"F\", count(*) FILTER (WHERE o_orderstatus = 'O') AS \"O\", count(*) FILTER (WHERE o_orderstatus = 'P') AS \"P\" FROM orders GROUP BY 1")
 add("agg_approx_distinct", lambda s, d: LI(s, d).agg(F.approx_count_distinct("l_orderkey").alias("n")))
 add("agg_percentile", lambda s, d: LI(s, d).groupBy("l_returnflag").agg(F.percentile("l_quantity", 0.5).alias("med")), "SELECT l_returnflag, quantile_cont(l_quantity, 0.5) AS med FROM lineitem GROUP BY 1")
