@@ -58,7 +58,7 @@ def ranks(rows: DataFrame, d: int) -> DataFrame:
 
 def cuts(h: DataFrame, v: DataFrame, k_prime: int, at: sweep.Shape, tuning: Tuning) -> DataFrame:
     """Cut leaves ``(hid, leaf)``: a segment is cut at the left border of the leaf."""
-    both = halves(h, at)
+    both = halves(h, at).persist()
     first = F.when(F.col("side") == 1, F.col("anchor")).otherwise(F.col("leaf1") + 1)
     last = F.when(F.col("side") == 1, F.col("leaf2")).otherwise(F.col("anchor"))
     out = both.select("hid", F.col("anchor").alias("leaf"))
@@ -106,14 +106,16 @@ def heavy(h: DataFrame, v: DataFrame, leaves: int, d: int = 4, axis: str = "h",
             v.select(F.col("vid").alias("hid"), F.col("x").alias("y"), F.col("y1").alias("x1"), F.col("y2").alias("x2")),
             h.select(F.col("hid").alias("vid"), F.col("y").alias("x"), F.col("x1").alias("y1"), F.col("x2").alias("y2")),
         )
+    h, v = h.persist(), v.persist()
     per = crossings(h, v, leaves, tuning).persist()
     n = h.count() + v.count()
     k = int(per.agg(F.sum("k")).first()[0] or 0)
     k_prime = k_prime or threshold(n, k, leaves, d)
     at = sweep.Shape(leaves, d, max(1, cover.levels(leaves, d)))
     hl, vl, _ = sweep.locate(h, v, leaves)
+    hl, vl = hl.persist(), vl.persist()
     big = hl.join(per.where(F.col("k") > k_prime).select("hid"), "hid", "left_semi")
-    pieces = materialise(hl, cuts(big, vl, k_prime, at, tuning))
+    pieces = materialise(hl, cuts(big, vl, k_prime, at, tuning).persist()).persist()
     return piece_counts(pieces, vl, at, tuning).withColumn("k_prime", F.lit(k_prime))
 
 

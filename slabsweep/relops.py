@@ -87,14 +87,18 @@ add("agg_percentile", lambda s, d: LI(s, d).groupBy("l_returnflag").agg(F.percen
 add("agg_max_by", lambda s, d: O(s, d).groupBy("o_orderstatus").agg(F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("k")), "SELECT o_orderstatus, max_by(o_orderkey, (o_totalprice, o_orderkey)) AS k FROM orders GROUP BY 1")
 add("agg_histogram_slabs", lambda s, d: C(s, d).groupBy(F.width_bucket(col("c_acctbal"), F.lit(-1000.0), F.lit(10000.0), F.lit(11)).alias("slab")).agg(F.count("*").alias("n")), "SELECT floor((c_acctbal + 1000) / 1000)::BIGINT + 1 AS slab, count(*) AS n FROM customer GROUP BY 1")
 # windows
-_WIN = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-add("win_rank_family", lambda s, d: O(s, d).select("o_orderkey", F.row_number().over(_WIN).alias("rn"), F.rank().over(Window.partitionBy("o_orderstatus").orderBy("o_orderdate")).alias("rk"), F.dense_rank().over(Window.partitionBy("o_orderstatus").orderBy("o_orderdate")).alias("dr")),
+def _win():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+
+add("win_rank_family", lambda s, d: O(s, d).select("o_orderkey", F.row_number().over(_win()).alias("rn"), F.rank().over(Window.partitionBy("o_orderstatus").orderBy("o_orderdate")).alias("rk"), F.dense_rank().over(Window.partitionBy("o_orderstatus").orderBy("o_orderdate")).alias("dr")),
     "SELECT o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS rn, rank() OVER (PARTITION BY o_orderstatus ORDER BY o_orderdate) AS rk, dense_rank() OVER (PARTITION BY o_orderstatus ORDER BY o_orderdate) AS dr FROM orders")
 add("win_ntile", lambda s, d: O(s, d).select("o_orderkey", F.ntile(4).over(Window.partitionBy("o_orderstatus").orderBy("o_orderkey")).alias("q")), "SELECT o_orderkey, ntile(4) OVER (PARTITION BY o_orderstatus ORDER BY o_orderkey) AS q FROM orders")
-add("win_lag_lead", lambda s, d: O(s, d).select("o_orderkey", F.lag("o_orderkey").over(_WIN).alias("p"), F.lead("o_orderkey").over(_WIN).alias("n")), "SELECT o_orderkey, lag(o_orderkey) OVER w AS p, lead(o_orderkey) OVER w AS n FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
-add("win_rows_frame", lambda s, d: O(s, d).select("o_orderkey", F.max("o_totalprice").over(_WIN.rowsBetween(-2, 0)).alias("m")), "SELECT o_orderkey, max(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS m FROM orders")
+add("win_lag_lead", lambda s, d: O(s, d).select("o_orderkey", F.lag("o_orderkey").over(_win()).alias("p"), F.lead("o_orderkey").over(_win()).alias("n")), "SELECT o_orderkey, lag(o_orderkey) OVER w AS p, lead(o_orderkey) OVER w AS n FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
+add("win_rows_frame", lambda s, d: O(s, d).select("o_orderkey", F.max("o_totalprice").over(_win().rowsBetween(-2, 0)).alias("m")), "SELECT o_orderkey, max(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS m FROM orders")
 add("win_range_frame", lambda s, d: C(s, d).select("c_custkey", F.count("*").over(Window.partitionBy("c_nationkey").orderBy("c_acctbal").rangeBetween(0, 500)).alias("k")), "SELECT c_custkey, count(*) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal RANGE BETWEEN CURRENT ROW AND 500 FOLLOWING) AS k FROM customer")
-add("win_first_last", lambda s, d: O(s, d).select("o_orderkey", F.first("o_orderkey").over(_WIN).alias("f"), F.nth_value("o_orderkey", 2).over(_WIN.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("s")),
+add("win_first_last", lambda s, d: O(s, d).select("o_orderkey", F.first("o_orderkey").over(_win()).alias("f"), F.nth_value("o_orderkey", 2).over(_win().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("s")),
     "SELECT o_orderkey, first_value(o_orderkey) OVER w AS f, nth_value(o_orderkey, 2) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS s FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 # sort, limit, sets
 add("sort_multi", lambda s, d: N(s, d).orderBy(col("n_regionkey").desc(), "n_name").select("n_name"), "SELECT n_name FROM nation ORDER BY n_regionkey DESC, n_name")
