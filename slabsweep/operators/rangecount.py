@@ -18,6 +18,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from slabsweep.sources.files import settled
+
 from . import cover, scan
 
 STRATEGIES = ("lookahead", "fence_once", "bucket_local", "pairing_sort", "full_search", "enumerate", "grid_bins", "broadcast_search")
@@ -141,7 +143,7 @@ class Search:
 
     def __init__(self, pts: DataFrame, tuning: Tuning):
         self.tuning = tuning
-        self.blk = blocks(pts, tuning).persist()
+        self.blk = settled(blocks(pts, tuning))
         self.n_blocks = self.blk.count()
         self.height = max(1, cover.levels(self.n_blocks, tuning.d))
         made = fences(self.blk, tuning, self.height)
@@ -172,11 +174,11 @@ class Search:
 
 
 def _lookahead(points: DataFrame, intervals: DataFrame, tuning: Tuning, trace: list | None, full: bool = False, marks: DataFrame | None = None) -> DataFrame:
-    marks = left_index(points, intervals, tuning).persist() if marks is None else marks
+    marks = settled(left_index(points, intervals, tuning)) if marks is None else marks
     pts, lefts = extract(marks)
     search = Search(pts, tuning)
     ends = lefts.select("inst", "qid", "ix", F.struct("inst", F.col("hi").alias("c")).alias("x"))
-    near = search.light(ends).persist()
+    near = settled(search.light(ends))
     done = search.finish(near.where("child IS NOT NULL"))
     heavy = near.where("child IS NULL").drop("child")
     if full:
@@ -188,7 +190,7 @@ def _lookahead(points: DataFrame, intervals: DataFrame, tuning: Tuning, trace: l
             trace.append({"round": h, "heavy": left})
         if not left:
             break
-        got = search.round(heavy, h).persist()
+        got = settled(search.round(heavy, h))
         done = done.unionByName(search.finish(got.where("child IS NOT NULL")))
         heavy = got.where("child IS NULL").drop("child").repartition(tuning.buckets)
         h += 1
@@ -197,7 +199,7 @@ def _lookahead(points: DataFrame, intervals: DataFrame, tuning: Tuning, trace: l
 
 def _fence_once(points: DataFrame, intervals: DataFrame, tuning: Tuning) -> DataFrame:
     """All heights in one plan: every right end comes down from the root."""
-    pts, lefts = extract(left_index(points, intervals, tuning).persist())
+    pts, lefts = extract(settled(left_index(points, intervals, tuning)))
     ends = lefts.select("inst", "qid", "ix", F.struct("inst", F.col("hi").alias("c")).alias("x"))
     return Search(pts, tuning).from_root(ends).select("inst", "qid", "ix", "ix_r")
 
@@ -222,7 +224,8 @@ def _bucket_local(points: DataFrame, intervals: DataFrame, tuning: Tuning) -> Da
     """Intervals with both ends in one bucket pair up there; only the others move again."""
     ends, cuts = _both_ends(points, intervals, tuning)
     both = Window.partitionBy("bucket", "inst", "id")
-    ends = ends.withColumn("here", F.count("*").over(both)).persist()
+    ends = ends.withColumn("here", F.count("*").over(both))
+    ends = settled(ends)
     return _paired(ends.where("here = 2"), ["bucket", "inst", "id"]).unionByName(_paired(ends.where("here = 1"), ["inst", "id"]))
 
 
@@ -321,11 +324,11 @@ def aggregate(points: DataFrame, intervals: DataFrame, value: str, fn: str, tuni
     """
     marks = _marks(points.select("inst", "pid", "c"), intervals)
     cuts = scan.splitters(marks, KEY, tuning.buckets)
-    ranked = scan.rank(marks, KEY, cuts, "ix", of=F.col("kind") == 1).persist()
+    ranked = settled(scan.rank(marks, KEY, cuts, "ix", of=F.col("kind") == 1))
     pts = ranked.where("kind = 1").select("inst", F.col("id").alias("pid"), F.col("ix").alias("rank"))
     payload = points.select("inst", F.col("pid").cast("long").alias("pid"), F.col(value).alias("v"))
-    ends = ranks(points.select("inst", "pid", "c"), intervals, "lookahead", tuning, marks=ranked).persist()
-    valued = pts.join(payload, ["inst", "pid"]).persist()
+    ends = settled(ranks(points.select("inst", "pid", "c"), intervals, "lookahead", tuning, marks=ranked))
+    valued = settled(pts.join(payload, ["inst", "pid"]))
     if fn in ("sum", "avg"):
         valued = valued.withColumn("v", F.col("v").cast("decimal(38,2)"))
         rank_cuts = scan.splitters(valued, ["rank"], tuning.buckets)

@@ -13,6 +13,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from slabsweep.sources.files import settled
+
 from . import balance, cover, rangecount, scan, sweep
 from .rangecount import KEY, Tuning
 
@@ -25,7 +27,7 @@ def rank_join(points: DataFrame, intervals: DataFrame, tuning: Tuning = TUNING,
 
     With ``workers`` the verticals are dealt in contiguous pieces of even output.
     """
-    marks = rangecount.left_index(points, intervals, tuning).persist()
+    marks = settled(rangecount.left_index(points, intervals, tuning))
     pts, _ = rangecount.extract(marks)
     blk = rangecount.blocks(pts, tuning).select("blk", "ids")
     need = rangecount.ranks(points, intervals, strategy, tuning, marks=marks).where("ix_r > ix")
@@ -93,17 +95,18 @@ def segments(
     ``all_levels`` makes the lists of all heights at once and counts them together (more space, one
     pass); ``per_level`` goes height by height (linear space, one pass for each).
     """
-    h, v = h.persist(), v.persist()
+    h, v = settled(h), settled(v)
     n = h.count() + v.count()
     leaves = leaves or leaves_for(n)
     h, v, _ = sweep.locate(h, v, leaves)
+    h, v = settled(h), settled(v)
     at = sweep.shape(n, leaves)
     groups = [None] if lists == "all_levels" else [[k] for k in range(at.height + 1)]
     parts = []
     for heights in groups:
         span, stack = sweep.spans(h, at, heights), sweep.stacks(v, at, heights)
         if filtered:
-            span = sweep.used_spans(span, stack, tuning).persist()
+            span = settled(sweep.used_spans(span, stack, tuning))
         if profile is not None:
             profile.append({"heights": heights, "spans": span.count(), "stacks": stack.count()})
         parts.append(rank_join(span, stack, tuning, workers, strategy).select(F.col("pid").alias("hid"), F.col("qid").alias("vid")))
@@ -120,6 +123,7 @@ def count_segments(h: DataFrame, v: DataFrame, by: str = "vid", leaves: int | No
     n = h.count() + v.count()
     leaves = leaves or leaves_for(n)
     hl, vl, _ = sweep.locate(h, v, leaves)
+    hl, vl = settled(hl), settled(vl)
     at = sweep.shape(n, leaves)
     span, stack = sweep.spans(hl, at), sweep.stacks(vl, at)
     if by == "vid":
@@ -145,6 +149,7 @@ def _rect_lists(points: DataFrame, rects: DataFrame, leaves: int | None):
     h = rects.select(F.col("rid").alias("hid"), F.col("y1").alias("y"), "x1", "x2", "y1", "y2").where("y1 <= y2")
     v = points.select(F.col("pid").alias("vid"), "x", F.col("y").alias("y1"), F.col("y").alias("y2"))
     h, v, _ = sweep.locate(h, v, leaves)
+    h, v = settled(h), settled(v)
     at = sweep.shape(n, leaves)
     nodes = cover.cover(F.col("leaf1") + 1, F.col("leaf2"), at.d, at.height)
     asked = h.select("hid", "y1", "y2", F.explode(nodes).alias("n"))

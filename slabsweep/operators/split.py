@@ -14,6 +14,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from slabsweep.sources.files import settled
+
 from . import cover, rangecount, report, sweep
 from .rangecount import Tuning
 
@@ -58,7 +60,7 @@ def ranks(rows: DataFrame, d: int) -> DataFrame:
 
 def cuts(h: DataFrame, v: DataFrame, k_prime: int, at: sweep.Shape, tuning: Tuning) -> DataFrame:
     """Cut leaves ``(hid, leaf)``: a segment is cut at the left border of the leaf."""
-    both = halves(h, at).persist()
+    both = settled(halves(h, at))
     first = F.when(F.col("side") == 1, F.col("anchor")).otherwise(F.col("leaf1") + 1)
     last = F.when(F.col("side") == 1, F.col("leaf2")).otherwise(F.col("anchor"))
     out = both.select("hid", F.col("anchor").alias("leaf"))
@@ -67,7 +69,7 @@ def cuts(h: DataFrame, v: DataFrame, k_prime: int, at: sweep.Shape, tuning: Tuni
     rows = both.withColumn("n", F.explode(cover.cover(first, last, at.d, at.height)))
     rows = rows.select("hid", "side", "y", F.col("n.height").alias("height"), F.col("n.node").alias("node"), F.lit(0).cast("long").alias("carried"), F.lit(0).cast("long").alias("group"))
     for _ in range(at.height + 1):
-        ranked = ranks(_node_counts(rows, v, at, tuning), at.d).persist()
+        ranked = settled(ranks(_node_counts(rows, v, at, tuning), at.d))
         passed = ranked.where(F.floor(F.col("near") / k_prime) != F.floor(F.col("far") / k_prime))
         out = out.unionByName(passed.where("height = 0").select("hid", F.col("node").alias("leaf")))
         deeper = passed.where("height > 0")
@@ -106,16 +108,16 @@ def heavy(h: DataFrame, v: DataFrame, leaves: int, d: int = 4, axis: str = "h",
             v.select(F.col("vid").alias("hid"), F.col("x").alias("y"), F.col("y1").alias("x1"), F.col("y2").alias("x2")),
             h.select(F.col("hid").alias("vid"), F.col("y").alias("x"), F.col("x1").alias("y1"), F.col("x2").alias("y2")),
         )
-    h, v = h.persist(), v.persist()
-    per = crossings(h, v, leaves, tuning).persist()
+    h, v = settled(h), settled(v)
+    per = settled(crossings(h, v, leaves, tuning))
     n = h.count() + v.count()
     k = int(per.agg(F.sum("k")).first()[0] or 0)
     k_prime = k_prime or threshold(n, k, leaves, d)
     at = sweep.Shape(leaves, d, max(1, cover.levels(leaves, d)))
     hl, vl, _ = sweep.locate(h, v, leaves)
-    hl, vl = hl.persist(), vl.persist()
+    hl, vl = settled(hl), settled(vl)
     big = hl.join(per.where(F.col("k") > k_prime).select("hid"), "hid", "left_semi")
-    pieces = materialise(hl, cuts(big, vl, k_prime, at, tuning).persist()).persist()
+    pieces = settled(materialise(hl, settled(cuts(big, vl, k_prime, at, tuning))))
     return piece_counts(pieces, vl, at, tuning).withColumn("k_prime", F.lit(k_prime))
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -9,16 +11,29 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 
+_LOCAL: list[str] = []
+
+
 def scratch(spark: SparkSession) -> str:
     """A fresh folder: in ``spark.checkpoint.dir``, or a temporary one in a local session."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         if not spark.sparkContext.master.startswith("local["):
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        base = "file://" + tempfile.mkdtemp(prefix="slabsweep-files-")
+        if not _LOCAL:
+            _LOCAL.append(tempfile.mkdtemp(prefix="slabsweep-files-"))
+            atexit.register(shutil.rmtree, _LOCAL[0], ignore_errors=True)
+        base = "file://" + _LOCAL[0]
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
+def settled(df: DataFrame) -> DataFrame:
+    """``df`` as a written table: later plans start from a scan, and lost executors cost nothing."""
+    path = scratch(df.sparkSession)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def round_trip(df: DataFrame, kind: str, partition: str | None = None) -> DataFrame:
     """Writes ``df`` as csv, json, orc or parquet and reads it with its own schema."""
     path = scratch(df.sparkSession)
