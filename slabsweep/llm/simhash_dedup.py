@@ -10,10 +10,19 @@ count; equal fingerprints are merged beforehand, so groups of copies never form
 
 Null and empty texts have no words and fingerprint zero. A null id takes part, and shows as null
 where its group has no other id. Repeated rows stay. Empty tables give empty results.
+
+``near_groups`` and ``survivors`` take five-word shingles and a similarity (Jaccard) of 0.8, at which
+whole-text fingerprints differ in more bits than anchors can cover selectively. There the anchored
+groups are one source of candidates; ``SAMPLES`` keys, each made of the least shingles under ``DRAWN``
+orders, are another: texts of similarity 0.8 share a key with probability above 0.99. Members of a
+group are compared with its first document only, over their whole shingle sets, and every compared pair of 0.8
+or more is a link.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -28,24 +37,37 @@ THRESHOLD = 3
 BLOCK_BITS = 31
 BLOCK_SHIFTS = (33, 1)
 CHUNK = 1 << 16
+NEAR_SHINGLE = 5
+NEAR = 0.8
+SAMPLES = 8
+DRAWN = 3
+HOT = 50_000
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
-    """Signed 64-bit SimHash of a whole text over word shingles, repeats included."""
+def _digests(text: str | None, shingle: int):
+    """Chunks of the eight-byte hashes of all shingles of a text; no words, no chunk."""
     words = (text or "").encode().lower().split()
-    if not words:
-        return 0
-    rows = max(1, len(words) - shingle + 1)
-    ones = np.zeros(64, dtype=np.int64)
+    rows = max(1, len(words) - shingle + 1) if words else 0
     for at in range(0, rows, CHUNK):
         part = words[at : min(rows, at + CHUNK) + shingle - 1]
         runs = zip(*[part[k:] for k in range(shingle)]) if len(part) >= shingle else [part]
-        raw = b"".join([xxhash.xxh64_digest(b" ".join(x), SEED) for x in runs])
+        yield b"".join([xxhash.xxh64_digest(b" ".join(x), SEED) for x in runs])
+
+
+def _sign_bits(chunks: list[bytes] | Iterator[bytes]) -> int:
+    ones, rows = np.zeros(64, dtype=np.int64), 0
+    for raw in chunks:
         bits = np.unpackbits(np.frombuffer(raw, dtype=np.uint8)).reshape(-1, 64)
         ones += bits.sum(axis=0, dtype=np.int32)
+        rows += len(bits)
     return int(np.frombuffer(np.packbits(2 * ones > rows).tobytes(), dtype=">i8")[0])
 
 
+def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
+    """Signed 64-bit SimHash of a whole text over word shingles, repeats included."""
+    return _sign_bits(_digests(text, shingle))
+
+
 def _kernel(batches):
     for b in batches:
         fp = [fingerprint(x.as_py()) for x in b.column(1)]
@@ -100,23 +122,108 @@ def links(fps: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     return met.select("a", "b")
 
 
-def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: int = THRESHOLD) -> DataFrame:
-    """Rows ``(id, fp, component)`` for every row of ``docs``."""
-    sig = written(fingerprints(docs, doc_id, text), "simhash")
+def _anchored(sig: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
+    """Rows ``(fp, component)`` of a table ``(id, fp)``: the least id of every group of linked fingerprints."""
     fps = written(sig.groupBy("fp").agg(F.min("id").alias("least")), "simhash-distinct")
     cc = written(components(links(fps.select("fp"), threshold)), "simhash-components")
     rooted = fps.join(cc, fps.fp == cc.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = rooted.groupBy("root").agg(F.min("least").alias("component"))
-    label = rooted.join(smallest, "root").select(F.col("fp").alias("fp2"), "component")
+    return rooted.join(smallest, "root").select("fp", "component")
+
+
+def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: int = THRESHOLD) -> DataFrame:
+    """Rows ``(id, fp, component)`` for every row of ``docs``."""
+    sig = written(fingerprints(docs, doc_id, text), "simhash")
+    label = _anchored(sig, threshold).withColumnRenamed("fp", "fp2")
     return sig.join(label, sig.fp == label.fp2).select("id", "fp", "component")
 
 
+def _shingle_set(text: str | None) -> np.ndarray:
+    return np.unique(np.frombuffer(b"".join(_digests(text, NEAR_SHINGLE)), dtype=">u8").astype(np.uint64))
+
+
+def _orders() -> tuple[np.ndarray, np.ndarray]:
+    rng = np.random.default_rng(SEED)
+    flip, odd = (rng.integers(0, 2**64, SAMPLES * DRAWN, dtype=np.uint64) for _ in range(2))
+    return flip, odd | np.uint64(1)
+
+
+def _sketch_kernel(batches):
+    flip, odd = _orders()
+    for b in batches:
+        fp, same, keys = [], [], []
+        for x in b.column(1):
+            chunks = list(_digests(x.as_py(), NEAR_SHINGLE))
+            own = np.unique(np.frombuffer(b"".join(chunks), dtype=">u8").astype(np.uint64))
+            fp.append(_sign_bits(chunks))
+            same.append(xxhash.xxh128_digest(own.tobytes()))
+            least = np.array([((own ^ f) * o).min() for f, o in zip(flip, odd)] if len(own) else [0] * len(odd), dtype=np.uint64)
+            drawn = least.reshape(SAMPLES, DRAWN)
+            keys.append([xxhash.xxh64_intdigest(k.tobytes(), i) - (1 << 63) for i, k in enumerate(drawn)])
+        cols = [b.column(0), pa.array(fp, pa.int64()), pa.array(same, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
+        yield pa.RecordBatch.from_arrays(cols, names=["id", "fp", "same", "keys"])
+
+
+def _similarity_kernel(batches):
+    held, of_held = None, None
+    for b in batches:
+        near = []
+        for own, first in zip(b.column(2), b.column(3)):
+            own, first = own.as_py(), first.as_py()
+            if of_held is None or held != first:
+                held, of_held = first, _shingle_set(first)
+            mine = _shingle_set(own)
+            both = len(np.intersect1d(mine, of_held, assume_unique=True))
+            near.append(both >= NEAR * (len(mine) + len(of_held) - both))
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["a", "b"]).filter(pa.array(near, pa.bool_()))
+
+
+def _salted(rows: DataFrame, keyed: DataFrame, on: str) -> tuple[DataFrame, DataFrame]:
+    """Both sides of a join on ``on`` with a salt; ``keyed`` (one row a key, with ``n``) is copied once a salt."""
+    salts = F.ceil(F.col("n") / HOT).cast("int")
+    many = keyed.withColumn("salt", F.explode(F.sequence(F.lit(1), salts)))
+    # a key of more than HOT rows: at most SAMPLES rows of this table for every HOT rows of the input
+    counted = rows.join(F.broadcast(keyed.where(F.col("n") > HOT).select(on, salts.alias("salts"))), on, "left")
+    salt = F.coalesce(F.pmod(F.xxhash64("id"), F.col("salts")).cast("int") + 1, F.lit(1))
+    return counted.withColumn("salt", salt).drop("salts"), many.drop("n")
+
+
+def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """Rows ``(id, component)`` for every distinct id but null: groups of five-word similarity 0.8 or more.
+
+    Texts of equal shingle sets are one class (texts without a word too) and take part once. Of an
+    id with several texts all are compared, and the id belongs to the groups of each.
+    """
+    kind = docs.schema[doc_id].dataType.simpleString()
+    picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text")).where("id is not null")
+    sig = written(picked.mapInArrow(_sketch_kernel, f"id {kind}, fp long, same binary, keys array<long>"), "near-sketch")
+    classes = written(sig.groupBy("same").agg(F.min("id").alias("id"), F.first("fp").alias("fp"), F.first("keys").alias("keys")), "near-classes")
+    # anchored groups: one candidate a class
+    label = _anchored(classes.select("id", "fp")).withColumnRenamed("fp", "fp2")
+    met = classes.join(label, classes.fp == label.fp2).select("id", F.col("component").alias("first"))
+    # sampled groups: one candidate a class and key
+    drawn = classes.select("id", F.explode("keys").alias("key"))
+    firsts = written(drawn.groupBy("key").agg(F.min("id").alias("first"), F.count("*").alias("n")).where("n > 1"), "near-firsts")
+    left, right = _salted(drawn, firsts, "key")
+    pairs = met.unionByName(left.join(right, ["key", "salt"]).select("id", "first")).where("id <> first").distinct()
+    pairs = written(pairs, "near-pairs")
+    texts = picked.withColumnRenamed("text", "first_text").withColumnRenamed("id", "first")
+    sizes = pairs.groupBy("first").agg(F.count("*").alias("n"))
+    left, right = _salted(pairs.join(picked, "id"), texts.join(sizes, "first"), "first")
+    compared = left.join(right, ["first", "salt"]).select("id", "first", "text", "first_text")
+    links_ = compared.mapInArrow(_similarity_kernel, f"a {kind}, b {kind}")
+    equal = sig.join(classes.select("same", F.col("id").alias("first")), "same").where("id <> first")
+    cc = written(components(links_.unionByName(equal.select(F.col("id").alias("a"), F.col("first").alias("b")))), "near-components")
+    ids = sig.select("id").distinct()
+    return ids.join(cc, ids.id == cc.node, "left").select("id", F.coalesce("root", "id").alias("component"))
+
+
 def survivors(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """Rows of ``docs`` that are the first of their group; the columns are those of ``docs``.
+    """Rows of ``docs`` that are the first of their near group; the columns are those of ``docs``.
 
     Rows with a null id stay. Rows that repeat the kept id stay too.
     """
-    drop = grouped(docs, doc_id, text).where("id <> component").select(F.col("id").alias("__drop")).distinct()
+    drop = near_groups(docs, doc_id, text).where("id <> component").select(F.col("id").alias("__drop"))
     return docs.join(drop, docs[doc_id] == drop["__drop"], "left_anti")
 
 

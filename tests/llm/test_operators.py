@@ -71,6 +71,21 @@ def test_simhash_on_odd_rows(odd_docs, empty_docs):
     assert simhash_dedup.grouped(empty_docs).count() == 0
 
 
+def test_near_groups(spark, odd_docs, empty_docs):
+    base = [f"w{k}" for k in range(400)]
+    copies = {i: base[:] for i in range(1, 40)}
+    for i, words in copies.items():
+        for at in range(i % 7, 400, 90):  # a few words of every copy are its own
+            words[at] = f"own{i}"
+    apart = {100 + i: [f"v{i}-{k}" for k in range(50)] + base[:50] for i in range(20)}  # share a passage only
+    rows = [(i, " ".join(x)) for i, x in {0: base, **copies, **apart}.items()]
+    got = {r["id"]: r["component"] for r in simhash_dedup.near_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: 0 if i < 100 else i for i, _ in rows}
+    odd = {r["id"]: r["component"] for r in simhash_dedup.near_groups(odd_docs).collect()}
+    assert odd == {1: 1, 2: 2, 3: 2, 4: 4, 5: 4, 6: 2, 7: 7, 8: 8, 9: 9}
+    assert simhash_dedup.near_groups(empty_docs).count() == 0
+
+
 def test_sentencepiece_equals_library(odd_docs, empty_docs):
     codec = sentencepiece_codec.Codec(PIECES)
     assert codec.local

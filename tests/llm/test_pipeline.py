@@ -4,6 +4,26 @@ import corpus_pipeline
 from slabsweep.llm import quality_rules, simhash_dedup
 
 
+def similar_firsts(texts):
+    """Least ids of the groups linked by a five-word similarity of 0.8, every pair compared."""
+    sets, first = {}, {i: i for i in texts}
+    for i, x in texts.items():
+        words = x.encode().lower().split()
+        sets[i] = {b" ".join(words[k : k + 5]) for k in range(max(1, len(words) - 4))}
+
+    def find(i):
+        while first[i] != i:
+            i = first[i]
+        return i
+
+    for i, x in sets.items():
+        for j, y in sets.items():
+            if j < i and len(x & y) >= 0.8 * len(x | y):
+                a, b = find(i), find(j)
+                first[max(a, b)] = min(a, b)
+    return {find(i) for i in texts}
+
+
 def test_stages(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     steps = dict(corpus_pipeline.STAGES)
@@ -12,7 +32,8 @@ def test_stages(spark, sf):
     want = {r["doc_id"] for r in quality_rules.judge(docs).where("kept").collect()}
     assert good.columns == docs.columns and {r["doc_id"] for r in good.collect()} == want
     one = steps["simhash_dedup"](spark, good, sf)
-    firsts = {r["component"] for r in simhash_dedup.grouped(good).collect()}
+    firsts = similar_firsts({r["doc_id"]: r["text"] for r in good.collect()})
+    assert {r["component"] for r in simhash_dedup.near_groups(good).collect()} == firsts
     assert one.columns == docs.columns and {r["doc_id"] for r in one.collect()} == firsts
     cut = steps["suffix_dedup"](spark, one, sf).collect()
     assert {r["doc_id"] for r in cut} == firsts and all(r["n_chars"] == len(r["text"]) for r in cut)
