@@ -1,12 +1,14 @@
 """Main text of web pages by wrapper induction.
 
-For every host a bounded number of different pages (``SAMPLE``, the smallest hashes) is parsed, and
-their trees are aligned by simple tree matching. Aligned nodes whose text is the same on all of
-at least ``CONSTANT`` sample pages become template, nodes whose text varies become slots. Slots inside navigation,
-advertising, forms, notices, footers or comments are boilerplate; among the others the subtree
-that carries the text is the content region. The wrapper of a host (its template paths and its
-content region) is then applied to every page of the host, whole pages always. Paths that the
-sample did not show are judged by the same rules on the page itself.
+Template is decided from all pages of a host: a text at a path is template if at least ``CONSTANT``
+different stories, and most of those that show the path, have just this text there. The story of a page is its
+longest text, so near copies of one page count once. A page loses a node only if its own text
+equals the template's, and never a text inside an article or main element. For the content region a bounded number of
+different pages (``SAMPLE``, the smallest hashes) of a host is parsed, and their trees are aligned by simple
+tree matching. Slots inside navigation, advertising, forms, notices, footers or comments are boilerplate;
+among the others the subtree that carries the text is the content region. The wrapper of a host (its template texts
+and its content region) is then applied to every page of the host, whole pages always. Pages without
+that region are judged by the same rules on the page itself.
 
 Runs of siblings with the same tag and classes share one path, so a list of paragraphs is one slot.
 Null and empty pages give the empty text. A null or odd url counts as the host "". Repeated rows
@@ -21,6 +23,7 @@ import re
 from collections import defaultdict
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -213,8 +216,29 @@ def merge(a: Slot, b: Slot, memo: dict | None = None) -> None:
     a.kids = out
 
 
-def induce(pages: list[str]) -> dict:
-    """Wrapper of one host: ``template`` paths (constant text) and the ``region`` path of the content."""
+def _texts(slot: Slot, path: str = "", article: bool = False):
+    """Rows ``(slot, path, inside an article or main element)`` of all slots with text below ``slot``."""
+    if slot.texts:
+        yield slot, path, article
+    for kid in slot.kids:
+        yield from _texts(kid, f"{path}/{kid.sign}", article or kid.name in ARTICLE)
+
+
+def _mark(path: str, text: str) -> int:
+    """Signed 64-bit hash of a text at a path."""
+    return xxhash.xxh64_intdigest(f"{path}\0{text}") - (1 << 63)
+
+
+def marks(page: str) -> tuple[int, list[tuple[int, int]]]:
+    """Story of a page, and ``(path, text at the path)`` as hashes for all texts that may be template."""
+    held = [(slot.texts[0], path, article, slot.beside or slot.name == "a") for slot, path, article in _texts(shape(parse(page), 0))]
+    free = [x for x in held if not x[3]]
+    story = max(free, key=lambda x: (x[2], len(x[0]), x[1]))[0] if free else page
+    return xxhash.xxh64_intdigest(story) - (1 << 63), [(_mark(path, ""), _mark(path, text)) for text, path, article, beside in held if not article and not beside]
+
+
+def induce(pages: list[str], template: frozenset[int] = frozenset()) -> dict:
+    """Wrapper of one host: its ``template`` marks and the ``region`` path of the content."""
     tree = None
     for k, page in enumerate(pages):
         one = shape(parse(page), k)
@@ -222,21 +246,13 @@ def induce(pages: list[str]) -> dict:
             tree = one
         else:
             merge(tree, one)
-    if tree is None:
-        return {"template": [], "region": None}
-    constant, free = defaultdict(list), defaultdict(int)
-
-    def walk(slot: Slot, path: str) -> None:
-        if slot.texts:
-            same = len(slot.texts) >= CONSTANT and len(set(slot.texts.values())) == 1
-            constant[path].append(same)
-            if not same and not slot.beside and slot.name != "a":
-                free[path] += sum(map(len, slot.texts.values()))
-        for kid in slot.kids:
-            walk(kid, f"{path}/{kid.sign}")
-
-    walk(tree, "")
-    return {"template": sorted(p for p, same in constant.items() if all(same)), "region": region(free)}
+    free: dict[str, int] = defaultdict(int)
+    for slot, path, article in _texts(tree) if tree is not None else ():
+        if not slot.beside and slot.name != "a":
+            n = sum(len(x) for x in slot.texts.values() if article or _mark(path, x) not in template)
+            if n:
+                free[path] += n
+    return {"template": sorted(template), "region": region(free)}
 
 
 def region(free: dict[str, int]) -> str | None:
@@ -265,10 +281,11 @@ def extract(page: str | None, wrapper: dict | None) -> str:
     root = parse(page)
     own = (wrapper or {}).get("region")
     template = frozenset((wrapper or {}).get("template") or ())
+    slots = _texts(shape(root, 0)) if template else ()
+    constant = {path for slot, path, article in slots if not article and _mark(path, slot.texts[0]) in template}
     found = own is not None and _find(root, own)
     if not found:
-        own = induce([page])["region"]
-        template = frozenset()
+        own = induce([page], template)["region"]
     blocks: list[str] = []
     line: list[str] = []
 
@@ -285,7 +302,7 @@ def extract(page: str | None, wrapper: dict | None) -> str:
         edge = node.name in BLOCK
         if edge:
             close()
-        keep = inside and node.path not in template
+        keep = inside and node.path not in constant
         for kid in node.kids:
             if isinstance(kid, str):
                 if keep:
@@ -312,7 +329,30 @@ def _find(node: Node, path: str) -> bool:
 
 def _induce_host(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
     pages = [x or "" for x in table.sort_by([("r", "ascending"), ("html", "ascending")]).column("html").to_pylist()]
-    return pa.table({"host": pa.array([key[0].as_py()], pa.string()), "wrapper": pa.array([json.dumps(induce(pages))], pa.string())})
+    template = frozenset(map(int, filter(None, (table.column("template")[0].as_py() or "").split(","))))
+    return pa.table({"host": pa.array([key[0].as_py()], pa.string()), "wrapper": pa.array([json.dumps(induce(pages, template))], pa.string())})
+
+
+def _mark_kernel(batches):
+    for b in batches:
+        at, story, path, mark = [], [], [], []
+        for k, page in enumerate(b.column(1)):
+            own, found = marks(page.as_py())
+            at += [k] * len(found)
+            story += [own] * len(found)
+            path += [x[0] for x in found]
+            mark += [x[1] for x in found]
+        cols = [b.column(0).take(pa.array(at, pa.int64())), *(pa.array(x, pa.int64()) for x in (story, path, mark))]
+        yield pa.RecordBatch.from_arrays(cols, names=["host", "story", "path", "mark"])
+
+
+def templates(keyed: DataFrame) -> DataFrame:
+    """Rows ``(host, template)`` from all pages ``(host, html)``: the marks of a host's template, as text."""
+    seen = keyed.mapInArrow(_mark_kernel, "host string, story long, path long, mark long").distinct()
+    each = seen.groupBy("host", "path", "mark").agg(F.count("*").alias("n"))
+    most = each.groupBy("host", "path").agg(F.max_by("mark", "n").alias("mark"), F.max("n").alias("n"), F.sum("n").alias("shown"))
+    most = most.where((F.col("n") >= CONSTANT) & (2 * F.col("n") > F.col("shown")))
+    return most.groupBy("host").agg(F.array_join(F.sort_array(F.collect_list("mark")), ",").alias("template"))
 
 
 def _apply(batches):
@@ -344,6 +384,7 @@ def wrappers(pages: DataFrame, url: str = "url", html: str = "html", sample: int
     picked = hashed.join(few, ["host", "r"], "left_semi")
     # equal pages of a sample are one page
     one = picked.groupBy("host", "r").agg(F.min("html").alias("html"))
+    one = one.join(written(templates(keyed), "page-template"), "host", "left")
     return one.groupBy("host").applyInArrow(_induce_host, "host string, wrapper string")
 
 

@@ -239,6 +239,26 @@ def test_html_extraction(spark):
     assert html_extract.main_text(pages.where("false")).count() == 0
 
 
+
+def test_html_template_is_counted_on_all_pages(spark):
+    page = "<body><div class=story><h1>Head {n}</h1><p>Long story number {n} {n}</p><div class=kicker>{k}</div></div></body>"
+    # 3 of 40 pages have the rubric "Sports", which every page of the sample may show; 40 have the same imprint
+    rows = [(i, "https://a.example.com/", page.format(n=i, k=f"Rubric {i}" if i >= 3 else "Sports") + "<section>Imprint of the host</section>") for i in range(40)]
+    copy = "<body><article><h1>Head {n}</h1><p>The same first paragraph.<p>The same second paragraph.</article></body>"
+    rows += [(100 + i, "https://b.example.com/", copy.format(n=i)) for i in range(4)]
+    bare = "<body><div class=text><h1>Head {n}</h1><p>The same first paragraph.<p>The same second paragraph.</div></body>"
+    rows += [(200 + i, "https://c.example.com/", bare.format(n=i)) for i in range(4)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r["id"]: r["text"] for r in html_extract.main_text(pages).collect()}
+    for i in range(40):
+        assert got[i] == f"Head {i}\nLong story number {i} {i}\n" + (f"Rubric {i}" if i >= 3 else "Sports")
+    for i in range(4):
+        assert got[100 + i] == got[200 + i] == f"Head {i}\nThe same first paragraph.\nThe same second paragraph."
+    wrapper = {"region": "/body/div.story", "template": [html_extract._mark("/body/div.story/div.kicker", "Sports")]}
+    assert html_extract.extract(page.format(n=1, k="Sports"), wrapper) == "Head 1\nLong story number 1 1"
+    assert html_extract.extract(page.format(n=1, k="Science"), wrapper) == "Head 1\nLong story number 1 1\nScience"
+
+
 def test_embedding_dedup_equals_brute_force(spark):
     rng = np.random.default_rng(5)
     base = rng.standard_normal((40, 16))
