@@ -6,9 +6,10 @@ longest text, so near copies of one page count once. A page loses a node only if
 equals the template's, and never a text inside an article or main element. For the content region a bounded number of
 different pages (``SAMPLE``, the smallest hashes) of a host is parsed, and their trees are aligned by simple
 tree matching. Slots inside navigation, advertising, forms, notices, footers or comments are boilerplate;
-among the others the subtree that carries the text is the content region. The wrapper of a host (its template texts
+the content region is the narrowest subtree that carries all the others, or an article or main element
+that holds at least ``MOST`` of them. The wrapper of a host (its template texts
 and its content region) is then applied to every page of the host, whole pages always. Pages without
-that region are judged by the same rules on the page itself.
+that region, or with less than ``MOST`` of their own text in it, are judged by the same rules on the page itself.
 
 Runs of siblings with the same tag and classes share one path, so a list of paragraphs is one slot.
 Null and empty pages give the empty text. A null or odd url counts as the host "". Repeated rows
@@ -32,7 +33,7 @@ from .common import written
 
 SAMPLE = 12
 CONSTANT = 3
-FOCUS = 0.5
+MOST = 0.8
 BROADCAST_BYTES = 32_000_000
 TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+'|[\"'])*+)>", re.S
@@ -256,8 +257,8 @@ def induce(pages: list[str], template: frozenset[int] = frozenset()) -> dict:
 
 
 def region(free: dict[str, int]) -> str | None:
-    """Path of the subtree that carries the text: an article or main element, or the narrowest one
-    that still holds ``FOCUS`` of the free text in block elements."""
+    """Path of the subtree that carries the text: an article or main element with ``MOST`` of the
+    free text, or the narrowest block element that holds all of it."""
     total = sum(free.values())
     if not total:
         return None
@@ -266,12 +267,13 @@ def region(free: dict[str, int]) -> str | None:
         parts = path.split("/")
         for k in range(2, len(parts) + 1):
             mass["/".join(parts[:k])] += n
-    named = [p for p in mass if p.rsplit("/", 1)[1].split(".")[0] in ARTICLE]
+    kind = lambda p: p.rsplit("/", 1)[1].split(".")[0]
+    named = [p for p in mass if kind(p) in ARTICLE and mass[p] >= MOST * total]
     if named:
         return min(named, key=lambda p: (-mass[p], p.count("/"), p))
     # paragraphs are slots themselves: their parent is the narrowest region
-    held = [p for p in mass if mass[p] >= FOCUS * total and p.rsplit("/", 1)[1].split(".")[0] in ("body", "div", "section", "td", "center")]
-    return max(held, key=lambda p: (p.count("/"), mass[p], p)) if held else None
+    held = [p for p in mass if mass[p] == total and kind(p) in ("body", "div", "section", "td", "center", *ARTICLE)]
+    return max(held, key=lambda p: (p.count("/"), p)) if held else None
 
 
 def extract(page: str | None, wrapper: dict | None) -> str:
@@ -281,11 +283,13 @@ def extract(page: str | None, wrapper: dict | None) -> str:
     root = parse(page)
     own = (wrapper or {}).get("region")
     template = frozenset((wrapper or {}).get("template") or ())
-    slots = _texts(shape(root, 0)) if template else ()
+    slots = list(_texts(shape(root, 0)))
     constant = {path for slot, path, article in slots if not article and _mark(path, slot.texts[0]) in template}
-    found = own is not None and _find(root, own)
-    if not found:
-        own = induce([page], template)["region"]
+    free = {path: len(slot.texts[0]) for slot, path, _ in slots if path not in constant and not slot.beside and slot.name != "a"}
+    if own is not None and sum(n for path, n in free.items() if (path + "/").startswith(own + "/")) < MOST * sum(free.values()):
+        own = None
+    if own is None or not _find(root, own):
+        own = region(free)
     blocks: list[str] = []
     line: list[str] = []
 

@@ -259,6 +259,20 @@ def test_html_template_is_counted_on_all_pages(spark):
     assert html_extract.extract(page.format(n=1, k="Science"), wrapper) == "Head 1\nLong story number 1 1\nScience"
 
 
+def test_html_region_holds_all_text():
+    words = lambda w, n: " ".join(f"{w}{i}" for i in range(n))
+    two = lambda k: f"<body><div class=intro><p>{words(f'in{k}', 40)}</p></div><div class=story><p>{words(f'st{k}', 60)}</p></div></body>"
+    teaser = lambda k: f"<body><article><p>Teaser {k}</p></article><div class=text><p>{words(f'st{k}', 60)}</p></div></body>"
+    most = lambda k: f"<body><article><p>{words(f'st{k}', 60)}</p></article><div class=x><p>Beside {k}</p></div></body>"
+    for own in (two, teaser, most):
+        wrapper = html_extract.induce([own(k) for k in range(5)])
+        for w in (wrapper, None):
+            got = html_extract.extract(own(7), w).split("\n")
+            assert got[-1] == words("st7", 60) and len(got) == (1 if own is most else 2)
+    # pages unlike the sample are judged by their own text
+    assert html_extract.extract(teaser(7), html_extract.induce([most(k) for k in range(5)])) == f"Teaser 7\n{words('st7', 60)}"
+
+
 def test_embedding_dedup_equals_brute_force(spark):
     rng = np.random.default_rng(5)
     base = rng.standard_normal((40, 16))
