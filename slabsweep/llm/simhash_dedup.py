@@ -14,9 +14,10 @@ where its group has no other id. Repeated rows stay. Empty tables give empty res
 ``near_groups`` and ``survivors`` take five-word shingles and a similarity (Jaccard) of 0.8, at which
 whole-text fingerprints differ in more bits than anchors can cover selectively. There the anchored
 groups are one source of candidates; ``SAMPLES`` keys, each made of the least shingles under ``DRAWN``
-orders, are another: texts of similarity 0.8 share a key with probability above 0.99. Members of a
-group are compared with its first document only, over their whole shingle sets, and every compared pair of 0.8
-or more is a link.
+orders, are another: texts of similarity 0.8 share a key with probability above 0.99. Texts are compared over
+their whole shingle sets, and every pair of 0.8 or more is a link. Members of a group are first compared with its
+first document, then with a member outside the group's largest component, as long as that halves what
+is outside; in the end every pair of a group that is still in two components is compared.
 """
 
 from __future__ import annotations
@@ -151,23 +152,24 @@ def _orders() -> tuple[np.ndarray, np.ndarray]:
 def _sketch_kernel(batches):
     flip, odd = _orders()
     for b in batches:
-        fp, same, keys = [], [], []
+        fp, same, size, keys = [], [], [], []
         for x in b.column(1):
             chunks = list(_digests(x.as_py(), NEAR_SHINGLE))
             own = np.unique(np.frombuffer(b"".join(chunks), dtype=">u8").astype(np.uint64))
             fp.append(_sign_bits(chunks))
             same.append(xxhash.xxh128_digest(own.tobytes()))
+            size.append(len(own))
             least = np.array([((own ^ f) * o).min() for f, o in zip(flip, odd)] if len(own) else [0] * len(odd), dtype=np.uint64)
             drawn = least.reshape(SAMPLES, DRAWN)
             keys.append([xxhash.xxh64_intdigest(k.tobytes(), i) - (1 << 63) for i, k in enumerate(drawn)])
-        cols = [b.column(0), pa.array(fp, pa.int64()), pa.array(same, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
-        yield pa.RecordBatch.from_arrays(cols, names=["id", "fp", "same", "keys"])
+        cols = [b.column(0), pa.array(fp, pa.int64()), pa.array(same, pa.binary()), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
+        yield pa.RecordBatch.from_arrays(cols, names=["id", "fp", "same", "size", "keys"])
 
 
 def _similarity_kernel(batches):
     held, of_held = None, None
     for b in batches:
-        near = []
+        near, apart = [], []
         for own, first in zip(b.column(2), b.column(3)):
             own, first = own.as_py(), first.as_py()
             if of_held is None or held != first:
@@ -175,19 +177,67 @@ def _similarity_kernel(batches):
             mine = _shingle_set(own)
             both = len(np.intersect1d(mine, of_held, assume_unique=True))
             near.append(both >= NEAR * (len(mine) + len(of_held) - both))
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["a", "b"]).filter(pa.array(near, pa.bool_()))
+            apart.append(1 - both / max(1, len(mine) + len(of_held) - both))
+        cols = [b.column(0), b.column(1), pa.array(near, pa.bool_()), pa.array(apart, pa.float64())]
+        yield pa.RecordBatch.from_arrays(cols, names=["a", "b", "near", "apart"])
 
 
 def _salted(rows: DataFrame, keyed: DataFrame, on: str) -> tuple[DataFrame, DataFrame]:
-    """Both sides of a join on ``on`` with a salt; ``keyed`` (one row a key, with ``n``) is copied once a salt."""
+    """Both sides of a join on ``on`` with a salt; ``keyed`` (with ``n``, one number a key) is copied once a salt."""
     salts = F.ceil(F.col("n") / HOT).cast("int")
     many = keyed.withColumn("salt", F.explode(F.sequence(F.lit(1), salts)))
     # a key of more than HOT rows: at most SAMPLES rows of this table for every HOT rows of the input
-    counted = rows.join(F.broadcast(keyed.where(F.col("n") > HOT).select(on, salts.alias("salts"))), on, "left")
+    counted = rows.join(F.broadcast(keyed.where(F.col("n") > HOT).select(on, salts.alias("salts")).distinct()), on, "left")
     salt = F.coalesce(F.pmod(F.xxhash64("id"), F.col("salts")).cast("int") + 1, F.lit(1))
     return counted.withColumn("salt", salt).drop("salts"), many.drop("n")
 
 
+def _compared(pairs: DataFrame, picked: DataFrame, kind: str) -> DataFrame:
+    """Rows ``(a, b, near, apart)`` of the pairs ``(id, first)``: similarity ``NEAR`` or not, and one less the similarity."""
+    texts = picked.withColumnRenamed("text", "first_text").withColumnRenamed("id", "first")
+    sizes = pairs.groupBy("first").agg(F.count("*").alias("n"))
+    left, right = _salted(pairs.join(picked, "id"), texts.join(sizes, "first"), "first")
+    return left.join(right, ["first", "salt"]).select("id", "first", "text", "first_text").mapInArrow(_similarity_kernel, f"a {kind}, b {kind}, near boolean, apart double")
+
+
+def _completed(members: DataFrame, pairs: DataFrame, links_: DataFrame, picked: DataFrame, kind: str) -> DataFrame:
+    """All links inside the groups ``members`` that join components, given the links of ``pairs``.
+
+    ``members`` has ``key, id, size`` and ``apart``, the distance (one less the similarity) from the group's first.
+    """
+    outside = None
+    while True:
+        cc = components(links_)
+        at = members.join(cc, members.id == cc.node, "left").select("key", "id", "size", "apart", F.coalesce("root", "id").alias("component"))
+        at = written(at, "near-placed")
+        parts = at.groupBy("key", "component").agg(F.count("*").alias("m"))
+        parts = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("parts"), F.max(F.struct("m", "component")).alias("largest"))
+        several = written(parts.where("parts > 1").select("key", "n", F.col("largest.component").alias("most")), "near-open")
+        # members of groups with several components, and of these the ones outside the largest
+        rest = at.join(several, "key").where("component <> most")
+        many = rest.count()
+        if not many:
+            return links_
+        last = outside is not None and 2 * many > outside
+        if not last:
+            rest = rest.groupBy("key").agg(F.min(F.struct("id", "size", "apart", "component", "n", "most")).alias("r")).select("key", "r.*")
+        right = rest.select("key", F.col("id").alias("first"), F.col("size").alias("size2"), F.col("apart").alias("apart2"), F.col("component").alias("component2"), "n", "most")
+        left, right = _salted(at.join(several.select("key"), "key", "left_semi"), right, "key")
+        both = left.join(right, ["key", "salt"]).where("component <> component2")
+        # no pair of 0.8 differs more in size, or (the distance is a metric) in its distance from the group's first;
+        # of two members outside the largest component the pair is taken once
+        both = both.where(F.least("size", "size2") >= NEAR * F.greatest("size", "size2"))
+        both = both.where(F.coalesce(F.abs(F.col("apart") - F.col("apart2")) <= 1 - NEAR + 1e-9, F.lit(True)))
+        both = both.where("component = most or id > first") if last else both
+        new = both.select("id", "first").distinct()
+        done = pairs.unionByName(pairs.select(F.col("first").alias("id"), F.col("id").alias("first")))
+        new = written(new.join(done, ["id", "first"], "left_anti"), "near-pairs")
+        links_ = links_.unionByName(written(_compared(new, picked, kind).where("near").select("a", "b"), "near-links"))
+        if last:
+            return links_
+        pairs, outside = pairs.unionByName(new), many
+
+
 def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Rows ``(id, component)`` for every distinct id but null: groups of five-word similarity 0.8 or more.
 
@@ -196,22 +246,27 @@ def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
     """
     kind = docs.schema[doc_id].dataType.simpleString()
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text")).where("id is not null")
-    sig = written(picked.mapInArrow(_sketch_kernel, f"id {kind}, fp long, same binary, keys array<long>"), "near-sketch")
-    classes = written(sig.groupBy("same").agg(F.min("id").alias("id"), F.first("fp").alias("fp"), F.first("keys").alias("keys")), "near-classes")
-    # anchored groups: one candidate a class
+    sig = written(picked.mapInArrow(_sketch_kernel, f"id {kind}, fp long, same binary, size long, keys array<long>"), "near-sketch")
+    one = [F.min("id").alias("id"), *(F.first(c).alias(c) for c in ("fp", "size", "keys"))]
+    classes = written(sig.groupBy("same").agg(*one), "near-classes")
+    # groups: anchored ones and one a key, a row for every class in them
     label = _anchored(classes.select("id", "fp")).withColumnRenamed("fp", "fp2")
-    met = classes.join(label, classes.fp == label.fp2).select("id", F.col("component").alias("first"))
-    # sampled groups: one candidate a class and key
-    drawn = classes.select("id", F.explode("keys").alias("key"))
+    met = classes.join(label, classes.fp == label.fp2).select(F.xxhash64(F.lit("anchored"), "component").alias("key"), "id", "size")
+    drawn = classes.select(F.explode("keys").alias("key"), "id", "size").unionByName(met)
     firsts = written(drawn.groupBy("key").agg(F.min("id").alias("first"), F.count("*").alias("n")).where("n > 1"), "near-firsts")
     left, right = _salted(drawn, firsts, "key")
-    pairs = met.unionByName(left.join(right, ["key", "salt"]).select("id", "first")).where("id <> first").distinct()
+    pairs = left.join(right, ["key", "salt"]).select("id", "first").where("id <> first").distinct()
     pairs = written(pairs, "near-pairs")
-    texts = picked.withColumnRenamed("text", "first_text").withColumnRenamed("id", "first")
-    sizes = pairs.groupBy("first").agg(F.count("*").alias("n"))
-    left, right = _salted(pairs.join(picked, "id"), texts.join(sizes, "first"), "first")
-    compared = left.join(right, ["first", "salt"]).select("id", "first", "text", "first_text")
-    links_ = compared.mapInArrow(_similarity_kernel, f"a {kind}, b {kind}")
+    seen = _compared(pairs, picked, kind).groupBy("a", "b")
+    seen = written(seen.agg(F.max("near").alias("near"), F.min("apart").alias("apart"), F.max("apart").alias("most")), "near-compared")
+    links_ = seen.where("near").select("a", "b")
+    # an id with several texts has no single distance
+    known = seen.where("apart = most").select(F.col("a").alias("id"), F.col("b").alias("first"), "apart")
+    left, right = _salted(drawn, firsts, "key")
+    members = left.join(right, ["key", "salt"]).join(known, ["id", "first"], "left")
+    apart = F.when(F.col("id") == F.col("first"), 0.0).otherwise(F.col("apart"))
+    members = written(members.select("key", "id", "size", apart.alias("apart")), "near-members")
+    links_ = _completed(members, pairs, links_, picked, kind)
     equal = sig.join(classes.select("same", F.col("id").alias("first")), "same").where("id <> first")
     cc = written(components(links_.unionByName(equal.select(F.col("id").alias("a"), F.col("first").alias("b")))), "near-components")
     ids = sig.select("id").distinct()

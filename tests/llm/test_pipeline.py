@@ -1,5 +1,7 @@
 """Stages of the pipeline against what they say they keep."""
 
+import random
+
 import corpus_pipeline
 from slabsweep.llm import quality_rules, simhash_dedup
 
@@ -37,3 +39,24 @@ def test_stages(spark, sf):
     assert one.columns == docs.columns and {r["doc_id"] for r in one.collect()} == firsts
     cut = steps["suffix_dedup"](spark, one, sf).collect()
     assert {r["doc_id"] for r in cut} == firsts and all(r["n_chars"] == len(r["text"]) for r in cut)
+
+
+def test_near_groups_of_templates_and_chains(spark):
+    rng = random.Random(1)
+    fresh = lambda n: [f"w{rng.randrange(10**9)}" for _ in range(n)]
+    template, rows = fresh(400), []
+    for k in range(60):  # two near copies on a template, unlike all other documents of it
+        own = fresh(100)
+        rows += [template + own, template + own[:-40] + fresh(40)]
+    rng.shuffle(rows)
+    # chains of edited copies; the first document is a middle one, then an end
+    for k in range(20):
+        links = [fresh(300)]
+        for step in range(5):
+            links.append(links[-1][: 40 * step] + fresh(25) + links[-1][40 * step + 25 :])
+        rng.shuffle(links)
+        rows += links
+    texts = {i: " ".join(x) for i, x in enumerate(rows)}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r["id"]: r["component"] for r in simhash_dedup.near_groups(docs).collect()}
+    assert set(got.values()) == similar_firsts(texts) and len(set(got.values())) < len(texts)
