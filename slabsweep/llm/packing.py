@@ -29,7 +29,6 @@ from .common import total_bytes
 LENGTH = 4096
 END = 2
 SHARD_BYTES = 6_000_000
-QUERY_TERMS = 12
 K1, B = 1.2, 0.75
 TABLE_WORDS = 1_000_000
 # Characters whose normal form and lower case do not depend on their neighbours.
@@ -114,36 +113,29 @@ def _encoder(path: str):
 
 
 class Index:
-    """BM25 over the ids of one shard's documents."""
+    """BM25 over the ids of one shard's documents: weights by document and term."""
 
     def __init__(self, docs: list[np.ndarray]):
         sizes = np.array([len(d) for d in docs])
         code = np.concatenate(docs).astype(np.int64) + (np.repeat(np.arange(len(docs)), sizes) << 16)
         code, tf = np.unique(code, return_counts=True)
-        doc, term = code >> 16, code & 0xFFFF
-        order = np.argsort(term, kind="stable")
-        self.doc, self.bounds = doc[order], np.searchsorted(term[order], np.arange(65537))
-        df = np.diff(self.bounds)
+        self.doc, self.term = code >> 16, code & 0xFFFF
+        df = np.bincount(self.term, minlength=65536)
         idf = np.log(1 + (len(docs) - df + 0.5) / (df + 0.5))
-        norm = K1 * (1 - B + B * sizes[doc] / max(1.0, sizes.mean()))
-        weight = idf[term] * tf * (K1 + 1) / (tf + norm)
-        self.weight = weight[order].astype(np.float32)
-        # query of a document: its heaviest terms
-        by_doc = np.lexsort((term, -weight, doc))
-        first = np.searchsorted(doc[by_doc], np.arange(len(docs)))
-        last = np.append(first[1:], len(doc))
-        self.query = [term[by_doc[a : min(z, a + QUERY_TERMS)]] for a, z in zip(first, last)]
-        self.score = np.zeros(len(docs), dtype=np.float32)
+        norm = K1 * (1 - B + B * sizes[self.doc] / max(1.0, sizes.mean()))
+        self.weight = (idf[self.term] * tf * (K1 + 1) / (tf + norm)).astype(np.float32)
+        self.first = np.searchsorted(self.doc, np.arange(len(docs) + 1))
+        self.asked = np.zeros(65536, dtype=np.float32)
 
     def neighbours(self, seed: int, used: np.ndarray) -> np.ndarray:
-        """Unused documents that share a query term with the seed, best first."""
-        self.score[:] = 0
-        for t in self.query[seed]:
-            a, z = self.bounds[t], self.bounds[t + 1]
-            self.score[self.doc[a:z]] += self.weight[a:z]
-        self.score[used] = 0
-        hits = np.nonzero(self.score)[0]
-        return hits[np.argsort(-self.score[hits], kind="stable")]
+        """Unused documents that share a term with the seed, best first; all terms of the seed are asked."""
+        terms = self.term[self.first[seed] : self.first[seed + 1]]
+        self.asked[terms] = 1
+        score = np.add.reduceat(self.weight * self.asked[self.term], self.first[:-1])
+        self.asked[terms] = 0
+        score[used] = 0
+        hits = np.nonzero(score)[0]
+        return hits[np.argsort(-score[hits], kind="stable")]
 
 
 def pack(docs: list[np.ndarray], length: int = LENGTH) -> list[tuple[int, int, int, int, int]]:

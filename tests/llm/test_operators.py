@@ -222,6 +222,22 @@ def test_packing_pieces(spark, sf, odd_docs, empty_docs):
     assert packing.packed(empty_docs, packing.word_tokenizer()).count() == 0
 
 
+def test_packing_asks_all_terms():
+    rng = np.random.default_rng(3)
+    docs = [np.append(rng.integers(3, 300, rng.integers(20, 200)), 2).astype("<u2") for _ in range(50)]
+    index, tfs, mean = packing.Index(docs), [Counter(d.tolist()) for d in docs], np.mean([len(d) for d in docs])
+    df = Counter(t for tf in tfs for t in tf)
+    idf = {t: np.log(1 + (len(docs) - n + 0.5) / (n + 0.5)) for t, n in df.items()}
+    for seed in range(len(docs)):
+        used = rng.random(len(docs)) < 0.3
+        used[seed] = True
+        norm = [1.2 * (0.25 + 0.75 * len(d) / mean) for d in docs]
+        score = [sum(idf[t] * tf[t] * 2.2 / (tf[t] + norm[k]) for t in tfs[seed] if t in tf) for k, tf in enumerate(tfs)]
+        want = sorted((k for k in range(len(docs)) if not used[k]), key=lambda k: -score[k])
+        got = index.neighbours(seed, used).tolist()
+        assert sorted(got) == sorted(want) and np.allclose([score[k] for k in got], [score[k] for k in want], rtol=1e-4)
+
+
 PAGE = (
     "<html><head><title>t</title><script>var t='</p>';</script></head><body><nav><ul><li><a href=/>Menu {n}</a></ul></nav><div class=ad>Buy {n}</div>"
     "<article><h1>Head {n}</h1><p><b>One &amp; {n}<br><p>Two\n  {n}</p><form>f<input></form></article><div id='cookie-notice'>We use</div>"
