@@ -9,15 +9,17 @@ from pyspark.sql.window import Window
 from . import scan
 
 
-def assign(df: DataFrame, workers: int, arr: list[str], order: list[str], weight: str, buckets: int = 8) -> DataFrame:
+def assign(df: DataFrame, workers: int, arr: list[str], order: list[str], weight: str, buckets: int | None = None) -> DataFrame:
     """Adds ``piece`` (dense over all arrays) and ``worker``.
 
     A piece is a contiguous part of one array of less than ``W / workers`` plus the largest weight; with r
     arrays there are at most ``workers + r`` pieces, dealt round robin.
     """
     keys = [*arr, *order]
-    total = df.agg(F.sum(F.col(weight).cast("decimal(38,0)")).alias("w")).first()["w"] or 0
-    cuts = scan.splitters(df, keys, buckets)
+    df = scan.steady(df)
+    total, n = df.agg(F.sum(F.col(weight).cast("decimal(38,0)")).alias("w"), F.count("*").alias("n")).first()
+    total = total or 0
+    cuts = scan.splitters(df, keys, buckets or scan.buckets_for(n, df.sparkSession.sparkContext.defaultParallelism), n=n)
     rows = df.withColumn("__w", F.col(weight).cast("decimal(38,0)"))
     rows = scan.prefix_sum(rows, "__w", keys, cuts, "__at", exclusive=True, seg=arr)
     part = F.floor(F.col("__at") * workers / F.lit(max(1, int(total)))).cast("long")

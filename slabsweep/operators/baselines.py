@@ -5,16 +5,26 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import report
+from . import report, split
 from .rangecount import Tuning
 
 
+BRUTE_PAIRS = 10**10
+
+
 def brute_segments(h: DataFrame, v: DataFrame) -> DataFrame:
-    """Inequality join of all horizontals and verticals; for small inputs."""
+    """Inequality join of all horizontals and verticals; a reference, refused above ``BRUTE_PAIRS`` pairs."""
+    if h.count() * v.count() > BRUTE_PAIRS:
+        raise ValueError("too many pairs for brute force")
     met = (F.col("x") >= F.col("x1")) & (F.col("x") <= F.col("x2")) & (F.col("y") >= F.col("y1")) & (F.col("y") <= F.col("y2"))
     return h.join(v, met).select("hid", "vid")
 
 
-def old_framework(h: DataFrame, v: DataFrame, leaves: int | None = None, tuning: Tuning = report.TUNING) -> DataFrame:
-    """Earlier sweep: one height after the other, unfiltered lists, each counted by the pairing sort."""
-    return report.segments(h, v, leaves, "per_level", tuning=tuning, strategy="pairing_sort", filtered=False)
+def old_framework(h: DataFrame, v: DataFrame, leaves: int | None = None, tuning: Tuning = report.TUNING, workers: int = 128, splitting: bool = True) -> DataFrame:
+    """Earlier sweep: one height after the other; at each, meetings are counted by the pairing sort, and verticals with
+    more than the threshold there are cut into pieces of that many meetings just before they are reported."""
+    cap = None
+    if splitting:
+        k = report.count_segments(h, v, "vid", leaves, tuning, "pairing_sort").agg(F.sum("k")).first()[0] or 0
+        cap = split.threshold(h.count() + v.count(), int(k), workers, 4)
+    return report.segments(h, v, leaves, "per_level", tuning=tuning, strategy="pairing_sort", filtered=False, cap=cap)

@@ -7,30 +7,39 @@ and the join of both is an equi-join on the block number: no inequality join, no
 
 from __future__ import annotations
 
-from bisect import bisect_left, bisect_right, insort
-
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slabsweep.sources.files import settled
 
-from . import balance, cover, rangecount, scan, sweep
-from .rangecount import KEY, Tuning
+from . import balance, cover, leaf, rangecount, scan, sweep
+from .rangecount import Tuning
 
-TUNING = Tuning(8, 128, 8)
-LEAF_ROWS = 512
+TUNING = Tuning(None, 128, 8)
+LEAF_ROWS = 250_000  # rows of a leaf on large inputs; small inputs get smaller leaves, to use all cores
+NARROW = 4  # fan-out of lists that are not filtered
 
 
-def rank_join(points: DataFrame, intervals: DataFrame, tuning: Tuning = TUNING, workers: int | None = None, strategy: str = "lookahead") -> DataFrame:
+def rank_join(
+    points: DataFrame, intervals: DataFrame, tuning: Tuning = TUNING, workers: int | None = None, strategy: str = "lookahead", cap: int | None = None,
+    stats: dict | None = None,
+) -> DataFrame:
     """Pairs ``(inst, qid, pid)`` of every interval with every point it holds.
 
-    With ``workers`` the verticals are dealt in contiguous pieces of even output.
+    With ``workers`` the verticals are dealt in contiguous pieces of even output; with ``cap`` an interval with more points is
+    cut into pieces of ``cap`` points before they are reported.
     """
-    marks = settled(rangecount.left_index(points, intervals, tuning))
-    pts, _ = rangecount.extract(marks)
-    blk = rangecount.blocks(pts, tuning).select("blk", "ids")
-    need = rangecount.ranks(points, intervals, strategy, tuning, marks=marks).where("ix_r > ix")
+    ranked = rangecount.Ranked(points, intervals, tuning, ids=True)
+    got = rangecount._heavy(ranked, None) if strategy == "lookahead" else rangecount.ranks(points, intervals, strategy, tuning)
+    need = got.where("ix_r > ix")
+    if cap:
+        starts = need.withColumn("ix", F.explode(F.sequence("ix", F.col("ix_r") - 1, F.lit(cap).cast("long"))))
+        need = starts.withColumn("ix_r", F.least(F.col("ix_r"), F.col("ix") + cap))
+    if stats is not None:
+        row = need.agg(F.sum(F.col("ix_r") - F.col("ix")).alias("k"), F.count("*").alias("rows"), F.max(F.col("ix_r") - F.col("ix")).alias("most")).first()
+        stats |= {"k": row["k"] or 0, "askers": row["rows"], "most": row["most"] or 0}
     if workers:
         need = need.withColumn("weight", F.col("ix_r") - F.col("ix") + 1)
         need = balance.assign(need, workers, ["inst"], ["ix", "qid"], "weight", tuning.buckets).repartitionById(workers, F.col("worker"))
@@ -38,136 +47,214 @@ def rank_join(points: DataFrame, intervals: DataFrame, tuning: Tuning = TUNING,
     asked = need.withColumn("blk", F.explode(F.sequence(first, last)))
     start = F.greatest(F.col("ix") - F.col("blk") * tuning.block, F.lit(0)).cast("int")
     end = F.least(F.col("ix_r") - F.col("blk") * tuning.block, F.lit(tuning.block)).cast("int")
-    got = asked.join(blk, "blk").select("inst", "qid", F.explode(F.slice("ids", start + 1, end - start)).alias("pid"))
-    return got
+    return asked.join(ranked.blk.select("blk", "ids"), "blk").select("inst", "qid", F.explode(F.slice("ids", start + 1, end - start)).alias("pid"))
 
 
 def _leaf_join(ends: DataFrame, v: DataFrame) -> DataFrame:
-    """Leaf pairs by an equi-join on the leaf; leaves are small by construction."""
+    """Leaf pairs by an equi-join on the leaf; for small leaves."""
     inside = (F.col("x") >= F.col("x1")) & (F.col("x") <= F.col("x2")) & (F.col("y") >= F.col("y1")) & (F.col("y") <= F.col("y2"))
     e = ends.withColumnRenamed("leaf", "leaf_h")
     return e.join(v, (F.col("leaf_h") == F.col("leaf")) & inside).select("hid", "vid")
 
 
-def sweep_leaf(hs: list[tuple], vs: list[tuple]) -> list[tuple]:
-    """Sweep of one leaf over y: active verticals in an x-ordered list."""
-    events = [(y, 1, hid, x1, x2) for hid, y, x1, x2 in hs]
-    events += [(y1, 0, vid, x, None) for vid, x, y1, _ in vs] + [(y2, 2, vid, x, None) for vid, x, _, y2 in vs]
-    active, out = [], []
-    for _, kind, i, a, b in sorted(events, key=lambda e: e[:3]):
-        if kind == 0:
-            insort(active, (a, i))
-        elif kind == 2:
-            del active[bisect_left(active, (a, i))]
-        else:
-            lo, hi = bisect_left(active, (a,)), bisect_right(active, (b, float("inf")))
-            out += [(i, vid) for _, vid in active[lo:hi]]
-    return out
+def _by_leaf(a: DataFrame, b: DataFrame, kernel, out: str) -> DataFrame:
+    """Runs ``kernel(ids of a, a, ids of b, b)``, which yields record batches, on every leaf.
+
+    ``a`` has leaf, id, x1, x2, y1, y2 and ``b`` leaf, id, x1, y1, y2. A task holds one leaf at a time.
+    """
+    num = lambda df, c: F.col(c).cast("long" if dict(df.dtypes)[c] in ("bigint", "int") else "double")
+    xs = "double" if "double" in {dict(d.select(num(d, c)).dtypes).popitem()[1] for d, c in ((a, "x1"), (a, "x2"), (b, "x1"))} else "long"
+    ys = "double" if "double" in {dict(d.select(num(d, c)).dtypes).popitem()[1] for d in (a, b) for c in ("y1", "y2")} else "long"
+    side = lambda df, k, right: df.select("leaf", F.lit(k).alias("side"), F.col("id").cast("long").alias("id"), F.col("x1").cast(xs).alias("x1"), right.cast(xs).alias("x2"), F.col("y1").cast(ys).alias("y1"), F.col("y2").cast(ys).alias("y2"))
+    rows = side(a, 0, F.col("x2")).unionByName(side(b, 1, F.lit(None)))
+
+    def one(held: list[pa.RecordBatch]):
+        t = pa.Table.from_batches(held)
+        sides = t.column("side").to_numpy()
+        part = [t.take(pa.array(np.flatnonzero(sides == k))) for k in (0, 1)]
+        if part[0].num_rows and part[1].num_rows:
+            col = lambda k, c: part[k].column(c).to_numpy()
+            yield from kernel(col(0, "id"), tuple(col(0, c) for c in ("x1", "x2", "y1", "y2")), col(1, "id"), tuple(col(1, c) for c in ("x1", "y1", "y2")))
+
+    def run(batches):
+        held, at = [], None
+        for batch in batches:
+            leaves = batch.column("leaf").to_numpy()
+            cuts = np.append(np.flatnonzero(np.diff(leaves)) + 1, len(leaves))
+            start = 0
+            for stop in cuts.tolist():
+                if stop > start:
+                    if at is not None and leaves[start] != at:
+                        yield from one(held)
+                        held = []
+                    at = leaves[start]
+                    held.append(batch.slice(start, stop - start))
+                    start = stop
+        if held:
+            yield from one(held)
+
+    return rows.repartition("leaf").sortWithinPartitions("leaf").mapInArrow(run, out)
+
+
+def _boxes(ends: DataFrame) -> DataFrame:
+    return ends.select("leaf", F.col("hid").alias("id"), "x1", "x2", F.col("y").alias("y1"), F.col("y").alias("y2"))
+
+
+def _bars(v: DataFrame) -> DataFrame:
+    return v.select("leaf", F.col("vid").alias("id"), F.col("x").alias("x1"), "y1", "y2")
 
 
 def _leaf_sweep(ends: DataFrame, v: DataFrame) -> DataFrame:
-    num = lambda c: F.col(c).cast("double")
-    none = F.lit(None).cast("double")
-    rows = ends.select("leaf", F.lit(0).alias("side"), F.col("hid").cast("long").alias("id"), num("y").alias("a"), num("x1").alias("b"), num("x2").alias("c")).unionByName(
-        v.select("leaf", F.lit(1).alias("side"), F.col("vid").cast("long").alias("id"), num("x").alias("a"), num("y1").alias("b"), num("y2").alias("c"))
-    )
+    def kernel(a_id, a, b_id, b):
+        for i, j in leaf.pairs(a, b):
+            yield pa.RecordBatch.from_arrays([pa.array(a_id[i]), pa.array(b_id[j])], names=["hid", "vid"])
+
+    return _by_leaf(_boxes(ends), _bars(v), kernel, "hid long, vid long")
+
 
-    def kernel(table: pa.Table) -> pa.Table:
-        rows = table.select(["side", "id", "a", "b", "c"]).to_pylist()
-        pairs = sweep_leaf(
-            [(r["id"], r["a"], r["b"], r["c"]) for r in rows if r["side"] == 0], [(r["id"], r["a"], r["b"], r["c"]) for r in rows if r["side"] == 1]
-        )
-        return pa.table({"hid": pa.array([p[0] for p in pairs], pa.int64()), "vid": pa.array([p[1] for p in pairs], pa.int64())})
+def leaf_counts(a: DataFrame, b: DataFrame, of: int) -> DataFrame:
+    """Rows ``(id, k)``: meetings inside the leaves of the rows of ``a`` (of = 0) or ``b`` (of = 1), not enumerated."""
 
-    return rows.groupBy("leaf").applyInArrow(kernel, "hid long, vid long")
+    def kernel(a_id, a, b_id, b):
+        k = leaf.counts(a, b)[of]
+        hit = np.flatnonzero(k)
+        yield pa.RecordBatch.from_arrays([pa.array((a_id, b_id)[of][hit]), pa.array(k[hit])], names=["id", "k"])
+
+    return _by_leaf(a, b, kernel, "id long, k long")
 
 
 def leaves_for(n: int) -> int:
-    return max(1, -(-n // LEAF_ROWS))
+    """Leaf slabs: of ``LEAF_ROWS`` rows, smaller as long as there are no more than 64; ``scan.MAX_BUCKETS`` at most,
+    beyond which leaves grow (their task sorts them in memory)."""
+    return max(1, min(n // 4096, max(64, n // LEAF_ROWS), scan.MAX_BUCKETS))
 
 
 def segments(
-    h: DataFrame, v: DataFrame, leaves: int | None = None, lists: str = "all_levels", leaf_mode: str = "join", tuning: Tuning = TUNING,
-    strategy: str = "lookahead", workers: int | None = None, filtered: bool = True, profile: list | None = None,
+    h: DataFrame, v: DataFrame, leaves: int | None = None, lists: str = "all_levels", leaf_mode: str = "sweep", tuning: Tuning = TUNING,
+    strategy: str = "lookahead", workers: int | None = None, filtered: bool | None = None, profile: list | None = None,
+    split: bool = False, split_workers: int = 128, k_prime: int | None = None, cap: int | None = None,
 ) -> DataFrame:
     """All pairs ``(hid, vid)`` of meeting segments, closed at both ends.
 
     ``all_levels`` makes the lists of all heights at once and counts them together (more space, one
-    pass); ``per_level`` goes height by height (linear space, one pass for each).
+    pass); ``per_level`` goes height by height, with lists of horizontals that meet something (linear space, one pass for
+    each). ``filtered`` overrides which lists are filtered so. ``split`` first cuts verticals with more meetings than
+    ``k_prime`` (by default the threshold for ``split_workers``) into light pieces; their pairs carry the vertical's id.
     """
-    h, v = settled(h), settled(v)
+    if split:
+        from . import split as cutting
+
+        v = cutting.light_verticals(h, v, split_workers, k_prime, tuning)
+    h, v = scan.steady(h), scan.steady(v)
     n = h.count() + v.count()
     leaves = leaves or leaves_for(n)
-    h, v, _ = sweep.locate(h, v, leaves)
+    filtered = lists == "per_level" if filtered is None else filtered
+    h, v, _ = sweep.locate(h, v, leaves, n)
     h, v = settled(h), settled(v)
-    at = sweep.shape(n, leaves)
+    at = sweep.shape(n, leaves, d=None if filtered else NARROW)
     groups = [None] if lists == "all_levels" else [[k] for k in range(at.height + 1)]
     parts = []
-    for heights in groups:
+    for heights in groups if leaves > 1 else []:
         span, stack = sweep.spans(h, at, heights), sweep.stacks(v, at, heights)
         if filtered:
             span = settled(sweep.used_spans(span, stack, tuning))
+        stats = None
         if profile is not None:
-            profile.append({"heights": heights, "spans": span.count(), "stacks": stack.count()})
-        parts.append(rank_join(span, stack, tuning, workers, strategy).select(F.col("pid").alias("hid"), F.col("qid").alias("vid")))
+            stats = {"heights": heights, "spans": span.count(), "stacks": stack.count()}
+            profile.append(stats)
+        parts.append(rank_join(span, stack, tuning, workers, strategy, cap, stats).select(F.col("pid").alias("hid"), F.col("qid").alias("vid")))
     ends, low = sweep.leaf_rows(h, v)
-    parts.append(_leaf_sweep(ends, low) if leaf_mode == "sweep" else _leaf_join(ends, low))
+    parts.append(_leaf_sweep(ends, low) if leaf_mode == "sweep" else _leaf_join(ends, low).select(F.col("hid").cast("long").alias("hid"), F.col("vid").cast("long").alias("vid")))
     out = parts[0]
     for more in parts[1:]:
         out = out.unionByName(more)
     return out
 
 
+def _added(parts: list[DataFrame], every: DataFrame, name: str) -> DataFrame:
+    """Counts of several parts, summed; ids without any count 0. Ids that repeat are one row each."""
+    total = parts[0]
+    for more in parts[1:]:
+        total = total.unionByName(more)
+    total = total.groupBy("id").agg(F.sum("k").alias("k")).withColumnRenamed("id", "__id")
+    return every.join(total, every[name] == F.col("__id"), "left").select(name, F.coalesce("k", F.lit(0)).cast("long").alias("k"))
+
+
 def count_segments(h: DataFrame, v: DataFrame, by: str = "vid", leaves: int | None = None, tuning: Tuning = TUNING, strategy: str = "lookahead") -> DataFrame:
-    """Meetings per vertical (``by='vid'``) or per horizontal (``by='hid'``), not enumerated in the slabs."""
+    """Meetings per vertical (``by='vid'``) or per horizontal (``by='hid'``), enumerated nowhere."""
+    h, v = scan.steady(h), scan.steady(v)
     n = h.count() + v.count()
     leaves = leaves or leaves_for(n)
-    hl, vl, _ = sweep.locate(h, v, leaves)
+    hl, vl, _ = sweep.locate(h, v, leaves, n)
     hl, vl = settled(hl), settled(vl)
-    at = sweep.shape(n, leaves)
-    span, stack = sweep.spans(hl, at), sweep.stacks(vl, at)
-    if by == "vid":
-        high = rangecount.count(span, stack, strategy, tuning).select(F.col("qid").alias("vid"), "k")
-    else:
-        high = rangecount.stab(span, stack, tuning).select(F.col("pid").alias("hid"), "k")
-    low = _leaf_join(*sweep.leaf_rows(hl, vl)).groupBy(by).agg(F.count("*").alias("k"))
-    every = (h if by == "hid" else v).select(by)
-    total = high.unionByName(low).groupBy(by).agg(F.sum("k").alias("k"))
-    return every.join(total, by, "left").select(by, F.coalesce("k", F.lit(0)).cast("long").alias("k"))
+    at = sweep.shape(n, leaves, d=NARROW)
+    ends, low = sweep.leaf_rows(hl, vl)
+    parts = [leaf_counts(_boxes(ends), _bars(low), 0 if by == "hid" else 1)]
+    if leaves > 1:
+        span, stack = sweep.spans(hl, at), sweep.stacks(vl, at)
+        if by == "vid":
+            parts.append(rangecount.count(span, stack, strategy, tuning).select(F.col("qid").alias("id"), "k"))
+        else:
+            parts.append(rangecount.stab(span, stack, tuning).select(F.col("pid").alias("id"), "k"))
+    return _added(parts, (h if by == "hid" else v).select(by), by)
 
 
-def points_in_rects(points: DataFrame, rects: DataFrame, leaves: int | None = None, tuning: Tuning = TUNING) -> DataFrame:
-    """Pairs ``(rid, pid)``: rectangles cover slabs, points stand in all their slabs by y."""
-    span, stack, low = _rect_lists(points, rects, leaves)
-    high = rank_join(span, stack, tuning).select(F.col("qid").alias("rid"), "pid")
-    return high.unionByName(low)
+def level_profile(h: DataFrame, v: DataFrame, leaves: int = 64, tuning: Tuning = TUNING) -> list[dict]:
+    """One entry a height: rows of the filtered lists, verticals, and the meetings ``k`` reported there; height -1 holds the leaves."""
+    h, v = scan.steady(h), scan.steady(v)
+    n = h.count() + v.count()
+    hl, vl, _ = sweep.locate(h, v, leaves, n)
+    hl, vl = settled(hl), settled(vl)
+    at = sweep.shape(n, leaves)
+    out = []
+    for height in range(at.height + 1):
+        span, stack = sweep.spans(hl, at, [height]), sweep.stacks(vl, at, [height])
+        used = settled(sweep.used_spans(span, stack, tuning))
+        k = rangecount.count(used, stack, "lookahead", tuning).agg(F.sum("k")).first()[0] or 0
+        out.append({"height": height, "n": n, "spans": span.count(), "list": used.count() + stack.count(), "k": k})
+    ends, low = sweep.leaf_rows(hl, vl)
+    k = leaf_counts(_boxes(ends), _bars(low), 1).agg(F.sum("k")).first()[0] or 0
+    return [{"height": -1, "n": n, "spans": ends.count(), "list": ends.count() + low.count(), "k": k}, *out]
 
 
 def _rect_lists(points: DataFrame, rects: DataFrame, leaves: int | None):
+    points, rects = scan.steady(points), scan.steady(rects)
     n = points.count() + rects.count()
     leaves = leaves or leaves_for(n)
     h = rects.select(F.col("rid").alias("hid"), F.col("y1").alias("y"), "x1", "x2", "y1", "y2").where("y1 <= y2")
     v = points.select(F.col("pid").alias("vid"), "x", F.col("y").alias("y1"), F.col("y").alias("y2"))
-    h, v, _ = sweep.locate(h, v, leaves)
+    h, v, _ = sweep.locate(h, v, leaves, n)
     h, v = settled(h), settled(v)
-    at = sweep.shape(n, leaves)
-    nodes = cover.cover(F.col("leaf1") + 1, F.col("leaf2"), at.d, at.height)
-    asked = h.select("hid", "y1", "y2", F.explode(nodes).alias("n"))
-    stack = asked.select((F.col("n.height") * sweep.STRIDE + F.col("n.node")).alias("inst"), F.col("hid").alias("qid"), F.col("y1").alias("lo"), F.col("y2").alias("hi"))
-    span = sweep.stacks(v, at).select("inst", F.col("qid").alias("pid"), F.col("lo").alias("c"))
-    ends = h.withColumn("leaf_h", F.explode(F.array_distinct(F.array("leaf1", "leaf2")))).select("leaf_h", "hid", "x1", "x2", "y1", "y2")
-    low = v.select("leaf", "vid", "x", F.col("y1").alias("y"))
-    inside = (F.col("x") >= F.col("x1")) & (F.col("x") <= F.col("x2")) & (F.col("y") >= F.col("y1")) & (F.col("y") <= F.col("y2"))
-    pairs = ends.join(low, (F.col("leaf_h") == F.col("leaf")) & inside).select(F.col("hid").alias("rid"), F.col("vid").alias("pid"))
-    return span, stack, pairs
+    at = sweep.shape(n, leaves, d=NARROW)
+    lists = None
+    if leaves > 1:
+        nodes = cover.cover(F.col("leaf1") + 1, F.col("leaf2"), at.d, at.height)
+        asked = h.select("hid", "y1", "y2", F.explode(nodes).alias("n"))
+        stack = asked.select((F.col("n.height") * sweep.STRIDE + F.col("n.node")).alias("inst"), F.col("hid").alias("qid"), F.col("y1").alias("lo"), F.col("y2").alias("hi"))
+        lists = sweep.stacks(v, at).select("inst", F.col("qid").alias("pid"), F.col("lo").alias("c")), stack
+    ends = h.withColumn("leaf", F.explode(F.array_distinct(F.array("leaf1", "leaf2")))).select("leaf", F.col("hid").alias("id"), "x1", "x2", "y1", "y2")
+    return lists, ends, _bars(v)
+
+
+def points_in_rects(points: DataFrame, rects: DataFrame, leaves: int | None = None, tuning: Tuning = TUNING) -> DataFrame:
+    """Pairs ``(rid, pid)``: rectangles cover slabs, points stand in all their slabs by y."""
+    lists, ends, low = _rect_lists(points, rects, leaves)
+
+    def kernel(a_id, a, b_id, b):
+        for i, j in leaf.pairs(a, b):
+            yield pa.RecordBatch.from_arrays([pa.array(a_id[i]), pa.array(b_id[j])], names=["rid", "pid"])
+
+    out = _by_leaf(ends, low, kernel, "rid long, pid long")
+    return out if lists is None else out.unionByName(rank_join(*lists, tuning).select(F.col("qid").alias("rid"), "pid"))
 
 
 def count_in_rects(points: DataFrame, rects: DataFrame, leaves: int | None = None, tuning: Tuning = TUNING) -> DataFrame:
-    """Points per rectangle, counted in the slabs."""
-    span, stack, low = _rect_lists(points, rects, leaves)
-    high = rangecount.count(span, stack, "lookahead", tuning).select(F.col("qid").alias("rid"), "k")
-    total = high.unionByName(low.groupBy("rid").agg(F.count("*").alias("k"))).groupBy("rid").agg(F.sum("k").alias("k"))
-    return rects.select("rid").join(total, "rid", "left").select("rid", F.coalesce("k", F.lit(0)).cast("long").alias("k"))
+    """Points per rectangle, counted in the slabs and in the leaves."""
+    lists, ends, low = _rect_lists(points, rects, leaves)
+    parts = [leaf_counts(ends, low, 0)]
+    if lists is not None:
+        parts.append(rangecount.count(*lists, "lookahead", tuning).select(F.col("qid").alias("id"), "k"))
+    return _added(parts, rects.select("rid"), "rid")
 
 
 def intervals(points: DataFrame, ranges: DataFrame, tuning: Tuning = TUNING) -> DataFrame:

@@ -7,23 +7,45 @@ ever spans all rows: sums run inside buckets and start from a table with one row
 
 from __future__ import annotations
 
-from bisect import bisect_right
-
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from slabsweep.sources.files import settled
+
 CASE_LIMIT = 64
 SAMPLE_PER_BUCKET = 64
+MAX_BUCKETS = 16_384  # with the sample of a bucket this bounds what the driver holds
+BUCKET_ROWS = 1_000_000
+
+
+def buckets_for(n: int, parallelism: int) -> int:
+    """Buckets of at most about ``BUCKET_ROWS`` rows; small inputs get one for every 2,000 rows, up to the cores."""
+    return max(1, min(MAX_BUCKETS, max(-(-n // BUCKET_ROWS), min(parallelism, n // 2000))))
+
+
+def steady(df: DataFrame) -> DataFrame:
+    """``df`` itself if it is a scan with projections, filters and unions; else a written table, so that
+    counts, samples and the plan proper do not run windows, joins or aggregates three times."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    costly = ("Window", "Join", "Aggregate", "Generate", "Sort", "MapInArrow", "FlatMap", "Repartition", "Deduplicate", "Distinct", "Limit")
+    return settled(df) if any(line.lstrip(" :+-").startswith(costly) for line in plan.splitlines()) else df
 
 
-def splitters(df: DataFrame, keys: list[str], buckets: int, exact: bool = False) -> list[tuple]:
+def _order(row) -> tuple:
+    return tuple((v is not None, v) for v in row)
+
+
+def splitters(df: DataFrame, keys: list[str], buckets: int, exact: bool = False, n: int | None = None) -> list[tuple]:
     """``buckets - 1`` (or fewer) ascending composite keys that divide ``df`` evenly.
 
     ``exact`` takes them at equal ranks of all rows; otherwise a hash sample of about
-    ``SAMPLE_PER_BUCKET`` keys a bucket is ranked, which bounds what the driver holds.
+    ``SAMPLE_PER_BUCKET`` keys a bucket is ranked (a quarter of that for many buckets). At most ``MAX_BUCKETS``
+    are made, so the driver never holds more than some 260,000 keys, whatever the input.
     """
+    buckets = min(buckets, MAX_BUCKETS)
     if buckets <= 1:
         return []
     if exact:
@@ -34,14 +56,14 @@ def splitters(df: DataFrame, keys: list[str], buckets: int, exact: bool = False)
         ranked = rank(df, keys, first)
         step = -(-n // buckets)
         rows = ranked.where((F.col("rank") % step == 0) & (F.col("rank") > 0)).select(*keys).collect()
-        return sorted({tuple(r) for r in rows})
-    n = df.count()
-    want = SAMPLE_PER_BUCKET * buckets
+        return sorted({tuple(r) for r in rows}, key=_order)
+    n = df.count() if n is None else n
+    want = (SAMPLE_PER_BUCKET if buckets <= 1024 else SAMPLE_PER_BUCKET // 4) * buckets
     hashed = F.pmod(F.xxhash64(*keys), F.lit(1 << 30))
     sample = df.select(*keys) if n <= want else df.where(hashed < int((1 << 30) * want / n)).select(*keys)
-    rows = sorted(tuple(r) for r in sample.limit(4 * want).collect())
+    rows = sorted((tuple(r) for r in sample.limit(4 * want).collect()), key=_order)
     picked = {rows[len(rows) * k // buckets] for k in range(1, buckets)} if rows else set()
-    return sorted(picked)
+    return sorted(picked, key=_order)
 
 
 def _literal(value, kind: str) -> Column:
@@ -65,15 +87,31 @@ def bucket(df: DataFrame, keys: list[str], cuts: list[tuple], out: str = "bucket
 
         return df.withColumn(out, tree(0, len(cuts)))
 
-    # many cuts: binary search in an Arrow function; the cuts travel with the closure, they are few by choice
+    # many cuts: a binary search of whole columns in an Arrow function
+    sides = [np.array([c[k] for c in cuts]) for k in range(len(keys))]
+
     @F.arrow_udf("int")
     def find(*cols: pa.Array) -> pa.Array:
-        rows = zip(*[c.to_pylist() for c in cols])
-        return pa.array([bisect_right(cuts, r) for r in rows], pa.int32())
+        return pa.array(place(sides, [c.to_numpy(zero_copy_only=False) for c in cols]), pa.int32())
 
     return df.withColumn(out, find(*[F.col(k) for k in keys]))
 
 
+def place(cuts: list[np.ndarray], cols: list[np.ndarray]) -> np.ndarray:
+    """Number of composite cuts (a column for each key part) that are not above each row."""
+    lo = np.zeros(len(cols[0]), np.int64)
+    hi = np.full(len(cols[0]), len(cuts[0]), np.int64)
+    while (open_ := lo < hi).any():
+        mid = (lo + hi) // 2
+        at = np.minimum(mid, len(cuts[0]) - 1)
+        above, tied = np.zeros(len(lo), bool), np.ones(len(lo), bool)  # the cut is above the row
+        for cut, col in zip(cuts, cols):
+            above |= tied & (cut[at] > col)
+            tied &= cut[at] == col
+        lo, hi = np.where(open_ & ~above, mid + 1, lo), np.where(open_ & above, mid, hi)
+    return lo
+
+
 def global_sort(df: DataFrame, keys: list[str], buckets: int, cuts: list[tuple] | None = None) -> DataFrame:
     """Rows with a ``bucket`` column, one shuffle by that number, sorted by ``keys`` inside."""
     cuts = splitters(df, keys, buckets) if cuts is None else cuts

@@ -10,13 +10,14 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from slabsweep.sources.files import settled
 
-from . import cover, rangecount, report, sweep
+from . import cover, rangecount, report, scan, sweep
 from .rangecount import Tuning
 
 
@@ -91,48 +92,88 @@ def materialise(h: DataFrame, at_leaf: DataFrame) -> DataFrame:
     w = Window.partitionBy("hid").orderBy("lo")
     pieces = starts.withColumn("piece", F.row_number().over(w) - 1).withColumn("nxt", F.lead("lo").over(w))
     got = h.join(pieces, "hid")
-    return got.select("hid", "piece", "y", F.col("lo").alias("leaf_lo"), F.coalesce("nxt", F.col("leaf2") + 1).cast("long").alias("leaf_hi"), "x1", "x2")
+    last = F.col("nxt").isNull().alias("last")
+    return got.select("hid", "piece", "y", F.col("lo").alias("leaf_lo"), F.coalesce("nxt", F.col("leaf2") + 1).cast("long").alias("leaf_hi"), "x1", "x2", last)
 
 
 def crossings(h: DataFrame, v: DataFrame, leaves: int, tuning: Tuning = report.TUNING) -> DataFrame:
     return report.count_segments(h, v, "hid", leaves, tuning)
 
 
-def heavy(h: DataFrame, v: DataFrame, leaves: int, d: int = 4, axis: str = "h", k_prime: int | None = None, tuning: Tuning = report.TUNING) -> DataFrame:
-    """Pieces of all segments of one axis with ``k``, the meetings of each piece.
+def _exchanged(h: DataFrame, v: DataFrame) -> tuple[DataFrame, DataFrame]:
+    return (
+        v.select(F.col("vid").alias("hid"), F.col("x").alias("y"), F.col("y1").alias("x1"), F.col("y2").alias("x2")),
+        h.select(F.col("hid").alias("vid"), F.col("y").alias("x"), F.col("x1").alias("y1"), F.col("x2").alias("y2")),
+    )
 
-    ``axis='v'`` returns pieces of the verticals (``hid`` then holds the vertical's id).
-    """
-    if axis == "v":
-        h, v = (
-            v.select(F.col("vid").alias("hid"), F.col("x").alias("y"), F.col("y1").alias("x1"), F.col("y2").alias("x2")),
-            h.select(F.col("hid").alias("vid"), F.col("y").alias("x"), F.col("x1").alias("y1"), F.col("x2").alias("y2")),
-        )
-    h, v = settled(h), settled(v)
+
+def _pieces(h: DataFrame, v: DataFrame, leaves: int, d: int, k_prime: int | None, tuning: Tuning):
+    """Pieces of the heavy horizontals; the located segments, borders and shape they were made with."""
+    h, v = scan.steady(h), scan.steady(v)
     per = settled(crossings(h, v, leaves, tuning))
     n = h.count() + v.count()
     k = int(per.agg(F.sum("k")).first()[0] or 0)
     k_prime = k_prime or threshold(n, k, leaves, d)
     at = sweep.Shape(leaves, d, max(1, cover.levels(leaves, d)))
-    hl, vl, _ = sweep.locate(h, v, leaves)
-    hl, vl = settled(hl), settled(vl)
-    big = hl.join(per.where(F.col("k") > k_prime).select("hid"), "hid", "left_semi")
-    pieces = settled(materialise(hl, settled(cuts(big, vl, k_prime, at, tuning))))
-    return piece_counts(pieces, vl, at, tuning).withColumn("k_prime", F.lit(k_prime))
+    big = settled(per.where(F.col("k") > k_prime).select("hid"))
+    hl, vl, borders = sweep.locate(h, v, leaves, n)
+    vl = settled(vl)
+    hl = settled(hl.join(big, "hid", "left_semi"))
+    return settled(materialise(hl, settled(cuts(hl, vl, k_prime, at, tuning)))), big, vl, borders, at, k_prime
+
+
+def heavy(h: DataFrame, v: DataFrame, leaves: int, d: int = 4, axis: str = "h", k_prime: int | None = None, tuning: Tuning = report.TUNING) -> DataFrame:
+    """Pieces of the heavy segments of one axis, and every light segment whole (piece 0, leaves null), with ``k``, the
+    meetings of each. Ids must be unique.
+
+    ``axis='v'`` returns pieces of the verticals (``hid`` then holds the vertical's id).
+    """
+    if axis == "v":
+        h, v = _exchanged(h, v)
+    h, v = settled(h), settled(v)
+    pieces, big, vl, _, at, k_prime = _pieces(h, v, leaves, d, k_prime, tuning)
+    cut = piece_counts(pieces, vl, at, tuning).withColumn("heavy", F.lit(True))
+    whole = crossings(h, v, leaves, tuning).join(big, "hid", "left_anti").join(h, "hid")
+    none = F.lit(None).cast("long")
+    whole = whole.select("hid", F.lit(0).alias("piece"), "y", none.alias("leaf_lo"), none.alias("leaf_hi"), "x1", "x2", "k", F.lit(False).alias("heavy"))
+    return cut.unionByName(whole).withColumn("k_prime", F.lit(k_prime))
+
+
+def light_verticals(h: DataFrame, v: DataFrame, workers: int, k_prime: int | None = None, tuning: Tuning = report.TUNING, d: int = 4) -> DataFrame:
+    """Verticals ``(vid, x, y1, y2)`` with the same meetings, in which heavy ones are replaced by pieces with the same id.
+
+    Pieces meet at the coordinate of a leaf border: the lower one ends just below it, at the next smaller number of
+    the coordinate's type, so no meeting is lost or doubled. Repeated ids are cut one by one.
+    """
+    v = settled(v.withColumn("__row", F.monotonically_increasing_id()))
+    rows = v.select(F.col("__row").alias("vid"), "x", "y1", "y2")
+    pieces, big, _, borders, _, _ = _pieces(*_exchanged(h, rows), workers, d, k_prime, tuning)
+    whole = v.join(big, F.col("__row") == F.col("hid"), "left_anti").select("vid", "x", "y1", "y2")
+    if not borders:
+        return whole
+    kind = dict(v.dtypes)["y1"]
+    real = isinstance(borders[0][0], float)
+    at = [b[0] for b in borders]
+    below = [float(np.nextafter(b, -np.inf)) for b in at] if real else [b - 1 for b in at]
+    listed = lambda xs: F.array(*[F.lit(x) for x in xs]) if len(xs) <= 64 else F.split(F.lit(",".join(map(repr, xs))), ",").cast(f"array<{'double' if real else 'long'}>")
+    start = F.when(F.col("piece") == 0, F.col("x1")).otherwise(F.element_at(listed(at), F.greatest(F.col("leaf_lo"), F.lit(1)).cast("int")))
+    end = F.when(F.col("last"), F.col("x2")).otherwise(F.element_at(listed(below), F.least(F.col("leaf_hi"), F.lit(len(at))).cast("int")))
+    made = pieces.select("hid", F.greatest("x1", start).alias("a"), F.least("x2", end).alias("z")).where("a <= z")
+    cut = made.join(v.select("__row", "vid", "x"), F.col("hid") == F.col("__row")).select("vid", "x", F.col("a").alias("y1"), F.col("z").alias("y2"))
+    return whole.unionByName(cut)
 
 
 def piece_counts(pieces: DataFrame, v: DataFrame, at: sweep.Shape, tuning: Tuning) -> DataFrame:
-    """Adds ``k`` to pieces: whole leaves by counting, the leaf of each end by its own rows."""
-    key = F.struct("hid", "piece")
-    rows = pieces.withColumn("pid", F.xxhash64(key))
+    """Adds ``k`` to pieces: whole leaves by counting, the leaves of the ends by their own rows."""
+    rows = settled(pieces.withColumn("pid", F.monotonically_increasing_id()))
     inner = rows.select("pid", "y", F.explode(cover.cover(F.col("leaf_lo") + 1, F.greatest(F.col("leaf_hi") - 1, F.col("leaf_lo") + 1), at.d, at.height)).alias("n"))
     span = inner.select((F.col("n.height") * sweep.STRIDE + F.col("n.node")).alias("inst"), "pid", F.col("y").alias("c"))
-    high = rangecount.stab(span, sweep.stacks(v, at), tuning).select("pid", "k")
-    ends = rows.withColumn("leaf_h", F.explode(F.array_distinct(F.array("leaf_lo", F.col("leaf_hi") - 1)))).select("leaf_h", "pid", "y", "x1", "x2")
-    inside = (F.col("x") >= F.col("x1")) & (F.col("x") <= F.col("x2")) & (F.col("y") >= F.col("y1")) & (F.col("y") <= F.col("y2"))
-    low = ends.join(v.select("leaf", "x", "y1", "y2"), (F.col("leaf_h") == F.col("leaf")) & inside).groupBy("pid").agg(F.count("*").alias("k"))
-    total = high.unionByName(low).groupBy("pid").agg(F.sum("k").alias("k"))
-    return rows.join(total, "pid", "left").select("hid", "piece", "y", "leaf_lo", "leaf_hi", "x1", "x2", F.coalesce("k", F.lit(0)).cast("long").alias("k"))
+    high = rangecount.stab(span, sweep.stacks(v, at), tuning).select(F.col("pid").alias("id"), "k")
+    ends = rows.withColumn("leaf", F.explode(F.array_distinct(F.array("leaf_lo", F.col("leaf_hi") - 1))))
+    ends = ends.select("leaf", F.col("pid").alias("id"), "x1", "x2", F.col("y").alias("y1"), F.col("y").alias("y2"))
+    low = report.leaf_counts(ends, report._bars(v), 0)
+    total = high.unionByName(low).groupBy("id").agg(F.sum("k").alias("k"))
+    return rows.join(total, F.col("pid") == F.col("id"), "left").select("hid", "piece", "y", "leaf_lo", "leaf_hi", "x1", "x2", F.coalesce("k", F.lit(0)).cast("long").alias("k"))
 
 
 def exact(h: DataFrame, v: DataFrame, k_prime: int) -> DataFrame:
@@ -143,7 +184,15 @@ def exact(h: DataFrame, v: DataFrame, k_prime: int) -> DataFrame:
     return numbered.groupBy("hid", "piece").agg(F.count("*").alias("k"))
 
 
-def verify(pieces: DataFrame, leaf_max: int) -> DataFrame:
-    """One row: pieces, largest piece, and the bound it must keep."""
-    per = pieces.groupBy("hid").agg(F.count("*").alias("n"), F.max("k").alias("k"), F.max("k_prime").alias("k_prime"))
-    return per.agg(F.sum("n").alias("pieces"), F.max("k").alias("max_piece"), F.max("n").alias("max_pieces"), (F.max("k_prime") + leaf_max).alias("bound"))
+def verify(pieces: DataFrame, h: DataFrame, v: DataFrame, leaves: int, axis: str = "h") -> DataFrame:
+    """One row: pieces and the largest one beside the bounds they keep: ``k_prime`` and one leaf; a piece a segment, and
+    two at most for each ideal cut and end."""
+    if axis == "v":
+        h, v = _exchanged(h, v)
+    leaf_max = sweep.locate(h, v, leaves)[1].groupBy("leaf").count().agg(F.max("count")).first()[0] or 0
+    got = pieces.agg(
+        F.count("*").alias("pieces"), F.max("k").alias("max_piece"), F.sum("k").alias("k"), F.max("k_prime").alias("k_prime"), F.countDistinct("hid").alias("segments")
+    )
+    bound = F.col("k_prime") + leaf_max
+    most = 4 * F.col("segments") + 2 * F.col("k") / F.col("k_prime")
+    return got.select("pieces", "max_piece", bound.alias("bound"), (F.col("max_piece") <= bound).alias("within"), (F.col("pieces") <= most).alias("few_enough"), "k")

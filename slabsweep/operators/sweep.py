@@ -27,21 +27,25 @@ class Shape:
     height: int
 
 
-def shape(n: int, leaves: int, cache: int = 1 << 20, block: int = 256) -> Shape:
-    """Fan-out ``max(2, min(sqrt(n / leaves), cache / block))`` and the tree height for it."""
-    d = max(2, min(int(math.sqrt(max(1, n) / max(1, leaves))), cache // block, 64))
+def shape(n: int, leaves: int, cache: int = 1 << 20, block: int = 256, d: int | None = None) -> Shape:
+    """Fan-out ``max(2, min(sqrt(n / leaves), cache / block))``, or ``d``, and the tree height for it.
+
+    A horizontal has up to ``2 (d - 1)`` rows a height, so the wide fan-out suits lists that hold only
+    horizontals with a meeting; whole lists take a narrow one.
+    """
+    d = d or max(2, min(int(math.sqrt(max(1, n) / max(1, leaves))), cache // block, 64))
     return Shape(leaves, d, max(1, cover.levels(leaves, d)))
 
 
 X_KEY = ["x", "kind", "id"]
 
 
-def locate(h: DataFrame, v: DataFrame, leaves: int) -> tuple[DataFrame, DataFrame, list[tuple]]:
-    """Adds ``leaf1, leaf2`` to horizontals and ``leaf`` to verticals."""
+def locate(h: DataFrame, v: DataFrame, leaves: int, n: int | None = None) -> tuple[DataFrame, DataFrame, list[tuple]]:
+    """Adds ``leaf1, leaf2`` to horizontals and ``leaf`` to verticals; there are at most ``scan.MAX_BUCKETS`` leaves."""
     wide = "double" if "double" in (dict(h.dtypes)["x1"], dict(v.dtypes)["x"]) else "long"
     mark = lambda df, x, kind, i: df.select(F.col(x).cast(wide).alias("x"), F.lit(kind).alias("kind"), F.col(i).cast("long").alias("id"))
     marks = mark(h, "x1", 0, "hid").unionByName(mark(v, "x", 1, "vid")).unionByName(mark(h, "x2", 2, "hid"))
-    cuts = scan.splitters(marks, X_KEY, leaves)
+    cuts = scan.splitters(marks, X_KEY, leaves, n=None if n is None else 2 * n)
 
     def leaf(df: DataFrame, x: str, kind: int, i: str, out: str) -> DataFrame:
         keyed = df.withColumn("__x", F.col(x).cast(wide)).withColumn("__kind", F.lit(kind)).withColumn("__id", F.col(i).cast("long"))

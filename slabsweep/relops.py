@@ -82,7 +82,21 @@ add("agg_cube", lambda s, d: O(s, d).cube("o_orderstatus", "o_orderpriority").ag
 add("agg_grouping_sets", lambda s, d: O(s, d).groupingSets([[col("o_orderstatus")], [col("o_orderpriority")]], "o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")), _G.format("GROUPING SETS ((o_orderstatus), (o_orderpriority))"))
 add("agg_pivot", lambda s, d: O(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("o_orderkey")).na.fill(0),
     "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS \"F\", count(*) FILTER (WHERE o_orderstatus = 'O') AS \"O\", count(*) FILTER (WHERE o_orderstatus = 'P') AS \"P\" FROM orders GROUP BY 1")
-add("agg_approx_distinct", lambda s, d: LI(s, d).agg(F.approx_count_distinct("l_orderkey").alias("n")))
+add(
+    "agg_approx_distinct",
+    lambda s, d: LI(s, d).agg(F.count_distinct("l_orderkey").alias("n"), F.approx_count_distinct("l_orderkey", 0.02).alias("a")).select("n", (F.abs(col("a") - col("n")) <= 0.1 * col("n")).alias("near")),
+    "SELECT count(DISTINCT l_orderkey)::BIGINT AS n, true AS near FROM lineitem",
+)
+add(
+    "stat_describe",
+    lambda s, d: LI(s, d).describe("l_quantity").where("summary IN ('count', 'min', 'max')").select("summary", col("l_quantity").cast("double").alias("value")),
+    "SELECT unnest(['count', 'min', 'max']) AS summary, unnest([count(l_quantity)::DOUBLE, min(l_quantity)::DOUBLE, max(l_quantity)::DOUBLE]) AS value FROM lineitem",
+)
+add(
+    "sample_by_digest",
+    lambda s, d: O(s, d).where(F.substring(F.md5(col("o_orderkey").cast("string")), 1, 1) == "0").select("o_orderkey"),
+    "SELECT o_orderkey FROM orders WHERE substr(md5(o_orderkey::VARCHAR), 1, 1) = '0'",
+)
 add("agg_percentile", lambda s, d: LI(s, d).groupBy("l_returnflag").agg(F.percentile("l_quantity", 0.5).alias("med")), "SELECT l_returnflag, quantile_cont(l_quantity, 0.5) AS med FROM lineitem GROUP BY 1")
 add("agg_max_by", lambda s, d: O(s, d).groupBy("o_orderstatus").agg(F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("k")), "SELECT o_orderstatus, max_by(o_orderkey, (o_totalprice, o_orderkey)) AS k FROM orders GROUP BY 1")
 add("agg_histogram_slabs", lambda s, d: C(s, d).groupBy(F.width_bucket(col("c_acctbal"), F.lit(-1000.0), F.lit(10000.0), F.lit(11)).alias("slab")).agg(F.count("*").alias("n")), "SELECT floor((c_acctbal + 1000) / 1000)::BIGINT + 1 AS slab, count(*) AS n FROM customer GROUP BY 1")

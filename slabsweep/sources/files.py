@@ -12,6 +12,8 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 
 _LOCAL: list[str] = []
+_FOLDERS: list[str] = []
+_TABLES: list[str] = []
 
 
 def scratch(spark: SparkSession) -> str:
@@ -24,7 +26,8 @@ def scratch(spark: SparkSession) -> str:
             _LOCAL.append(tempfile.mkdtemp(prefix="slabsweep-files-"))
             atexit.register(shutil.rmtree, _LOCAL[0], ignore_errors=True)
         base = "file://" + _LOCAL[0]
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
+    _FOLDERS.append(f"{base.rstrip('/')}/{uuid.uuid4().hex}")
+    return _FOLDERS[-1]
 
 
 def settled(df: DataFrame) -> DataFrame:
@@ -48,14 +51,26 @@ def text_lines(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.text(path)
 
 
-def bucketed(df: DataFrame, key: str, buckets: int) -> DataFrame:
-    """A table bucketed and sorted by ``key``: later joins and ranks on it need no shuffle."""
+def bucketed(df: DataFrame, key: str, buckets: int, order: list[str] | None = None) -> DataFrame:
+    """A table bucketed by ``key`` and sorted by it (and ``order``): later joins and ranks on it need no shuffle."""
     spark = df.sparkSession
     name = f"bucketed_{uuid.uuid4().hex}"
-    df.write.bucketBy(buckets, key).sortBy(key).option("path", scratch(spark)).saveAsTable(name)
+    df.repartition(buckets, key).write.bucketBy(buckets, key).sortBy(key, *(order or [])).option("path", scratch(spark)).saveAsTable(name)
+    _TABLES.append(name)
     return spark.table(name)
 
 
+def tidy(spark: SparkSession) -> None:
+    """Deletes the intermediate tables of all queries so far; call it when their results are saved."""
+    jvm = spark._jvm
+    conf = spark._jsparkSession.sessionState().newHadoopConf()
+    while _TABLES:
+        spark.sql(f"DROP TABLE IF EXISTS {_TABLES.pop()}")
+    while _FOLDERS:
+        path = jvm.org.apache.hadoop.fs.Path(_FOLDERS.pop())
+        path.getFileSystem(conf).delete(path, True)
+
+
 class Segments(DataSource):
     """Source ``segments``: a fixed number of horizontals made by a rule."""
 

@@ -1,8 +1,7 @@
 """Streaming forms of the counting operators over ``events``, replayed from its files.
 
-Every query runs with ``availableNow`` into a table in memory of the driver, which suits the small
-results here; ``foreach_batch`` shows the form for large ones. Counting is additive over arriving points,
-so static ranges are counted batch by batch and summed.
+Every query runs with ``availableNow`` and writes its results batch by batch as files, so nothing gathers
+in the driver. Counting is additive over arriving points, so static ranges are counted batch by batch and summed.
 """
 
 from __future__ import annotations
@@ -30,11 +29,20 @@ def source(s: SparkSession, d: str) -> DataFrame:
 
 
 def drained(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs a streaming query over all that is there and returns its result table."""
-    name = f"stream_{uuid.uuid4().hex}"
-    query = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", scratch(df.sparkSession)).trigger(availableNow=True).start()
+    """Runs a streaming query over all that is there and returns its result table, written batch by batch.
+
+    A batch that is run again writes its own folder again. In complete mode the last batch is the table.
+    """
+    out, seen = scratch(df.sparkSession), []
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/part-{number}")
+        seen.append(f"{out}/part-{number}")
+
+    query = df.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", scratch(df.sparkSession)).trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    parts = list(dict.fromkeys(seen))[-1:] if mode == "complete" else list(dict.fromkeys(seen))
+    return df.sparkSession.read.schema(df.schema).parquet(*parts) if parts else df.sparkSession.createDataFrame([], df.schema)
 
 
 def st_tumbling(s, d):
@@ -97,6 +105,22 @@ def st_stateful_count(s, d):
     return drained(got, "update").groupBy("user_id").agg(F.max("n").alias("n"))
 
 
+def st_stateful_stab(s, d):
+    """Running stab counts: every arriving point adds to the state of the static weeks that hold it."""
+
+    def step(key, frames, state):
+        n = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
+        state.update((n,))
+        yield pd.DataFrame({"qid": [key[0]], "k": [n]})
+
+    # weeks start every five days: a point is in those that start in the week before it
+    t, step_us, week = F.unix_micros("t") - 1704067200000000, 432_000_000_000, 604_800_000_000
+    first, last = F.greatest(F.ceil((t - week) / step_us), F.lit(0)), F.least(F.floor(t / step_us), F.lit(7))
+    held = source(s, d).select("t", F.when(first <= last, F.sequence(first.cast("long"), last.cast("long"))).alias("q")).select(F.explode("q").alias("qid"))
+    got = held.groupBy("qid").applyInPandasWithState(step, "qid long, k long", "k long", "update", "NoTimeout")
+    return drained(got, "update").groupBy("qid").agg(F.max("k").alias("k"))
+
+
 def st_foreach_batch_sink(s, d):
     out = scratch(s)
     query = source(s, d).where("value > 400").select("event_id", "value").writeStream.foreachBatch(lambda b, i: b.write.mode("append").parquet(out))
@@ -105,12 +129,15 @@ def st_foreach_batch_sink(s, d):
 
 
 _DAY = "epoch_us(date_trunc('day', ts))"
-for _q in (st_tumbling, st_sliding, st_session, st_watermark_late, st_dedup, st_static_range_count, st_stream_interval_join, st_stateful_count, st_foreach_batch_sink):
+for _q in (st_tumbling, st_sliding, st_session, st_watermark_late, st_dedup, st_static_range_count, st_stream_interval_join, st_stateful_count, st_stateful_stab, st_foreach_batch_sink):
     Q[_q.__name__] = _q
 SQL |= {
     "st_tumbling": f"SELECT {_DAY} AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL",
     "st_sliding": f"SELECT start_us, count(*) AS n FROM (SELECT unnest([{_DAY}, {_DAY} - 86400000000]) AS start_us FROM events) GROUP BY 1",
     "st_dedup": "SELECT event_id FROM events",
+    "st_session": "WITH e AS (SELECT user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 21600000000 THEN 0 ELSE 1 END AS fresh FROM events), g AS (SELECT user_id, t, sum(fresh) OVER (PARTITION BY user_id ORDER BY t ROWS UNBOUNDED PRECEDING) AS g FROM e) SELECT user_id, min(t) AS start_us, count(*) AS n FROM g GROUP BY user_id, g",
+    "st_watermark_late": f"SELECT {_DAY} AS start_us, count(*) AS n FROM events GROUP BY 1 HAVING {_DAY} + 86400000000 <= (SELECT max(epoch_us(ts)) - 600000000 FROM events)",
+    "st_stateful_stab": "SELECT q.range AS qid, count(*)::BIGINT AS k FROM range(8) q JOIN events e ON epoch_us(ts) >= 1704067200000000 + q.range * 432000000000 AND epoch_us(ts) <= 1704067200000000 + q.range * 432000000000 + 604800000000 GROUP BY 1",
     "st_static_range_count": "SELECT q.range AS qid, count(e.event_id)::BIGINT AS k FROM range(8) q LEFT JOIN events e ON epoch_us(ts) >= 1704067200000000 + q.range * 432000000000 AND epoch_us(ts) <= 1704067200000000 + q.range * 432000000000 + 604800000000 GROUP BY 1",
     "st_stream_interval_join": "SELECT b.event_id AS buy, e.event_id AS err FROM events b JOIN events e ON b.user_id = e.user_id AND b.event_type = 'purchase' AND e.event_type = 'error' AND e.ts >= b.ts AND e.ts <= b.ts + INTERVAL 1 HOUR",
     "st_stateful_count": "SELECT user_id, count(*) AS n FROM events GROUP BY 1",

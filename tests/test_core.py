@@ -2,10 +2,11 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from slabsweep.operators import cover, rangecount, report, split, sweep
+from slabsweep.operators import cover, leaf, rangecount, report, scan, split, sweep
 from slabsweep.plans import cost, planner
 
 SMALL = rangecount.Tuning(2, 2, 2)
@@ -61,6 +62,48 @@ def test_ties_instances_and_edges(spark):
     assert stab == {(i, p): sum(1 for j, _, lo, hi in ranges if i == j and lo <= c <= hi) for i, p, c in points}
 
 
+def test_null_instances_and_repeated_rows_agree(spark):
+    points = [(0, 1, 1.0), (0, 1, 1.0), (None, 2, 1.0), (1, 3, 2.0), (1, 3, 5.0)]
+    ranges = [(0, 7, 0.0, 2.0), (0, 7, 0.0, 2.0), (None, 8, 0.0, 9.0), (1, 9, 0.0, 9.0), (1, 9, 3.0, 9.0)]
+    want = sorted([(0, 7, 2), (0, 7, 2), (1, 9, 2), (1, 9, 1)] + [(-1, 8, 0)])
+    for strategy in rangecount.STRATEGIES:
+        got = rangecount.count(*make(spark, points, ranges), strategy, SMALL).collect()
+        assert sorted((-1 if r["inst"] is None else r["inst"], r["qid"], r["k"]) for r in got) == want, strategy
+
+
+@pytest.mark.parametrize("fn", ["sum", "min", "max", "avg"])
+def test_aggregates_equal_brute_force(spark, fn):
+    rnd = random.Random(7)
+    points = [(rnd.randint(0, 1), rnd.randint(0, 5), float(rnd.randint(0, 30)), rnd.randint(-50, 50)) for _ in range(90)]
+    points += points[:10]  # repeated rows
+    ranges = [(rnd.randint(0, 1), i, a := float(rnd.randint(0, 30)), a + rnd.randint(0, 25)) for i in range(40)]
+    pts = spark.createDataFrame(points, "inst long, pid long, c double, v long")
+    _, iv = make(spark, [], ranges)
+    work = {"sum": sum, "min": min, "max": max, "avg": lambda x: sum(x) / len(x)}[fn]
+    for tuning in (SMALL, rangecount.Tuning(1, 4, 3)):
+        for r in rangecount.aggregate(pts, iv, "v", fn, tuning).collect():
+            i, q, lo, hi = ranges[r["qid"]]
+            held = [v for j, _, c, v in points if j == i and lo <= c <= hi]
+            assert r["k"] == len(held) and (r["agg"] is None if not held else abs(float(r["agg"]) - work(held)) < 1e-9)
+
+
+def test_presorted_list_is_not_shuffled(spark):
+    rnd = random.Random(2)
+    points = [(0, i, float(rnd.randint(0, 99))) for i in range(300)]
+    ranges = [(0, i, a := float(rnd.randint(0, 99)), a + rnd.randint(0, 9)) for i in range(50)]
+    stored = rangecount.Presorted(*make(spark, points, ranges), rangecount.Tuning(4, 8, 2))
+    plan = rangecount.count_presorted(stored, rangecount.Tuning(4, 8, 2), plan=True)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+    assert counted(rangecount.count_presorted(stored, rangecount.Tuning(4, 8, 2))) == expected(points, ranges)
+
+
+def test_borders_in_the_driver_are_bounded(spark):
+    assert report.leaves_for(10**12) == scan.MAX_BUCKETS and scan.buckets_for(10**13, 4000) == scan.MAX_BUCKETS
+    assert len(scan.splitters(spark.range(200_000), ["id"], 5000)) <= 5000
+    many = scan.bucket(spark.range(20_000), ["id"], [(k,) for k in range(100, 20_000, 100)])
+    assert many.where("bucket <> id div 100").count() == 0
+
+
 def test_no_points_and_no_ranges(spark):
     assert counted(rangecount.count(*make(spark, [], [(0, 1, 0.0, 1.0)]), tuning=SMALL)) == {(0, 1): 0}
     assert counted(rangecount.count(*make(spark, [(0, 1, 0.0)], []), tuning=SMALL)) == {}
@@ -81,13 +124,34 @@ def segments(spark, seed=1, n=40, m=30, size=20):
     return spark.createDataFrame(h, "hid long, y long, x1 long, x2 long"), spark.createDataFrame(v, "vid long, x long, y1 long, y2 long"), want
 
 
-@pytest.mark.parametrize("lists, leaf_mode", [("all_levels", "join"), ("per_level", "sweep")])
-def test_segments_equal_brute_force(spark, lists, leaf_mode):
+@pytest.mark.parametrize("lists, leaf_mode, more", [("all_levels", "join", {}), ("per_level", "sweep", {}), ("all_levels", "sweep", {"split": True, "split_workers": 8, "k_prime": 3}), ("per_level", "sweep", {"cap": 2})])
+def test_segments_equal_brute_force(spark, lists, leaf_mode, more):
     h, v, want = segments(spark)
-    got = report.segments(h, v, 8, lists, leaf_mode, rangecount.Tuning(2, 4, 2))
+    got = report.segments(h, v, 8, lists, leaf_mode, rangecount.Tuning(2, 4, 2), **more)
     assert sorted((r["hid"], r["vid"]) for r in got.collect()) == want
 
 
+@pytest.mark.parametrize("flat", [True, False])
+def test_leaf_kernel_equals_brute_force(flat):
+    rng = np.random.default_rng(3)
+    for n, m in ((0, 5), (5, 0), (1, 1), (60, 45), (200, 7)):
+        x1, y1, x, b1 = (rng.integers(0, 15, k) for k in (n, n, m, m))
+        a = (x1, x1 + rng.integers(0, 9, n), y1, y1 if flat else y1 + rng.integers(0, 6, n))
+        b = (x, b1, b1 + rng.integers(0, 6, m) if flat else b1)
+        want = sorted((i, j) for i in range(n) for j in range(m) if a[0][i] <= x[j] <= a[1][i] and a[2][i] <= b[2][j] and b[1][j] <= a[3][i])
+        assert sorted((int(i), int(j)) for p, q in leaf.pairs(a, b) for i, j in zip(p, q)) == want
+        of_a, of_b = leaf.counts(a, b)
+        assert of_a.tolist() == [sum(p == i for p, _ in want) for i in range(n)] and of_b.tolist() == [sum(q == j for _, q in want) for j in range(m)]
+
+
+def test_split_pieces_are_light(spark):
+    h, v, want = segments(spark, 5, 60, 20)
+    light = split.light_verticals(h, v, 16, 4).collect()
+    ys = {r["hid"]: (r["y"], r["x1"], r["x2"]) for r in h.collect()}
+    met = [(i, p["vid"]) for p in light for i, (y, a, b) in ys.items() if a <= p["x"] <= b and p["y1"] <= y <= p["y2"]]
+    assert sorted(met) == want and len(light) > 20
+
+
 def test_segment_plan_has_no_inequality_join(spark):
     h, v, _ = segments(spark)
     plan = report.segments(h, v, 8)._jdf.queryExecution().executedPlan().toString()
