@@ -22,8 +22,8 @@ BUCKET_ROWS = 1_000_000
 
 
 def buckets_for(n: int, parallelism: int) -> int:
-    """Buckets of at most about ``BUCKET_ROWS`` rows; small inputs get one for every 2,000 rows, up to the cores."""
-    return max(1, min(MAX_BUCKETS, max(-(-n // BUCKET_ROWS), min(parallelism, n // 2000))))
+    """Buckets of at most about ``BUCKET_ROWS`` rows; small inputs get one for every 60,000 rows, up to the cores."""
+    return max(1, min(MAX_BUCKETS, max(-(-n // BUCKET_ROWS), min(parallelism, n // 60_000))))
 
 
 def steady(df: DataFrame) -> DataFrame:
