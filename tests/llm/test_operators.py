@@ -270,7 +270,8 @@ def test_html_template_is_counted_on_all_pages(spark):
         assert got[i] == f"Head {i}\nLong story number {i} {i}\n" + (f"Rubric {i}" if i >= 3 else "Sports")
     for i in range(4):
         assert got[100 + i] == got[200 + i] == f"Head {i}\nThe same first paragraph.\nThe same second paragraph."
-    wrapper = {"region": "/body/div.story", "template": [html_extract._mark("/body/div.story/div.kicker", "Sports")]}
+    slots = {x.sign: x for x in html_extract._slots(html_extract.shape(html_extract.parse(page.format(n=1, k="Sports")), 0))}
+    wrapper = {"region": slots["div.story"].key, "template": [html_extract._mark(slots["div.kicker"].key, "Sports")]}
     assert html_extract.extract(page.format(n=1, k="Sports"), wrapper) == "Head 1\nLong story number 1 1"
     assert html_extract.extract(page.format(n=1, k="Science"), wrapper) == "Head 1\nLong story number 1 1\nScience"
 
@@ -289,6 +290,64 @@ def test_html_region_holds_all_text():
     assert html_extract.extract(teaser(7), html_extract.induce([most(k) for k in range(5)])) == f"Teaser 7\n{words('st7', 60)}"
 
 
+def test_html_deep_and_long_pages():
+    for tag in ("b", "font", "span", "div"):
+        page = "<body><article><p>Start</p>" + f"<{tag}>" * 100_000 + "<p>End"
+        assert html_extract.extract(page, None) == "Start\nEnd"
+        assert html_extract.extract(page, html_extract.induce([page, page, page])) == "Start\nEnd"
+    page = "<article>" + "".join(f"<p>word {i}</p>" for i in range(50_000)) + "</article>"
+    assert html_extract.extract(page, html_extract.induce([page] * 3)).count("\n") == 49_999
+
+
+def test_html_unsure_words_inside_an_article():
+    page = (
+        "<body><div class=header>Site</div><div class=legal>Small print</div><article><header><h1>Title {n}</h1></header><div class='article-header'>Lead {n}</div>"
+        "<div class='related-work'><p>Others did {n} before.</p></div><p class=legal>Section {n} of the law.</p><p>On <span class=tags>tags {n}</span> here.</p>"
+        "<div class=related><a href=/x>See {n}</a> <a href=/y>and this</a></div><div class=comments><p>First {n}!</p></div><div class=notice>Our offices are closed.</div></article></body>"
+    )
+    want = "Title {n}\nLead {n}\nOthers did {n} before.\nSection {n} of the law.\nOn tags {n} here."
+    assert html_extract.extract(page.format(n=3), None) == want.format(n=3) + "\nOur offices are closed."
+    key = {x.sign: x for x in html_extract._slots(html_extract.shape(html_extract.parse(page.format(n=1)), 0))}["div.notice"].key
+    wrapper = html_extract.induce([page.format(n=k) for k in range(4)], frozenset([html_extract._mark(key, "Our offices are closed.")]))
+    assert html_extract.extract(page.format(n=3), wrapper) == want.format(n=3)
+    assert html_extract.extract("<body><div class=legal><p>All there is.</p></div>", None) == "All there is."
+
+
+def test_html_repeated_rows_and_template(spark):
+    page = "<body><article><h1>Head {n}</h1><p>Body of the story number {n} and {n}</p><div class=notice>Our offices are closed.</div></article><p>Imprint</p></body>"
+    rows = [(i % 7, "https://a.example.com/", page.format(n=i % 7)) for i in range(21)] + [(None, None, "x")]
+    got = html_extract.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    assert sorted((r["id"], r["text"]) for r in got if r["id"] is not None) == sorted((i, f"Head {i}\nBody of the story number {i} and {i}") for i in range(7) for _ in range(3))
+
+
+def brute_matching(a, b):
+    """Size of the largest order-keeping match of two small trees."""
+    if a.sign != b.sign:
+        return 0
+    n, m = len(a.kids), len(b.kids)
+    best = [[0] * (m + 1) for _ in range(n + 1)]
+    for i in range(n):
+        for j in range(m):
+            best[i + 1][j + 1] = max(best[i][j + 1], best[i + 1][j], best[i][j] + brute_matching(a.kids[i], b.kids[j]))
+    return 1 + best[n][m]
+
+
+def test_html_tree_matching_is_the_largest():
+    rng = np.random.default_rng(9)
+
+    def made(depth):
+        names = rng.permutation(["div", "ul", "section", "table", "dl"])[: rng.integers(0, 5)]
+        return "".join(f"<{n}>{made(depth - 1) if depth else 't'}</{n}>" for n in names)
+
+    for _ in range(60):
+        a, b = (html_extract.shape(html_extract.parse(f"<body>{made(3)}</body>"), k) for k in (0, 1))
+        matched = html_extract.match(a, b)
+        size = lambda x, y: 1 + sum(size(x.kids[i], y.kids[j]) for i, j in matched[id(y)])
+        assert size(a, b) == brute_matching(a, b)
+        html_extract.merge(a, b)
+        assert len(html_extract._slots(a)) >= len(html_extract._slots(b))
+
+
 def test_embedding_dedup_equals_brute_force(spark):
     rng = np.random.default_rng(5)
     base = rng.standard_normal((40, 16))
