@@ -15,7 +15,7 @@ from slabsweep.llm.common import written
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows that the quality rules keep."""
-    return quality_rules.judge(docs, keep=tuple(docs.columns)).where("kept").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return quality_rules.accepted(docs)
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

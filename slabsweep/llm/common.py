@@ -53,38 +53,60 @@ def total_bytes(df: DataFrame, text: str) -> int:
     return int(df.agg(F.sum(F.octet_length(F.col(text))).alias("n")).first()["n"] or 0)
 
 
+HOT = 50_000
+
+
+def salted(rows: DataFrame, side: DataFrame, on: str, by: str = "id") -> tuple[DataFrame, DataFrame]:
+    """Both sides of a join on ``on`` with a ``salt``. ``side`` has ``n``, the rows of its key in ``rows`` (one number a key);
+    a key of more than ``HOT`` rows is spread over salts, and its rows of ``side`` are copied once a salt."""
+    salts = F.ceil(F.col("n") / HOT).cast("int")
+    many = side.withColumn("salt", F.explode(F.sequence(F.lit(1), F.greatest(salts, F.lit(1))))).drop("n")
+    # hot keys alone are broadcast: at most one for every HOT rows
+    hot = side.where(F.col("n") > HOT).select(on, salts.alias("salts")).distinct()
+    salt = F.coalesce(F.pmod(F.xxhash64(by), F.col("salts")).cast("int") + 1, F.lit(1))
+    return rows.join(F.broadcast(hot), on, "left").withColumn("salt", salt).drop("salts"), many
+
+
+def _least_of(pairs: DataFrame, node: str, other: str) -> DataFrame:
+    """``pairs`` with ``m``, the least neighbour of ``node``; hubs get it by a broadcast of at most one row for every ``HOT`` pairs."""
+    least = written(pairs.groupBy(node).agg(F.min(other).alias("m"), F.count("*").alias("n")), "least")
+    left, right = salted(pairs, least, node, other)
+    return left.join(right, [node, "salt"]).drop("salt")
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Connected components of ``edges(a, b)``: rows ``(node, root)``, root the smallest node.
 
     Large-star and small-star contraction; every round is a written table, and the loop ends when
-    a round leaves the edge set as it was. No edges give no rows; nodes without edges are absent.
+    a round leaves the edge set as it was. Joins on a node are salted, so a hub is no single task. No edges give no
+    rows; nodes without edges are absent; null nodes are dropped.
     """
     cur = written(
         edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(),
         "edges",
     )
     seen = None
+    if cur.isEmpty():
+        return cur.select(F.col("a").alias("node"), F.col("b").alias("root"))
     while True:
         # large star: larger neighbours of u go to the smallest one
         both = cur.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(
             cur.select(F.col("b").alias("u"), F.col("a").alias("v"))
         )
-        least = both.groupBy("u").agg(F.min("v").alias("m"))
-        least = least.select("u", F.least("u", "m").alias("m"))
-        large = both.where("v > u").join(least, "u").where("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b"))
-        large = large.distinct()
+        large = _least_of(both, "u", "v").withColumn("m", F.least("u", "m"))
+        large = written(large.where("v > u AND v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct(), "large")
         # small star: u and its smaller neighbours go to the smallest of them
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a")
+        small = _least_of(large, "a", "b")
         nxt = (
             small.select(F.col("b").alias("a"), F.col("m").alias("b"))
-            .unionByName(low.select("a", F.col("m").alias("b")))
+            .unionByName(small.select("a", F.col("m").alias("b")))
             .where("a <> b")
             .distinct()
         )
         nxt = written(nxt, "edges")
         got = nxt.agg(F.count("*").alias("n"), F.expr("sum(cast(xxhash64(a, b) as decimal(38,0)))").alias("h")).first()
         drop_written(cur)
+        drop_written(large)
         cur = nxt
         if seen == (got["n"], got["h"]):
             break

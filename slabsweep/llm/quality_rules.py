@@ -2,8 +2,8 @@
 
 Counts are taken over whole texts. Words are runs of characters other than space and U+0009 to
 U+000D. A null text counts as no words and fails; an empty table gives an empty result; other
-columns of the input are carried only when asked for. Rows are judged one by one, so repeated
-rows get equal verdicts.
+columns of the input are carried only when asked for, and may have any name (names that begin with ``__q_`` are ours). Rows
+are judged one by one, so repeated rows get equal verdicts; a very long text is judged as a whole.
 """
 
 from __future__ import annotations
@@ -97,35 +97,42 @@ def measures(text: Column) -> dict[str, Column]:
     }
 
 
-def verdict(rules=RULES) -> Column:
-    """The table of rules as one Boolean expression over the measured ratios."""
+def verdict(measured: dict[str, Column], rules=RULES) -> Column:
+    """The table of rules as one Boolean expression over the measures, by name."""
     out = F.lit(True)
     for _, what, low, high, since in rules:
-        out = out & ((F.col("n_words") < since) | F.col(what).between(low, high))
+        out = out & ((measured["n_words"] < since) | measured[what].between(low, high))
     return out
 
 
-def judge(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), rules=RULES) -> DataFrame:
-    """Columns ``keep`` of every row with counts, ratios, ``base_failed`` and ``kept``."""
+def _judged(docs: DataFrame, text: str, rules) -> tuple[DataFrame, dict[str, Column]]:
+    """``docs`` with its counts under names of our own, and every measure as an expression over them."""
     m = measures(F.col(f"`{text}`"))
-    one = docs.select(*[F.col(f"`{k}`") for k in keep], *[c.alias(f"__q_{k}") for k, c in m.items()])
+    one = docs.select("*", *[c.alias(f"__q_{k}") for k, c in m.items()])
     n, r = F.col("__q__words")["n"], F.col("__q__words")["r"]
     per = lambda a, b: F.when(b > 0, a / b).otherwise(0.0)
-    two = one.select(
-        *[F.col(f"`{k}`") for k in keep],
-        n.alias("n_words"),
-        F.col("__q_word_chars").alias("word_chars"),
-        F.col("__q_n_symbols").alias("n_symbols"),
-        (F.col("__q__lines")["n"] - F.col("__q__lines")["d"]).alias("n_dup_lines"),
-        r.alias("n_repeat_words"),
-        per(r, n).alias("repeat_ratio"),
-        per(F.col("__q_word_chars"), n).alias("mean_word"),
-        per(F.col("__q_n_symbols"), n).alias("symbol_ratio"),
-        per(F.col("__q__lines")["n"] - F.col("__q__lines")["d"], F.col("__q__lines")["n"]).alias("dup_line_ratio"),
-        per(F.col("__q__words")["s"], n).alias("stop_ratio"),
-        ((n < 10) | (100 * r > 20 * n)).alias("base_failed"),
-    )
-    return two.withColumn("kept", ~F.col("base_failed") & verdict(rules))
+    out = {
+        "n_words": n, "word_chars": F.col("__q_word_chars"), "n_symbols": F.col("__q_n_symbols"), "n_dup_lines": F.col("__q__lines")["n"] - F.col("__q__lines")["d"],
+        "n_repeat_words": r, "repeat_ratio": per(r, n), "mean_word": per(F.col("__q_word_chars"), n), "symbol_ratio": per(F.col("__q_n_symbols"), n),
+        "dup_line_ratio": per(F.col("__q__lines")["n"] - F.col("__q__lines")["d"], F.col("__q__lines")["n"]), "stop_ratio": per(F.col("__q__words")["s"], n),
+        "base_failed": (n < 10) | (100 * r > 20 * n),
+    }
+    return one, out | {"kept": ~out["base_failed"] & verdict(out, rules)}
+
+
+def judge(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), rules=RULES) -> DataFrame:
+    """Columns ``keep`` of every row with counts, ratios, ``base_failed`` and ``kept``.
+
+    A kept column with the name of a measure gives way to the measure; ``accepted`` keeps all columns as they are.
+    """
+    one, out = _judged(docs, text, rules)
+    return one.select(*[F.col(f"`{k}`") for k in keep if k not in out], *[c.alias(k) for k, c in out.items()])
+
+
+def accepted(docs: DataFrame, text: str = "text", rules=RULES) -> DataFrame:
+    """Rows of ``docs`` that the rules keep, with its own columns, whatever their names."""
+    one, out = _judged(docs, text, rules)
+    return one.where(out["kept"]).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,7 +14,9 @@ where its group has no other id. Repeated rows stay. Empty tables give empty res
 ``near_groups`` and ``survivors`` take five-word shingles and a similarity (Jaccard) of 0.8, at which
 whole-text fingerprints differ in more bits than anchors can cover selectively. There the anchored
 groups are one source of candidates; ``SAMPLES`` keys, each made of the least shingles under ``DRAWN``
-orders, are another: texts of similarity 0.8 share a key with probability above 0.99. Texts are compared over
+orders, are another: texts of similarity 0.8 share a key with probability above 0.99. A pair that shares a key is looked at if
+its sketches of ``BITS`` bits (one bit of the least shingle under each of as many orders) differ in at most ``APART`` of them;
+two texts of 0.8 differ in 13 of 128 on average and in more than 35 with a probability below 10^-9. Texts are compared over
 their whole shingle sets, and every pair of 0.8 or more is a link. Members of a group are first compared with its
 first document, then with a member outside the group's largest component, as long as that halves what
 is outside; in the end every pair of a group that is still in two components is compared.
@@ -30,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, written
+from .common import components, salted, written
 
 SEED = 42
 SHINGLE = 3
@@ -42,7 +44,8 @@ NEAR_SHINGLE = 5
 NEAR = 0.8
 SAMPLES = 8
 DRAWN = 3
-HOT = 50_000
+BITS = 128
+APART = 35
 
 
 def _digests(text: str | None, shingle: int):
@@ -124,46 +127,62 @@ def links(fps: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
 
 
 def _anchored(sig: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
-    """Rows ``(fp, component)`` of a table ``(id, fp)``: the least id of every group of linked fingerprints."""
-    fps = written(sig.groupBy("fp").agg(F.min("id").alias("least")), "simhash-distinct")
+    """Rows ``(fp, n, component)`` of a table ``(id, fp)``: the least id of every group of linked fingerprints, rows of each."""
+    fps = written(sig.groupBy("fp").agg(F.min("id").alias("least"), F.count("*").alias("n")), "simhash-distinct")
     cc = written(components(links(fps.select("fp"), threshold)), "simhash-components")
-    rooted = fps.join(cc, fps.fp == cc.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    smallest = rooted.groupBy("root").agg(F.min("least").alias("component"))
-    return rooted.join(smallest, "root").select("fp", "component")
+    rooted = fps.join(cc, fps.fp == cc.node, "left").select("fp", "n", "least", F.coalesce("root", "fp").alias("root"))
+    smallest = rooted.groupBy("root").agg(F.min("least").alias("component"), F.count("*").alias("fps"))
+    left, right = salted(rooted, smallest.withColumnRenamed("fps", "n").withColumnRenamed("component", "c"), "root", "fp")
+    return left.join(right, ["root", "salt"]).select("fp", "n", F.col("c").alias("component"))
 
 
 def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: int = THRESHOLD) -> DataFrame:
     """Rows ``(id, fp, component)`` for every row of ``docs``."""
     sig = written(fingerprints(docs, doc_id, text), "simhash")
-    label = _anchored(sig, threshold).withColumnRenamed("fp", "fp2")
-    return sig.join(label, sig.fp == label.fp2).select("id", "fp", "component")
+    left, right = salted(sig, written(_anchored(sig, threshold), "simhash-labels"), "fp")
+    return left.join(right, ["fp", "salt"]).select("id", "fp", "component")
 
 
 def _shingle_set(text: str | None) -> np.ndarray:
     return np.unique(np.frombuffer(b"".join(_digests(text, NEAR_SHINGLE)), dtype=">u8").astype(np.uint64))
 
 
-def _orders() -> tuple[np.ndarray, np.ndarray]:
+def _orders(n: int) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(SEED)
-    flip, odd = (rng.integers(0, 2**64, SAMPLES * DRAWN, dtype=np.uint64) for _ in range(2))
+    flip, odd = (rng.integers(0, 2**64, n, dtype=np.uint64) for _ in range(2))
     return flip, odd | np.uint64(1)
 
 
+def _least(own: np.ndarray, flip: np.ndarray, odd: np.ndarray) -> np.ndarray:
+    """Least shingle of a set under every order."""
+    if not len(own):
+        return np.zeros(len(odd), np.uint64)
+    return np.array([((own ^ f) * o).min() for f, o in zip(flip, odd)], dtype=np.uint64)
+
+
 def _sketch_kernel(batches):
-    flip, odd = _orders()
+    flip, odd = _orders(BITS)
     for b in batches:
-        fp, same, size, keys = [], [], [], []
+        fp, same, size, keys, bits = [], [], [], [], []
         for x in b.column(1):
             chunks = list(_digests(x.as_py(), NEAR_SHINGLE))
             own = np.unique(np.frombuffer(b"".join(chunks), dtype=">u8").astype(np.uint64))
             fp.append(_sign_bits(chunks))
             same.append(xxhash.xxh128_digest(own.tobytes()))
             size.append(len(own))
-            least = np.array([((own ^ f) * o).min() for f, o in zip(flip, odd)] if len(own) else [0] * len(odd), dtype=np.uint64)
-            drawn = least.reshape(SAMPLES, DRAWN)
+            least = _least(own, flip, odd)
+            drawn = least[: SAMPLES * DRAWN].reshape(SAMPLES, DRAWN)
             keys.append([xxhash.xxh64_intdigest(k.tobytes(), i) - (1 << 63) for i, k in enumerate(drawn)])
-        cols = [b.column(0), pa.array(fp, pa.int64()), pa.array(same, pa.binary()), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
-        yield pa.RecordBatch.from_arrays(cols, names=["id", "fp", "same", "size", "keys"])
+            bits.append(np.packbits(((least * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(63)).astype(np.uint8)).view(">i8").astype(np.int64))
+        low, high = (np.array([x[k] for x in bits], dtype=np.int64) for k in (0, 1))
+        cols = [b.column(0), pa.array(fp, pa.int64()), pa.array(same, pa.binary()), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(low), pa.array(high)]
+        yield pa.RecordBatch.from_arrays(cols, names=["id", "fp", "same", "size", "keys", "b0", "b1"])
+
+
+def _set_kernel(batches):
+    for b in batches:
+        sets = pa.array([_shingle_set(x.as_py()).tobytes() for x in b.column(1)], pa.binary())
+        yield pa.RecordBatch.from_arrays([b.column(0), sets], names=["id", "own"])
 
 
 def _similarity_kernel(batches):
@@ -171,10 +190,10 @@ def _similarity_kernel(batches):
     for b in batches:
         near, apart = [], []
         for own, first in zip(b.column(2), b.column(3)):
-            own, first = own.as_py(), first.as_py()
-            if of_held is None or held != first:
-                held, of_held = first, _shingle_set(first)
-            mine = _shingle_set(own)
+            raw = first.as_buffer()
+            if held is None or held != raw:
+                held, of_held = raw, np.frombuffer(raw, np.uint64)
+            mine = np.frombuffer(own.as_buffer(), np.uint64)
             both = len(np.intersect1d(mine, of_held, assume_unique=True))
             near.append(both >= NEAR * (len(mine) + len(of_held) - both))
             apart.append(1 - both / max(1, len(mine) + len(of_held) - both))
@@ -182,104 +201,122 @@ def _similarity_kernel(batches):
         yield pa.RecordBatch.from_arrays(cols, names=["a", "b", "near", "apart"])
 
 
-def _salted(rows: DataFrame, keyed: DataFrame, on: str) -> tuple[DataFrame, DataFrame]:
-    """Both sides of a join on ``on`` with a salt; ``keyed`` (with ``n``, one number a key) is copied once a salt."""
-    salts = F.ceil(F.col("n") / HOT).cast("int")
-    many = keyed.withColumn("salt", F.explode(F.sequence(F.lit(1), salts)))
-    # a key of more than HOT rows: at most SAMPLES rows of this table for every HOT rows of the input
-    counted = rows.join(F.broadcast(keyed.where(F.col("n") > HOT).select(on, salts.alias("salts")).distinct()), on, "left")
-    salt = F.coalesce(F.pmod(F.xxhash64("id"), F.col("salts")).cast("int") + 1, F.lit(1))
-    return counted.withColumn("salt", salt).drop("salts"), many.drop("n")
-
-
-def _compared(pairs: DataFrame, picked: DataFrame, kind: str) -> DataFrame:
+def _compared(pairs: DataFrame, sets: DataFrame, kind: str) -> DataFrame:
     """Rows ``(a, b, near, apart)`` of the pairs ``(id, first)``: similarity ``NEAR`` or not, and one less the similarity."""
-    texts = picked.withColumnRenamed("text", "first_text").withColumnRenamed("id", "first")
+    firsts = sets.withColumnRenamed("own", "first_own").withColumnRenamed("id", "first")
     sizes = pairs.groupBy("first").agg(F.count("*").alias("n"))
-    left, right = _salted(pairs.join(picked, "id"), texts.join(sizes, "first"), "first")
-    return left.join(right, ["first", "salt"]).select("id", "first", "text", "first_text").mapInArrow(_similarity_kernel, f"a {kind}, b {kind}, near boolean, apart double")
+    left, right = salted(pairs.join(sets, "id"), firsts.join(sizes, "first"), "first")
+    return left.join(right, ["first", "salt"]).select("id", "first", "own", "first_own").mapInArrow(_similarity_kernel, f"a {kind}, b {kind}, near boolean, apart double")
+
+
+def _alike(a0: str, a1: str, b0: str, b1: str) -> Column:
+    """Whether two sketches are close enough for a similarity of ``NEAR``."""
+    return F.bit_count(F.col(a0).bitwiseXOR(F.col(b0))) + F.bit_count(F.col(a1).bitwiseXOR(F.col(b1))) <= APART
 
 
-def _completed(members: DataFrame, pairs: DataFrame, links_: DataFrame, picked: DataFrame, kind: str) -> DataFrame:
+def _completed(members: DataFrame, pairs: DataFrame, links_: DataFrame, sets: DataFrame, kind: str) -> DataFrame:
     """All links inside the groups ``members`` that join components, given the links of ``pairs``.
 
-    ``members`` has ``key, id, size`` and ``apart``, the distance (one less the similarity) from the group's first.
+    ``members`` has ``key, id, size, b0, b1`` and ``apart``, the distance (one less the similarity) from the group's first.
     """
     outside = None
+    carried = ["id", "size", "b0", "b1", "apart"]
     while True:
         cc = components(links_)
-        at = members.join(cc, members.id == cc.node, "left").select("key", "id", "size", "apart", F.coalesce("root", "id").alias("component"))
+        at = members.join(cc, members.id == cc.node, "left").select("key", *carried, F.coalesce("root", "id").alias("component"))
         at = written(at, "near-placed")
         parts = at.groupBy("key", "component").agg(F.count("*").alias("m"))
         parts = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("parts"), F.max(F.struct("m", "component")).alias("largest"))
         several = written(parts.where("parts > 1").select("key", "n", F.col("largest.component").alias("most")), "near-open")
         # members of groups with several components, and of these the ones outside the largest
-        rest = at.join(several, "key").where("component <> most")
+        left, right = salted(at, several, "key")
+        opened = written(left.join(right, ["key", "salt"]).drop("salt").join(several.select("key", "n"), "key"), "near-opened")
+        rest = opened.where("component <> most")
         many = rest.count()
         if not many:
             return links_
         last = outside is not None and 2 * many > outside
         if not last:
-            rest = rest.groupBy("key").agg(F.min(F.struct("id", "size", "apart", "component", "n", "most")).alias("r")).select("key", "r.*")
-        right = rest.select("key", F.col("id").alias("first"), F.col("size").alias("size2"), F.col("apart").alias("apart2"), F.col("component").alias("component2"), "n", "most")
-        left, right = _salted(at.join(several.select("key"), "key", "left_semi"), right, "key")
+            rest = rest.groupBy("key").agg(F.min(F.struct(*carried, "component", "n", "most")).alias("r")).select("key", "r.*")
+        right = rest.select("key", F.col("id").alias("first"), F.col("size").alias("size2"), F.col("b0").alias("c0"), F.col("b1").alias("c1"), F.col("apart").alias("apart2"), F.col("component").alias("component2"), "n")
+        left, right = salted(opened.drop("n"), right, "key")
         both = left.join(right, ["key", "salt"]).where("component <> component2")
         # no pair of 0.8 differs more in size, or (the distance is a metric) in its distance from the group's first;
         # of two members outside the largest component the pair is taken once
-        both = both.where(F.least("size", "size2") >= NEAR * F.greatest("size", "size2"))
+        both = both.where(F.least("size", "size2") >= NEAR * F.greatest("size", "size2")).where(_alike("b0", "b1", "c0", "c1"))
         both = both.where(F.coalesce(F.abs(F.col("apart") - F.col("apart2")) <= 1 - NEAR + 1e-9, F.lit(True)))
         both = both.where("component = most or id > first") if last else both
         new = both.select("id", "first").distinct()
         done = pairs.unionByName(pairs.select(F.col("first").alias("id"), F.col("id").alias("first")))
         new = written(new.join(done, ["id", "first"], "left_anti"), "near-pairs")
-        links_ = links_.unionByName(written(_compared(new, picked, kind).where("near").select("a", "b"), "near-links"))
+        links_ = links_.unionByName(written(_compared(new, sets, kind).where("near").select("a", "b"), "near-links"))
         if last:
             return links_
         pairs, outside = pairs.unionByName(new), many
 
 
-def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """Rows ``(id, component)`` for every distinct id but null: groups of five-word similarity 0.8 or more.
-
-    Texts of equal shingle sets are one class (texts without a word too) and take part once. Of an
-    id with several texts all are compared, and the id belongs to the groups of each.
-    """
+def _near_classes(docs: DataFrame, doc_id: str, text: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """``(sig, classes, links)``: sketches of all rows, one row for equal shingle sets, and links between class ids."""
     kind = docs.schema[doc_id].dataType.simpleString()
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text")).where("id is not null")
-    sig = written(picked.mapInArrow(_sketch_kernel, f"id {kind}, fp long, same binary, size long, keys array<long>"), "near-sketch")
-    one = [F.min("id").alias("id"), *(F.first(c).alias(c) for c in ("fp", "size", "keys"))]
+    sig = written(picked.mapInArrow(_sketch_kernel, f"id {kind}, fp long, same binary, size long, keys array<long>, b0 long, b1 long"), "near-sketch")
+    # equal sets have equal sizes, keys and sketches; their fingerprints may differ, as repeats count there
+    one = [F.min("id").alias("id"), F.min("fp").alias("fp"), F.count("*").alias("n"), *(F.first(c).alias(c) for c in ("size", "keys", "b0", "b1"))]
     classes = written(sig.groupBy("same").agg(*one), "near-classes")
     # groups: anchored ones and one a key, a row for every class in them
-    label = _anchored(classes.select("id", "fp")).withColumnRenamed("fp", "fp2")
-    met = classes.join(label, classes.fp == label.fp2).select(F.xxhash64(F.lit("anchored"), "component").alias("key"), "id", "size")
-    drawn = classes.select(F.explode("keys").alias("key"), "id", "size").unionByName(met)
-    firsts = written(drawn.groupBy("key").agg(F.min("id").alias("first"), F.count("*").alias("n")).where("n > 1"), "near-firsts")
-    left, right = _salted(drawn, firsts, "key")
-    pairs = left.join(right, ["key", "salt"]).select("id", "first").where("id <> first").distinct()
+    about = ["id", "size", "b0", "b1"]
+    label = written(_anchored(classes.select("id", "fp")), "near-anchored")
+    left, right = salted(classes.select("fp", *about), label, "fp")
+    met = left.join(right, ["fp", "salt"]).select(F.xxhash64(F.lit("anchored"), "component").alias("key"), *about)
+    drawn = classes.select(F.explode("keys").alias("key"), *about).unionByName(met)
+    firsts = drawn.groupBy("key").agg(F.min(F.struct("id", "b0", "b1")).alias("f"), F.count("*").alias("n")).where("n > 1")
+    firsts = written(firsts.select("key", F.col("f.id").alias("first"), F.col("f.b0").alias("c0"), F.col("f.b1").alias("c1"), "n"), "near-firsts")
+    left, right = salted(drawn, firsts, "key")
+    members = written(left.join(right, ["key", "salt"]).drop("salt"), "near-members")
+    sets = picked.join(members.select("id").distinct(), "id", "left_semi").mapInArrow(_set_kernel, f"id {kind}, own binary")
+    sets = written(sets, "near-sets")
+    pairs = members.where("id <> first").where(_alike("b0", "b1", "c0", "c1")).select("id", "first").distinct()
     pairs = written(pairs, "near-pairs")
-    seen = _compared(pairs, picked, kind).groupBy("a", "b")
+    seen = _compared(pairs, sets, kind).groupBy("a", "b")
     seen = written(seen.agg(F.max("near").alias("near"), F.min("apart").alias("apart"), F.max("apart").alias("most")), "near-compared")
     links_ = seen.where("near").select("a", "b")
     # an id with several texts has no single distance
     known = seen.where("apart = most").select(F.col("a").alias("id"), F.col("b").alias("first"), "apart")
-    left, right = _salted(drawn, firsts, "key")
-    members = left.join(right, ["key", "salt"]).join(known, ["id", "first"], "left")
     apart = F.when(F.col("id") == F.col("first"), 0.0).otherwise(F.col("apart"))
-    members = written(members.select("key", "id", "size", apart.alias("apart")), "near-members")
-    links_ = _completed(members, pairs, links_, picked, kind)
-    equal = sig.join(classes.select("same", F.col("id").alias("first")), "same").where("id <> first")
-    cc = written(components(links_.unionByName(equal.select(F.col("id").alias("a"), F.col("first").alias("b")))), "near-components")
-    ids = sig.select("id").distinct()
-    return ids.join(cc, ids.id == cc.node, "left").select("id", F.coalesce("root", "id").alias("component"))
+    placed = members.join(known, ["id", "first"], "left").select("key", *about, apart.alias("apart"))
+    links_ = _completed(written(placed, "near-members"), pairs, links_, sets, kind)
+    # an id with several texts ties their classes together
+    torn = sig.groupBy("id").agg(F.min("same").alias("a"), F.max("same").alias("z")).where("a <> z").select("id")
+    torn = sig.join(torn, "id", "left_semi").select("id", "same").distinct()
+    left, right = salted(torn, classes.select("same", F.col("id").alias("b"), "n"), "same")
+    return sig, classes, links_.unionByName(left.join(right, ["same", "salt"]).select(F.col("id").alias("a"), "b"))
+
+
+def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """Rows ``(id, component)`` for every distinct id but null: groups of five-word similarity 0.8 or more.
+
+    Texts of equal shingle sets are one class (texts without a word too) and take part once. Of an
+    id with several texts all are compared, and the id belongs to the groups of each.
+    """
+    sig, classes, links_ = _near_classes(docs, doc_id, text)
+    cc = written(components(links_), "near-components")
+    named = classes.join(cc, classes.id == cc.node, "left").select("same", "n", F.coalesce("root", "id").alias("component"))
+    left, right = salted(sig.select("id", "same"), named, "same")
+    return left.join(right, ["same", "salt"]).groupBy("id").agg(F.min("component").alias("component"))
 
 
 def survivors(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Rows of ``docs`` that are the first of their near group; the columns are those of ``docs``.
 
-    Rows with a null id stay. Rows that repeat the kept id stay too.
+    Rows with a null id stay. Rows that repeat the kept id stay too. Only the first ids of classes matter here, so copies are
+    not joined with their class.
     """
-    drop = near_groups(docs, doc_id, text).where("id <> component").select(F.col("id").alias("__drop"))
-    return docs.join(drop, docs[doc_id] == drop["__drop"], "left_anti")
+    _, classes, links_ = _near_classes(docs, doc_id, text)
+    cc = written(components(links_), "near-components")
+    kept = classes.join(cc, classes.id == cc.node, "left").select(F.coalesce("root", "id").alias("__kept")).distinct()
+    own = F.col(f"`{doc_id}`")
+    kept = written(kept, "near-kept")
+    return docs.join(kept, own == F.col("__kept"), "left_semi").unionByName(docs.where(own.isNull()))
 
 
 def simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,6 +1,7 @@
 """Every operator against brute force, on odd rows and on an empty table."""
 
 import hashlib
+import re
 import zlib
 from collections import Counter, defaultdict
 
@@ -28,6 +29,10 @@ def test_quality_rules_equal_sql(spark, sf, duck, odd_docs, empty_docs):
     odd = {(r["doc_id"], r["n_words"]): r for r in quality_rules.judge(odd_docs, keep=("doc_id", "id", "n")).collect()}
     assert odd[2, 0]["base_failed"] and not odd[3, 0]["kept"] and odd[1, 12]["kept"]
     assert quality_rules.judge(empty_docs).count() == 0
+    clash = odd_docs.withColumns({c: F.lit("own") for c in ("n_words", "stop_ratio", "kept", "base_failed")})
+    kept = quality_rules.accepted(clash).collect()
+    assert quality_rules.accepted(clash).columns == clash.columns and {r["doc_id"] for r in kept} == {i for (i, _), r in odd.items() if r["kept"]}
+    assert all(r["kept"] == "own" for r in kept) and quality_rules.judge(clash).where("kept").count() == len(kept)
 
 
 def brute_components(fps):
@@ -60,6 +65,20 @@ def test_simhash_links_and_components(spark):
     assert got == want and want
 
 
+def test_simhash_query_equals_brute_force(spark, sf):
+    import xxhash
+
+    docs = sorted(texts(spark.read.parquet(f"{sf}/documents.parquet")))
+    fps = []
+    for _, x in docs:
+        words = re.findall(rb"[^\x20\x09-\x0D]+", x.encode().translate(bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))))
+        runs = [b" ".join(words[k : k + 3]) for k in range(max(1, len(words) - 2))] if words else []
+        hashes = [xxhash.xxh64_intdigest(r, 42) for r in runs]
+        fps.append(sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hashes) > len(hashes)))
+    want = {i: (f"{fp:016x}", docs[k][0]) for (i, _), fp, k in zip(docs, fps, brute_components(fps))}
+    assert {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in simhash_dedup.simhash(spark, sf).collect()} == want
+
+
 def test_simhash_on_odd_rows(odd_docs, empty_docs):
     rows = simhash_dedup.grouped(odd_docs).collect()
     assert len(rows) == odd_docs.count()
