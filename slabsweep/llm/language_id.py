@@ -1,14 +1,17 @@
 """Language identification with a bidirectional gated recurrent network over bytes.
 
-The network reads the bytes of a word in both directions and labels every position with a language;
-a document pools the log-probabilities of all positions of its whole text. It is
-trained in numpy by backpropagation through time on a bounded sample of labelled rows
-(``SAMPLE_DOCS`` documents, ``SAMPLE_CHARS`` characters of each, ``STEPS`` batches); that bound is the only
-sampling, prediction reads whole texts. Words longer than ``SPAN`` bytes are read in spans of that
-length. Labels of distinct words are kept per Python worker.
+The network reads the bytes of a text, across words and lines, in both directions and labels every position with a
+language; a document's probabilities are the mean over all positions of its whole text, so the score says how
+much of the text speaks for its language. Texts are laid out in spans of ``SPAN`` bytes, each read with ``CONTEXT``
+bytes more on both sides whose positions do not count; all spans of a batch go through the network together. Gates are
+rational (``x / (1 + |x|)``), which needs no exponentials.
+
+It is trained in numpy by backpropagation through time on a bounded sample of labelled rows: ``SAMPLE_DOCS`` documents,
+``SAMPLE_SPANS`` spans of each at places drawn by a fixed rule, ``STEPS`` batches. That bound is the only sampling;
+prediction reads whole texts, however long, a batch of spans at a time.
 
 Null texts and texts without a letter are ``und`` with score 0; so is every text if no row could be
-learned from. Repeated rows get equal labels; an empty table gives an empty result.
+learned from. Repeated rows get equal labels; an empty table gives an empty result; columns of other names are not read.
 """
 
 from __future__ import annotations
@@ -18,37 +21,50 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 SAMPLE_DOCS = 1200
-SAMPLE_CHARS = 4000
-STEPS = 350
-BATCH = 384
-SPAN = 16
-HIDDEN = 20
-EMBED = 16
-RATE = 0.01
+SAMPLE_SPANS = 24
+TRAINED = 56  # bytes of a span to learn from
+STEPS = 450
+BATCH = 160
+SPAN = 120
+CONTEXT = 8
+ROWS = 2048  # spans that go through the network together
+HIDDEN = 12
+EMBED = 12
+RATE = 0.02
 SEED = 3
-TABLE_WORDS = 600_000
+LEAST = 0.35  # mean probability from which the pipeline takes a language for known; texts in several languages reach about 0.4
 UNKNOWN = "und"
 LETTER = re.compile(r"[^\W\d_]")
 
 
-def _sigmoid(x: np.ndarray) -> np.ndarray:
-    return 1 / (1 + np.exp(-x))
+def _soft(x: np.ndarray) -> np.ndarray:
+    """``x / (1 + |x|)`` in place."""
+    size = np.abs(x)
+    size += 1
+    x /= size
+    return x
 
 
-def pack_words(words: list[bytes], span: int = SPAN) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Byte matrix (rows, span), row lengths, and the word of each row."""
-    parts, owner = [], []
-    for k, w in enumerate(words):
-        for s in range(0, max(1, len(w)), span):
-            parts.append(w[s : s + span])
-            owner.append(k)
-    lengths = np.array([len(p) for p in parts], dtype=np.int64)
-    flat = np.frombuffer(b"".join(p.ljust(span, b"\0") for p in parts), dtype=np.uint8)
-    return flat.reshape(len(parts), span), lengths, np.array(owner)
+def spans(raws: list[bytes], span: int = SPAN, context: int = CONTEXT) -> tuple[np.ndarray, ...]:
+    """Byte matrix of all spans, their first and last counted position, their row length, and the text of each."""
+    width = span + 2 * context
+    texts = np.array([len(r) for r in raws], np.int64)
+    per = -(-texts // span)
+    owner = np.repeat(np.arange(len(raws)), per)
+    place = np.arange(len(owner)) - np.repeat(np.cumsum(per) - per, per)
+    start = np.maximum(place * span - context, 0)
+    stop = np.minimum((place + 1) * span + context, texts[owner])
+    first = place * span - start
+    last = np.minimum((place + 1) * span, texts[owner]) - start
+    flat = np.frombuffer(b"".join(raws) + b"\0" * width, np.uint8)
+    base = (np.cumsum(texts) - texts)[owner] + start
+    codes = flat[base[:, None] + np.arange(width)[None, :]]
+    return codes, first, last, stop - start, owner
 
 
 class BiGRU:
@@ -63,30 +79,41 @@ class BiGRU:
             self.p |= {f"{d}x": r(EMBED, 3 * HIDDEN), f"{d}h": r(HIDDEN, 3 * HIDDEN), f"{d}b": np.zeros(3 * HIDDEN, np.float32)}
 
     def _pass(self, d: str, codes: np.ndarray, lengths: np.ndarray, tape: list | None) -> np.ndarray:
-        """States of one direction at every position; positions past the end carry the state on."""
+        """States of one direction, position by position; past the end of a row they are not used (forward) or zero (backward)."""
         n, steps = codes.shape
         table = self.p["emb"] @ self.p[f"{d}x"] + self.p[f"{d}b"]
-        wh, h = self.p[f"{d}h"], np.zeros((n, HIDDEN), np.float32)
-        out = np.zeros((n, steps, HIDDEN), np.float32)
+        wh, h = self.p[f"{d}h"], np.zeros((n, HIDDEN), self.p["emb"].dtype)
+        out = np.empty((steps, n, HIDDEN), h.dtype)
+        shortest = int(lengths.min(initial=steps))
+        by_step = np.ascontiguousarray(codes.T)
         for t in range(steps) if d == "f" else range(steps - 1, -1, -1):
-            live = (t < lengths)[:, None]
-            x, u = table[codes[:, t]], h @ wh
-            zr = _sigmoid(x[:, : 2 * HIDDEN] + u[:, : 2 * HIDDEN])
+            x, u = table[by_step[t]], h @ wh
+            zr = x[:, : 2 * HIDDEN] + u[:, : 2 * HIDDEN]
+            zr = _soft(zr)
+            zr += 1
+            zr *= 0.5
             z, r = zr[:, :HIDDEN], zr[:, HIDDEN:]
-            c = np.tanh(x[:, 2 * HIDDEN :] + r * u[:, 2 * HIDDEN :])
-            new = np.where(live, z * h + (1 - z) * c, h)
+            c = r * u[:, 2 * HIDDEN :]
+            c += x[:, 2 * HIDDEN :]
+            c = _soft(c)
+            new = h - c
+            new *= z
+            new += c
+            if d == "b" and t >= shortest:
+                new *= (t < lengths)[:, None]
             if tape is not None:
-                tape.append((t, h, u, z, r, c, live))
-            h = new
-            out[:, t] = h
+                tape.append((t, h, u, z, r, c))
+            out[t] = h = new
         return out
 
-    def log_probs(self, codes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
-        """Log-probabilities (rows, positions, languages)."""
-        both = np.concatenate([self._pass(d, codes, lengths, None) for d in "fb"], axis=2)
-        logits = both @ self.p["out"] + self.p["bias"]
+    def probabilities(self, codes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        """Probabilities (positions, rows, languages)."""
+        half = [self._pass(d, codes, lengths, None) @ self.p["out"][k * HIDDEN : (k + 1) * HIDDEN] for k, d in enumerate("fb")]
+        logits = half[0] + half[1] + self.p["bias"]
         logits -= logits.max(axis=2, keepdims=True)
-        return logits - np.log(np.exp(logits).sum(axis=2, keepdims=True))
+        np.exp(logits, out=logits)
+        logits /= logits.sum(axis=2, keepdims=True)
+        return logits
 
     def gradients(self, codes: np.ndarray, lengths: np.ndarray, labels: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
         """Mean loss over all positions and its gradients, by backpropagation through time."""
@@ -98,54 +125,58 @@ class BiGRU:
         logits -= logits.max(axis=2, keepdims=True)
         prob = np.exp(logits)
         prob /= prob.sum(axis=2, keepdims=True)
-        live = np.arange(steps)[None, :] < lengths[:, None]
+        live = np.arange(steps)[:, None] < lengths[None, :]
         total = max(1, live.sum())
-        hit = prob[np.arange(n)[:, None], np.arange(steps)[None, :], labels[:, None]]
-        loss = float(-(np.log(hit + 1e-9) * live).sum() / total)
+        at, rows = np.arange(steps)[:, None], np.arange(n)[None, :]
+        loss = float(-(np.log(prob[at, rows, labels[None, :]] + 1e-9) * live).sum() / total)
         delta = prob
-        delta[np.arange(n)[:, None], np.arange(steps)[None, :], labels[:, None]] -= 1
+        delta[at, rows, labels[None, :]] -= 1
         delta *= live[:, :, None] / total
         grad = {k: np.zeros_like(v) for k, v in self.p.items()}
-        grad["out"] = np.einsum("nth,ntc->hc", both, delta, optimize=True)
+        grad["out"] = np.einsum("tnh,tnc->hc", both, delta, optimize=True)
         grad["bias"] = delta.sum(axis=(0, 1))
         back = delta @ self.p["out"].T
         for k, d in enumerate("fb"):
             wh, wx = self.p[f"{d}h"], self.p[f"{d}x"]
             own = back[:, :, k * HIDDEN : (k + 1) * HIDDEN]
-            carry = np.zeros((n, HIDDEN), np.float32)
+            carry = np.zeros((n, HIDDEN), back.dtype)
             gates = []
-            for t, h, u, z, r, c, on in reversed(tapes[d]):
-                g = carry + own[:, t]
-                inner = np.where(on, g, 0)
-                dc = inner * (1 - z) * (1 - c * c)
-                dz = inner * (h - c) * z * (1 - z)
-                dr = dc * u[:, 2 * HIDDEN :] * r * (1 - r)
+            for t, h, u, z, r, c in reversed(tapes[d]):
+                g = carry + own[t]
+                if d == "b":
+                    g = g * live[t][:, None]
+                # of f = x / (1 + |x|) the slope is (1 - |f|)^2; a gate is (1 + f) / 2
+                dc = g * (1 - z) * (1 - np.abs(c)) ** 2
+                dz = g * (h - c) * 0.5 * (1 - np.abs(2 * z - 1)) ** 2
+                dr = dc * u[:, 2 * HIDDEN :] * 0.5 * (1 - np.abs(2 * r - 1)) ** 2
                 gate = np.concatenate([dz, dr, dc], axis=1)
                 rec = np.concatenate([dz, dr, dc * r], axis=1)
                 grad[f"{d}h"] += h.T @ rec
                 gates.append((codes[:, t], gate))
-                carry = np.where(on, inner * z + rec @ wh.T, g)
-            at, rows = np.concatenate([c for c, _ in gates]), np.concatenate([g for _, g in gates])
-            order = np.argsort(at, kind="stable")
-            used, starts = np.unique(at[order], return_index=True)
-            by_code = np.zeros((256, 3 * HIDDEN), rows.dtype)
-            by_code[used] = np.add.reduceat(rows[order], starts, axis=0)
+                carry = g * z + rec @ wh.T
+            at_code, all_rows = np.concatenate([c for c, _ in gates]), np.concatenate([g for _, g in gates])
+            order = np.argsort(at_code, kind="stable")
+            used, starts = np.unique(at_code[order], return_index=True)
+            by_code = np.zeros((256, 3 * HIDDEN), all_rows.dtype)
+            by_code[used] = np.add.reduceat(all_rows[order], starts, axis=0)
             grad[f"{d}b"] = by_code.sum(axis=0)
             grad[f"{d}x"] = self.p["emb"].T @ by_code
             grad["emb"] += by_code @ wx.T
         return loss, grad
 
-    def fit(self, words: list[bytes], labels: np.ndarray, weights: np.ndarray, steps: int = STEPS, seed: int = SEED) -> float:
-        """Adam over batches of words drawn by weight; returns the last loss."""
+    def fit(self, rows: list[bytes], labels: np.ndarray, weights: np.ndarray, steps: int = STEPS, seed: int = SEED) -> float:
+        """Adam over batches of spans drawn by weight; returns the last loss."""
         rng = np.random.default_rng(seed)
-        codes, lengths, owner = pack_words(words)
-        chance = weights[owner] / weights[owner].sum()
+        width = max(map(len, rows))
+        codes = np.frombuffer(b"".join(r.ljust(width, b"\0") for r in rows), np.uint8).reshape(len(rows), width)
+        lengths = np.array([len(r) for r in rows])
+        chance = weights / weights.sum()
         first = {k: np.zeros_like(v) for k, v in self.p.items()}
         second = {k: np.zeros_like(v) for k, v in self.p.items()}
         loss = 0.0
         for step in range(1, steps + 1):
-            rows = rng.choice(len(codes), BATCH, p=chance)
-            loss, grad = self.gradients(codes[rows], lengths[rows], labels[owner[rows]])
+            pick = rng.choice(len(codes), BATCH, p=chance)
+            loss, grad = self.gradients(codes[pick], lengths[pick], labels[pick])
             rate = RATE * (1 - 0.9 * step / steps) / (1 - 0.9**step) * np.sqrt(1 - 0.999**step)
             for k, g in grad.items():
                 first[k] = 0.9 * first[k] + 0.1 * g
@@ -153,54 +184,59 @@ class BiGRU:
                 self.p[k] = (self.p[k] - rate * first[k] / (np.sqrt(second[k]) + 1e-8)).astype(np.float32)
         return loss
 
-    def word_scores(self, words: list[bytes]) -> np.ndarray:
-        """Log-probabilities of every word, summed over its positions."""
-        out = np.zeros((len(words), len(self.langs)), np.float64)
-        for s in range(0, len(words), 4096):
-            part = words[s : s + 4096]
-            codes, lengths, owner = pack_words(part)
-            lp = self.log_probs(codes, lengths)
-            lp *= (np.arange(codes.shape[1])[None, :] < lengths[:, None])[:, :, None]
-            np.add.at(out[s : s + 4096], owner, lp.sum(axis=1))
-        return out
-
-
-class Labeller:
-    """Pools the labels of all positions of a text; a table holds the words met so far."""
-
-    def __init__(self, net: BiGRU):
-        self.net = net
-        self.place: dict[bytes, int] = {}
-        self.rows = np.zeros((1024, len(net.langs)))
-
-    def _learn(self, words: set[bytes]) -> None:
-        new = [w for w in words if w not in self.place]
-        if len(self.place) + len(new) > TABLE_WORDS:
-            self.place.clear()
-            new = list(words)
-        at = len(self.place)
-        if at + len(new) > len(self.rows):
-            grown = np.zeros((max(2 * len(self.rows), at + len(new)), self.rows.shape[1]))
-            grown[:at] = self.rows[:at]
-            self.rows = grown
-        self.rows[at : at + len(new)] = self.net.word_scores(new)
-        self.place.update(zip(new, range(at, at + len(new))))
-
-    def label(self, texts: list[str | None]) -> list[tuple[str, float]]:
-        split = [(x or "").lower().encode().split() for x in texts]
-        self._learn(set().union(*split))
-        out = []
-        get = self.place.__getitem__
-        for text, words in zip(texts, split):
-            if not text or not LETTER.search(text):
-                out.append((UNKNOWN, 0.0))
-                continue
-            pooled = self.rows[np.fromiter(map(get, words), np.int64, len(words))].sum(axis=0)
-            p = np.exp(pooled - pooled.max())
-            p /= p.sum()
-            k = int(p.argmax())
-            out.append((self.net.langs[k], float(p[k])))
-        return out
+    def pooled(self, raws: list[bytes]) -> np.ndarray:
+        """Mean probabilities over all positions of every text; zeros for an empty one."""
+        out = np.zeros((len(raws), len(self.langs)))
+        codes, first, last, lengths, owner = spans(raws)
+        width = np.arange(codes.shape[1])[:, None]
+        for s in range(0, len(codes), ROWS):
+            part = slice(s, s + ROWS)
+            prob = self.probabilities(codes[part], lengths[part])
+            counted = (width >= first[None, part]) & (width < last[None, part])
+            np.add.at(out, owner[part], np.einsum("tnc,tn->nc", prob, counted.astype(prob.dtype)))
+        return out / np.maximum(1, np.array([len(r) for r in raws]))[:, None]
+
+
+def _read(text: str) -> bytes:
+    return text.encode().lower()
+
+
+def label(net: BiGRU | None, texts: list[str | None]) -> list[tuple[str, float]]:
+    """Language and score of every text."""
+    out: list[tuple[str, float]] = [(UNKNOWN, 0.0)] * len(texts)
+    known = [k for k, x in enumerate(texts) if net is not None and x and LETTER.search(x)]
+    at = 0
+    while at < len(known):  # a million bytes at a time, and a very long text in parts
+        end, held = at, 0
+        while end < len(known) and (end == at or held + len(texts[known[end]]) < 1_000_000):
+            held += len(texts[known[end]])
+            end += 1
+        raws = [_read(texts[k]) for k in known[at:end]]
+        if len(raws) == 1:
+            parts = [raws[0][s : s + 1_200_000] for s in range(0, len(raws[0]), 1_200_000)]
+            pooled = [sum(net.pooled([p])[0] * len(p) for p in parts) / len(raws[0])]
+        else:
+            pooled = net.pooled(raws)
+        for k, p in zip(known[at:end], pooled):
+            best = int(p.argmax())
+            out[k] = (net.langs[best], float(min(1.0, p[best])))
+        at = end
+    return out
+
+
+def _cut_kernel(batches):
+    """Spans to learn from: at most ``SAMPLE_SPANS`` of a text, at places that its hash draws."""
+    for b in batches:
+        rows, langs = [], []
+        for text, lang in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            if LETTER.search(text):
+                raw = _read(text)
+                rng = np.random.default_rng(xxhash.xxh64_intdigest(raw, SEED))
+                last = max(0, len(raw) - TRAINED)
+                for s in sorted(set(rng.integers(0, last + 1, SAMPLE_SPANS).tolist())):
+                    rows.append(raw[s : s + TRAINED])
+                    langs.append(lang)
+        yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary()), pa.array(langs, pa.string())], names=["raw", "lang"])
 
 
 def train(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> BiGRU | None:
@@ -208,37 +244,34 @@ def train(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str
     known = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text"), F.col(f"`{lang}`").alias("lang"))
     known = known.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out("id"))
     n = known.count()
-    chance = min(1.0, SAMPLE_DOCS / max(1, n))
-    drawn = known.where(F.pmod(F.xxhash64(F.col("id"), F.lit(5)), F.lit(1 << 30)) < int(chance * (1 << 30)))
-    rows = drawn.select("id", F.substring("text", 1, SAMPLE_CHARS).alias("text"), "lang").limit(3 * SAMPLE_DOCS)
+    drawn = known.withColumn("r", F.pmod(F.xxhash64(F.col("id"), F.col("text"), F.lit(5)), F.lit(1 << 30)))
+    drawn = drawn.where(F.col("r") < int(min(1.0, 2 * SAMPLE_DOCS / max(1, n)) * (1 << 30)))
+    # equal rows are drawn once, and the smallest hashes are taken: no order of rows matters
+    few = drawn.dropDuplicates(["r", "id", "lang"]).orderBy("r", "id", "lang").limit(SAMPLE_DOCS)
     # one task fits the network: the sample is bounded, and so is what comes back
-    got = rows.coalesce(1).mapInArrow(_fit_sample, "net binary").collect()
+    cut = few.select("text", "lang").mapInArrow(_cut_kernel, "raw binary, lang string")
+    got = cut.coalesce(1).mapInArrow(_fit_sample, "net binary").collect()
     return pickle.loads(got[0]["net"]) if got else None
 
 
 def _fit_sample(batches):
     rows = [r for b in batches for r in b.to_pylist()]
-    net = fit_rows([(r["text"], r["lang"]) for r in rows])
+    net = fit_rows([(r["raw"], r["lang"]) for r in rows])
     yield pa.RecordBatch.from_arrays([pa.array([] if net is None else [pickle.dumps(net)], pa.binary())], names=["net"])
 
 
-def fit_rows(rows: list[tuple[str, str]]) -> BiGRU | None:
-    """Network fitted to labelled texts; the order of the rows does not matter."""
-    seen: dict[tuple[bytes, str], int] = {}
-    for text, lang in rows:
-        if LETTER.search(text):
-            for w in text.lower().encode().split():
-                seen[w, lang] = seen.get((w, lang), 0) + 1
-    if not seen:
+def fit_rows(rows: list[tuple[bytes, str]]) -> BiGRU | None:
+    """Network fitted to labelled spans; the order of the rows does not matter."""
+    rows = sorted(rows)
+    if not rows:
         return None
-    langs = sorted({x for _, x in seen})
+    langs = sorted({x for _, x in rows})
     net = BiGRU(langs)
-    pairs = sorted(seen)
-    labels = np.array([langs.index(x) for _, x in pairs])
-    weights = np.array([float(seen[p]) for p in pairs])
+    labels = np.array([langs.index(x) for _, x in rows])
+    weights = np.ones(len(rows))
     for k in range(len(langs)):  # every language weighs the same
         weights[labels == k] /= weights[labels == k].sum()
-    net.fit([w for w, _ in pairs], labels, weights)
+    net.fit([r for r, _ in rows], labels, weights)
     return net
 
 
@@ -248,16 +281,8 @@ def held_out(doc_id: str):
 
 def _kernel(net: BiGRU | None):
     def run(batches):
-        labeller = Labeller(net) if net is not None else None
         for b in batches:
-            texts, got, part, size = b.column(1).to_pylist(), [], [], 0
-            for x in texts:
-                part.append(x)
-                size += len(x or "")
-                if size > 1_000_000:
-                    got += labeller.label(part) if labeller else [(UNKNOWN, 0.0)] * len(part)
-                    part, size = [], 0
-            got += (labeller.label(part) if labeller else [(UNKNOWN, 0.0)] * len(part)) if part else []
+            got = label(net, b.column(1).to_pylist())
             cols = [b.column(0), *b.columns[2:], pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())]
             yield pa.RecordBatch.from_arrays(cols, names=["id", *b.schema.names[2:], "lang_pred", "score"])
 
@@ -271,19 +296,22 @@ def predict(docs: DataFrame, net: BiGRU | None, doc_id: str = "doc_id", text: st
     return picked.mapInArrow(_kernel(net), f"id {kind}, held_out boolean, lang_pred string, score double")
 
 
-def accepted(docs: DataFrame, least: float = 0.5, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> DataFrame:
-    """Rows of ``docs`` whose text has a language with a score of ``least`` or more; columns as they were."""
+def accepted(docs: DataFrame, least: float = LEAST, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> DataFrame:
+    """Rows of ``docs`` whose text has a language with a score of ``least`` or more; columns as they were.
+
+    Without any row to learn from nothing is known of languages: texts with a letter stay.
+    """
     net = train(docs, doc_id, text, lang)
     names = docs.columns
 
     def run(batches):
-        labeller = Labeller(net) if net is not None else None
         for b in batches:
             texts = b.column(names.index(text)).to_pylist()
-            for s in range(0, len(texts), 256):
-                part = texts[s : s + 256]
-                got = labeller.label(part) if labeller else [(UNKNOWN, 0.0)] * len(part)
-                yield b.slice(s, len(part)).filter(pa.array([g[0] != UNKNOWN and g[1] >= least for g in got], pa.bool_()))
+            if net is None:
+                stays = [bool(x and LETTER.search(x)) for x in texts]
+            else:
+                stays = [g[0] != UNKNOWN and g[1] >= least for g in label(net, texts)]
+            yield b.filter(pa.array(stays, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -148,10 +148,33 @@ def test_language_id_learns_and_holds_out(spark, sf, odd_docs, empty_docs):
     assert language_id.train(empty_docs) is None and language_id.predict(empty_docs, None).count() == 0
 
 
+def test_language_reads_whole_texts_across_words(spark, odd_docs, empty_docs):
+    rng = np.random.default_rng(2)
+    net = language_id.BiGRU(["a", "b", "c"])
+    raws = [bytes(rng.integers(97, 123, n, dtype=np.uint8)) for n in (0, 1, 119, 120, 121, 500, 3000)]
+    got = net.pooled(raws)
+    for raw, p in zip(raws, got):
+        total = np.zeros(3)
+        for s in range(0, len(raw), language_id.SPAN):  # every span by itself, with its context
+            a, z = max(0, s - language_id.CONTEXT), min(len(raw), s + language_id.SPAN + language_id.CONTEXT)
+            codes = np.frombuffer(raw[a:z], np.uint8)[None, :]
+            prob = net.probabilities(codes, np.array([z - a]))[:, 0]
+            total += prob[s - a : min(len(raw), s + language_id.SPAN) - a].sum(axis=0)
+        assert np.allclose(p, total / max(1, len(raw)), atol=1e-5)
+    # a position's label depends on bytes of the words around it
+    one, two = (net.probabilities(np.frombuffer(x, np.uint8)[None, :], np.array([11])) for x in (b"abc def ghi", b"abd def ghi"))
+    assert np.abs(one[5] - two[5]).max() > 1e-6
+    assert [x[0] for x in language_id.label(net, [None, "", "12 34", "x"])][:3] == ["und"] * 3
+    kept = language_id.accepted(odd_docs.withColumn("lang", F.lit(None).cast("string")))
+    assert kept.columns == odd_docs.columns and {r["doc_id"] for r in kept.collect()} == {1, 4, 5, 7, None, 8, 9}
+    assert language_id.accepted(empty_docs).count() == 0 and language_id.accepted(odd_docs).columns == odd_docs.columns
+
+
 def test_language_gradients():
     net = language_id.BiGRU(["a", "b"])
     net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
-    codes, lengths, _ = language_id.pack_words([b"hello", b"ab", b"x"], 6)
+    codes = np.frombuffer(b"hello\0ab\0\0\0\0x\0\0\0\0\0", np.uint8).reshape(3, 6)
+    lengths = np.array([5, 2, 1])
     labels = np.array([0, 1, 0])
     _, grad = net.gradients(codes, lengths, labels)
     for key, at in (("out", (3, 1)), ("fh", (2, 5)), ("bx", (1, 7)), ("emb", (104, 2))):
