@@ -2,14 +2,17 @@
 
 Token ids are made word by word: a word is a run without ASCII white space, and the vocabulary drops
 white space, so a text's ids are its words' ids in order. Every distinct word of a task is encoded
-once. The documents' ids are dealt into shards of about ``SHARD_BYTES`` by a hash; each shard holds
+once. Documents are put in the order of two weighted min-hashes of their ids, in which a late id of the vocabulary (a rare one)
+weighs more, so documents that share rare ids stand together; the order is cut into shards of about ``SHARD_BYTES``, and a
+group of equal hashes may span many shards. Each shard holds
 a BM25 inverted index over its documents' ids. A seed opens a window, the best unused
-neighbours fill it, and the last one is cut where the window ends: its rest seeds the next one.
+neighbours fill it, and the last one is cut where the window ends: its rest seeds the next one. All terms of a seed
+are asked, in its own shard; other shards are not searched.
 Only the last window of a shard is short, and the tails of all shards keep their own window.
 
 Null and empty texts hold only the end id. Repeated rows are packed one by one; a null id is kept
-and hashed like a value. An empty table gives an empty result. One document is never held twice: a
-long one simply spans many windows.
+and hashed like a value; columns of other names are not read. An empty table gives an empty result. One document is never held
+twice: a long one simply spans many windows.
 """
 
 from __future__ import annotations
@@ -24,11 +27,16 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from slabsweep.operators.scan import place
+
 from .common import total_bytes
 
 LENGTH = 4096
 END = 2
 SHARD_BYTES = 6_000_000
+SAMPLE = 64
+MAX_SHARDS = 16_384
+SEED = 11
 K1, B = 1.2, 0.75
 TABLE_WORDS = 1_000_000
 # Characters whose normal form and lower case do not depend on their neighbours.
@@ -99,19 +107,61 @@ def words_of(path: str) -> Words:
     return Words(path)
 
 
-def _encoder(path: str):
+@functools.cache
+def _races() -> tuple[np.ndarray, np.ndarray]:
+    """Exponential races of all ids: the winner among a document's ids is a min-hash weighted by their rarity."""
+    rng = np.random.default_rng(SEED)
+    rarity = (np.arange(65536) / 65536 + 0.01) ** 4
+    first, second = (-np.log(rng.random(65536)) / rarity for _ in range(2))
+    first[END] = second[END] = np.inf  # every document has it
+    return first, second
+
+
+def route(ids: np.ndarray) -> tuple[int, int]:
+    """Winners of both races among a document's ids."""
+    return tuple(int(ids[race[ids].argmin()]) for race in _races())
+
+
+def _encoder(path: str, cuts: list[np.ndarray] | None, parts: int):
+    """Ids of every text with its place in the order; with ``cuts`` also its shard."""
+
     def run(batches):
         words = words_of(path)
         for b in batches:
             ids = [words.encode(x.as_py()) for x in b.column(1)]
-            crc = [zlib.crc32(x) for x in ids]
-            yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array(ids, pa.binary()), pa.array(crc, pa.int64())], names=["id", "ids", "mix"]
-            )
+            mix = np.array([zlib.crc32(x) for x in ids], dtype=np.int64)
+            places = [route(np.frombuffer(x, "<u2")) for x in ids]
+            one, two = (np.array([p[k] for p in places], dtype=np.int64) for k in (0, 1))
+            # equal places are told apart by a hash of the row, so a hot place can be cut
+            own = np.array([zlib.crc32(f"{i}/{m}".encode()) for i, m in zip(b.column(0).to_pylist(), mix)], dtype=np.int64)
+            if cuts is None:
+                cols = [pa.array(one), pa.array(two), pa.array(own), pa.array([len(x) for x in ids], pa.int64())]
+                yield pa.RecordBatch.from_arrays(cols, names=["one", "two", "own", "size"])
+                continue
+            shard = place(cuts, [one, two, own]) * parts + own % parts
+            cols = [b.column(0), pa.array(ids, pa.binary()), pa.array(mix), pa.array(shard, pa.int64())]
+            yield pa.RecordBatch.from_arrays(cols, names=["id", "ids", "mix", "shard"])
 
     return run
 
 
+def _cuts(picked: DataFrame, tokenizer: str, shards: int) -> list[np.ndarray]:
+    """Places that cut the order into shards of even size, from a sample of ``SAMPLE`` documents a shard."""
+    if shards < 2:
+        return [np.zeros(0, np.int64)] * 3
+    n = picked.count()
+    share = min(1.0, SAMPLE * shards / max(1, n))
+    drawn = picked.where(F.pmod(F.xxhash64("id", "text", F.lit(7)), F.lit(1 << 30)) < int(share * (1 << 30)))
+    # bounded: at most MAX_SHARDS times SAMPLE rows of four numbers, twice that for repeated rows
+    rows = drawn.mapInArrow(_encoder(tokenizer, None, 1), "one long, two long, own long, size long").limit(2 * SAMPLE * shards + 1000).toPandas()
+    rows = rows.sort_values(["one", "two", "own"])
+    if rows.empty:
+        return [np.zeros(0, np.int64)] * 3
+    upto = rows["size"].cumsum().to_numpy()
+    at = np.unique(np.searchsorted(upto, upto[-1] * np.arange(1, shards) / shards))
+    return [rows[c].to_numpy()[at] for c in ("one", "two", "own")]
+
+
 class Index:
     """BM25 over the ids of one shard's documents: weights by document and term."""
 
@@ -200,8 +250,10 @@ def packed(docs: DataFrame, tokenizer: str, doc_id: str = "doc_id", text: str =
     kind = docs.schema[doc_id].dataType.simpleString()
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text"))
     shards = max(1, round(total_bytes(picked, "text") / SHARD_BYTES))
-    coded = picked.mapInArrow(_encoder(tokenizer), f"id {kind}, ids binary, mix long")
-    dealt = coded.withColumn("shard", F.pmod(F.xxhash64("id", "mix"), F.lit(shards)))
+    # beyond MAX_SHARDS a stretch of the order is dealt to several shards by hash
+    parts = -(-shards // MAX_SHARDS)
+    cuts = _cuts(picked, tokenizer, shards // parts)
+    dealt = picked.mapInArrow(_encoder(tokenizer, cuts, parts), f"id {kind}, ids binary, mix long, shard long")
     out = f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     return dealt.groupBy("shard").applyInArrow(_packer(length), out)
 
