@@ -244,20 +244,36 @@ class Counter(dict):
         return out
 
     def _inside(self, cut: str) -> list[int]:
-        """Counts of the prefixes of one cut, from its first character on."""
+        """Counts of the prefixes of one cut, from its first character on; every piece is looked at once.
+
+        A prefix that ends in a run of white space holds the run so far as one piece, however the whole text
+        pieces it. A prefix that ends inside a contraction holds its apostrophe and its letter as pieces. Any
+        other prefix ends in a prefix of one piece.
+        """
         out, base = [], 0
-        pieces = self.pattern.findall(cut)
-        done = 0
-        for p in pieces:
-            raw = p.encode()
-            own = self.prefixes(raw)
+        run_base, run, own_run, held, at = 0, -1, [], 0, 0  # counts before the run, its first character, counts inside it
+        for p in self.pattern.findall(cut):
+            own = self.prefixes(p.encode())
+            short = p[0] == "'" and p[1:].isalpha()
             size = 0
-            for r, ch in enumerate(p, 1):
+            for r, ch in enumerate(p):
                 size += len(ch.encode())
-                # a prefix that ends in white space or in a part of a contraction is pieced anew
-                anew = r < len(p) and (ch.isspace() or "'" in p)
-                out.append(sum(self._piece(x.encode()) for x in self.pattern.findall(cut[: done + r])) if anew else base + own[size])
-            base, done = base + own[-1], done + len(p)
+                if ch.isspace():
+                    if run < 0:
+                        run, run_base, held = at + r, base, 0
+                        end = run
+                        while end < len(cut) and cut[end].isspace():
+                            end += 1
+                        own_run = self.prefixes(cut[run:end].encode())
+                    held += len(ch.encode())
+                    out.append(run_base + own_run[held])
+                    continue
+                run = -1
+                if short and r + 1 < len(p):
+                    out.append(base + self._piece(b"'") + (self._piece(p[1 : r + 1].encode()) if r else 0))
+                else:
+                    out.append(base + own[size])
+            base, at = base + own[-1], at + len(p)
         return out
 
     def longest_prefix(self, text: str | None, budget: int) -> int:

@@ -2,6 +2,7 @@
 
 import hashlib
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -126,6 +127,14 @@ def test_token_counts_at_every_prefix(odd_docs, empty_docs):
     lib = Tokenizer.from_file(BYTES)
     size = lambda x: len(lib.encode(x, add_special_tokens=False).ids)
     counter = token_counts.Counter(BYTES)
+    odd = ["a  b", "x \n\n y", "\t\tz", "we'll 'll ''ll !'re", " 've", "'s't", "1 234'd", "q 　 r", "end   ", "' ' '", "I'm\n'm"]
+    rng = np.random.default_rng(1)
+    odd += ["".join(rng.choice(list("a1 '!\n lsré"), 14)) for _ in range(300)]
+    for x in odd:
+        assert counter.at_prefixes(x).tolist() == [size(x[:i]) for i in range(len(x) + 1)], repr(x)
+    for x in (" " * 4000, "!'" * 2000, "\n " * 2000, "'ll" * 1000):  # no prefix is pieced again
+        began = time.time()
+        assert counter.at_prefixes(x)[-1] == size(x) and time.time() - began < 5
     for x in ("Hello, we're here  \n\n now 123", "<|endoftext|> a<|endoft", "aaaaaaa!!!??? 日本 é", "", " 'll they'd"):
         assert counter.at_prefixes(x).tolist() == [size(x[:i]) for i in range(len(x) + 1)]
         assert size(x[: counter.longest_prefix(x, 3)]) <= 3
@@ -245,6 +254,9 @@ def test_packing_pieces(spark, sf, odd_docs, empty_docs):
     from tokenizers import Tokenizer
 
     lib = Tokenizer.from_file(packing.word_tokenizer())
+    assert sorted((-1 if r["id"] is None else r["id"], r["start"]) for r in packing.packed(odd_docs, packing.word_tokenizer()).collect() if r["start"] == 0) == sorted(
+        (-1 if r["doc_id"] is None else r["doc_id"], 0) for r in odd_docs.collect()
+    )
     for df in (odd_docs.where("doc_id is not null").dropDuplicates(["doc_id"]), spark.read.parquet(f"{sf}/documents.parquet")):
         ids = {i: np.array(lib.encode(x, add_special_tokens=False).ids + [2], dtype="<u4") for i, x in texts(df)}
         rows = packing.packed(df, packing.word_tokenizer()).collect()
@@ -264,6 +276,30 @@ def test_packing_pieces(spark, sf, odd_docs, empty_docs):
     assert packing.packed(empty_docs, packing.word_tokenizer()).count() == 0
 
 
+def test_packing_shards_are_even_and_keep_neighbours(spark, sf, monkeypatch):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    docs = docs.unionByName(docs.where("doc_id = 3").crossJoin(spark.range(300)).select((F.col("id") + 10**6).alias("doc_id"), "text"))  # a hot group of copies
+    monkeypatch.setattr(packing, "SHARD_BYTES", 100_000)
+    rows = packing.packed(docs, packing.word_tokenizer()).collect()
+    shard, size = {}, Counter()
+    for r in rows:
+        if r["start"] == 0:
+            shard[r["id"]] = r["sequence_id"] >> 32
+        size[r["sequence_id"] >> 32] += r["length"]
+    assert len(size) > 10 and sum(size.values()) == sum(r["doc_tokens"] for r in rows if r["start"] == 0)
+    words = packing.words_of(packing.word_tokenizer())
+    some = [(i, x) for i, x in texts(docs) if i < 10**6]
+    index = packing.Index([np.frombuffer(words.encode(x), "<u2") for _, x in some])
+    held, met = 0, 0
+    for k in range(0, len(some), 5):
+        used = np.zeros(len(some), bool)
+        used[k] = True
+        best = index.neighbours(k, used)[:5]
+        held += sum(shard[some[j][0]] == shard[some[k][0]] for j in best)
+        met += len(best)
+    assert held / met > 2 / len(size)  # dealt at random it would be one in as many as there are shards
+
+
 def test_packing_asks_all_terms():
     rng = np.random.default_rng(3)
     docs = [np.append(rng.integers(3, 300, rng.integers(20, 200)), 2).astype("<u2") for _ in range(50)]
@@ -407,6 +443,55 @@ def test_embedding_dedup_equals_brute_force(spark):
     assert got[len(vectors) - 1]["component"] <= len(vectors) - 2
 
 
+def test_embedding_query_equals_brute_force(spark, sf):
+    sf = sf.replace("sf0.001", "sf0.1")
+    rows = [(r["vec_id"], r["embedding"]) for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()]
+    plain = embedding_dedup.embedding_dedup(spark, sf).collect()  # no two of its vectors are so close
+    assert len(plain) == len(rows) and all(r["n_links"] == 0 and r["kept"] and r["component_id"] == r["vec_id"] for r in plain)
+    rng = np.random.default_rng(8)  # edited copies, at cosines around the threshold
+    rows += [(10**6 + 10 * i + k, [float(x) for x in np.array(v) + 0.3 * np.linalg.norm(v) / 8 * rng.standard_normal(len(v))]) for i, v in rows[:200] for k in range(4)]
+    extended = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    rows = [(r["vec_id"], r["embedding"]) for r in extended.collect()]
+    ids = [i for i, v in rows if v is not None]
+    unit = np.array([v for _, v in rows if v is not None], dtype=np.float64)
+    unit /= np.linalg.norm(unit, axis=1, keepdims=True)
+    near = unit @ unit.T >= 0.95
+    np.fill_diagonal(near, False)
+    first = {i: i for i in ids}
+    for _ in ids:
+        new = {i: min([first[i]] + [first[ids[k]] for k in np.flatnonzero(near[j])]) for j, i in enumerate(ids)}
+        if new == first:
+            break
+        first = new
+    got = {r["id"]: r for r in embedding_dedup.near_vectors(extended).collect()}
+    want = dict(zip(ids, near.sum(axis=1).tolist()))
+    assert len(got) == len(rows) and all(got[i]["n_links"] <= want[i] for i in ids)
+    assert sum(got[i]["n_links"] for i in ids) >= 0.98 * sum(want.values()) > 0
+    if all(got[i]["n_links"] == want[i] for i in ids):
+        assert {i: got[i]["component"] for i in ids} == first
+
+
+def test_embedding_plan_always_reaches_its_recall():
+    rng = np.random.default_rng(4)
+    cone = rng.standard_normal(64) * 2 + rng.standard_normal((800, 64))  # crowded: a mean cosine of 0.8
+    plan = embedding_dedup.Plan(cone, 10**12)
+    unit = cone / np.linalg.norm(cone, axis=1, keepdims=True)
+    turn = rng.standard_normal(unit.shape)
+    turn -= (turn * unit).sum(axis=1, keepdims=True) * unit
+    turn /= np.linalg.norm(turn, axis=1, keepdims=True)
+    other = 0.95 * unit + np.sqrt(1 - 0.95**2) * turn
+    met = (plan.keys(unit) == plan.keys(other)).any(axis=1).mean()
+    assert plan.tables <= embedding_dedup.TABLES and met >= 0.95
+
+
+def test_embedding_odd_tables(spark):
+    schema = "vec_id long, embedding array<double>, cls string, n string"
+    assert embedding_dedup.near_vectors(spark.createDataFrame([], schema)).count() == 0
+    rows = [(None, [1.0, 0.0], "x", "y"), (4, [1.0, 0.0], "x", "y"), (4, [1.0, 0.0], None, "y"), (5, [0.0, 1.0], "x", "y"), (6, None, "x", "y"), (None, None, "x", "y"), (7, [1.0, None], "x", "y")]
+    got = sorted((-1 if r["id"] is None else r["id"], r["n_links"], -1 if r["component"] is None else r["component"]) for r in embedding_dedup.near_vectors(spark.createDataFrame(rows, schema)).collect())
+    assert got == [(-1, 0, -1), (-1, 2, 4), (4, 2, 4), (4, 2, 4), (5, 0, 5), (6, 0, 6), (7, 0, 7)]
+
+
 def test_embedding_tiles_find_the_same(spark, monkeypatch):
     rng = np.random.default_rng(6)
     center = rng.standard_normal(16)
