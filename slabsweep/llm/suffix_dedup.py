@@ -11,6 +11,9 @@ A byte goes when a string of ``MIN_LENGTH`` bytes over it also starts in a docum
    bucket: prefixes grow by backward extension, breadth first, which fixes common-prefix lengths by
    increasing value, and the expansion stops at ``MIN_LENGTH``. Rows that are still together there
    are equal windows; the smallest document among them keeps the bytes.
+   Fragments of hot keys are first reduced to their distinct strings and least ids, before any of them moves to a bucket; the
+   answers find their fragments by a salted join. A hot key with more than ``MANY_STRINGS`` strings is settled
+   window by window, by grouping equal windows.
 4. Removed runs go back to their documents.
 
 Nulls are empty texts. Documents with a null id lose nothing and are no source. An id names one text:
@@ -27,14 +30,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import phase, total_bytes, written
+from .common import drop_written, phase, salted, total_bytes, written
 
 MIN_LENGTH = 50
 GRAM = 22
 SLICE = 1 << 17
 HOT_SAMPLE = 32  # one document in so many is asked for hot keys
 HOT_COUNT = 8  # a key is hot if so many sampled documents hold it ...
-HOT_SHARE = 1000  # ... and one in so many of all sampled documents
+HOT_SHARE = 20_000  # ... and one in so many of all sampled documents
+MANY_STRINGS = 50_000
 SALTS = 64
 BUCKET_BYTES = 3_000_000
 BASE = 0x100000001B3
@@ -197,31 +201,28 @@ def _runs(mask: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(edge[::2].tolist(), edge[1::2].tolist()))
 
 
-def settle(g: list[int], raw: list[bytes], ids: list[int], start: list[int], length: int = MIN_LENGTH):
-    """Removed ranges ``(id, from, to)`` for the fragments of one bucket (whole keys)."""
-    least: dict[tuple[int, bytes], int] = {}
-    for k, r, i in zip(g, raw, ids):
-        old = least.get((k, r))
-        if old is None or i < old:
-            least[k, r] = i
+def least_windows(g: list[int], raw: list[bytes], least: list[int], length: int = MIN_LENGTH) -> dict[int, np.ndarray]:
+    """For distinct strings of whole keys, by place: the smallest id that holds each of their windows.
+
+    Strings that are alone in their key are left out: all their windows belong to their own least id.
+    """
     strings: dict[int, int] = {}
-    for k, _ in least:
+    for k in g:
         strings[k] = strings.get(k, 0) + 1
-    several = [x for x in least if strings[x[0]] > 1]
-    smallest: dict[tuple[int, bytes], np.ndarray] = {}
+    several = [x for x, k in enumerate(g) if strings[k] > 1]
+    out: dict[int, np.ndarray] = {}
     if several:
         # a zero byte ends every fragment; other bytes are shifted by one
-        parts, at = [], []
-        size = 1
+        at, size = [], 1
         for x in several:
             at.append(size)
-            size += len(x[1]) + 1
+            size += len(raw[x]) + 1
         text = np.zeros(size, np.uint8)
         owner = np.zeros(size, np.int64)
         valid = np.zeros(size, bool)
         for x, a in zip(several, at):
-            n = len(x[1])
-            text[a : a + n] = np.frombuffer(x[1], np.uint8) + np.uint8(1)
+            n = len(raw[x])
+            text[a : a + n] = np.frombuffer(raw[x], np.uint8) + np.uint8(1)
             owner[a : a + n] = least[x]
             valid[a : a + n - length + 1] = True
         order, group = equal_prefixes(text, length)
@@ -231,7 +232,20 @@ def settle(g: list[int], raw: list[bytes], ids: list[int], start: list[int], len
         by_place = np.zeros(size, np.int64)
         by_place[order] = low[group]
         for x, a in zip(several, at):
-            smallest[x] = by_place[a : a + len(x[1]) - length + 1]
+            out[x] = by_place[a : a + len(raw[x]) - length + 1]
+    return out
+
+
+def settle(g: list[int], raw: list[bytes], ids: list[int], start: list[int], length: int = MIN_LENGTH):
+    """Removed ranges ``(id, from, to)`` for the fragments of one bucket (whole keys)."""
+    least: dict[tuple[int, bytes], int] = {}
+    for k, r, i in zip(g, raw, ids):
+        old = least.get((k, r))
+        if old is None or i < old:
+            least[k, r] = i
+    keys = list(least)
+    found = least_windows([k for k, _ in keys], [r for _, r in keys], [least[x] for x in keys], length)
+    smallest = {keys[x]: low for x, low in found.items()}
     out: list[tuple[int, int, int]] = []
     for k, r, i, s in zip(g, raw, ids, start):
         low = smallest.get((k, r))
@@ -256,6 +270,56 @@ def _settle_bucket(length: int):
     return run
 
 
+RUNS = "array<struct<a:int,z:int,low:long>>"
+
+
+def _settle_strings(length: int):
+    """Distinct strings of a bucket with runs ``(a, z, low)``: windows a to z - 1 belong to id ``low``."""
+
+    def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        g, raw, least = (table.column(c).to_pylist() for c in ("g", "raw", "least"))
+        found = least_windows(g, raw, least, length)
+        runs = []
+        for x, r in enumerate(raw):
+            low = found.get(x)
+            if low is None:
+                runs.append([{"a": 0, "z": len(r) - length + 1, "low": least[x]}])
+                continue
+            cuts = np.concatenate(([0], np.flatnonzero(np.diff(low)) + 1, [len(low)]))
+            runs.append([{"a": int(a), "z": int(z), "low": int(low[a])} for a, z in zip(cuts[:-1], cuts[1:])])
+        kind = pa.list_(pa.struct([("a", pa.int32()), ("z", pa.int32()), ("low", pa.int64())]))
+        return pa.table({"g": table.column("g"), "raw": table.column("raw"), "n": table.column("n"), "runs": pa.array(runs, kind)})
+
+    return run
+
+
+def _hot_ranges(pieces: DataFrame, length: int) -> DataFrame:
+    """Removed ranges of the fragments ``(g, raw, id, start)`` of hot keys: distinct strings alone are compared."""
+    strings = pieces.groupBy("g", "raw").agg(F.min("id").alias("least"), F.count("*").alias("n"))
+    strings = written(strings, "hot-strings")
+    per = strings.groupBy("g").agg(F.count("*").alias("strings"), F.sum(F.octet_length("raw")).alias("bytes"))
+    per = written(per, "hot-sizes")
+    many = per.where(F.col("strings") > MANY_STRINGS).select("g")
+    buckets = max(8, int(per.agg(F.sum("bytes")).first()[0] or 0) // BUCKET_BYTES)
+    few = strings.join(many, "g", "left_anti").withColumn("bucket", F.pmod(F.xxhash64("g"), F.lit(buckets)))
+    settled_ = few.groupBy("bucket").applyInArrow(_settle_strings(length), f"g long, raw binary, n long, runs {RUNS}")
+    # keys with very many strings: equal windows are grouped, and the answers go back window by window
+    wide = strings.join(many, "g", "left_semi")
+    places = F.explode(F.sequence(F.lit(0), F.octet_length("raw") - length))
+    windows = wide.select("g", "raw", "n", "least", places.alias("p")).withColumn("w", F.expr(f"substring(raw, p + 1, {length})"))
+    lows = windows.groupBy("w").agg(F.min("least").alias("low"), F.count("*").alias("n"))
+    left, right = salted(windows.withColumnRenamed("n", "rows"), lows, "w", "raw")
+    back = left.join(right, ["w", "salt"]).groupBy("g", "raw").agg(
+        F.max("rows").alias("n"), F.collect_list(F.struct(F.col("p").alias("a"), (F.col("p") + 1).alias("z"), "low")).cast(RUNS).alias("runs")
+    )
+    answers = written(settled_.unionByName(back), "hot-answers")
+    # a fragment finds its string by two hashes
+    named = lambda df: df.withColumn("h", F.xxhash64("g", "raw")).withColumn("h2", F.hash("raw", "g"))
+    left, right = salted(named(pieces).drop("g", "raw"), named(answers).drop("g", "raw"), "h")
+    met = left.join(right, ["h", "h2", "salt"]).select("id", "start", F.explode("runs").alias("r")).where("r.low < id")
+    return met.select("id", (F.col("start") + F.col("r.a")).cast("long").alias("lo"), (F.col("start") + F.col("r.z") + (length - 1)).cast("long").alias("hi"))
+
+
 def merged(ranges: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Maximal runs of a union of ranges."""
     out: list[list[int]] = []
@@ -284,9 +348,9 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
     rows = docs.select(F.col(f"`{doc_id}`").cast("long").alias("id"), body.alias("raw"))
     size = total_bytes(docs, text)
     digests = rows.select("id", F.unhex(F.md5("raw")).alias("md5")).where("id IS NOT NULL")
-    firsts = phase(digests.groupBy("md5").agg(F.min("id").alias("first")), "first-texts")
+    firsts = phase(digests.groupBy("md5").agg(F.min("id").alias("first"), F.count("*").alias("n")), "first-texts")
     long_rows = rows.where((F.octet_length("raw") >= length) & F.col("id").isNotNull())
-    lead = firsts.withColumnRenamed("md5", "md5_first")
+    lead = firsts.select(F.col("md5").alias("md5_first"), "first")
     unique = (
         long_rows.withColumn("md5", F.unhex(F.md5("raw")))
         .join(lead, (F.col("md5") == F.col("md5_first")) & (F.col("id") == F.col("first")))
@@ -312,16 +376,21 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
     listed = shared.select(F.col("id").alias("key_id"), "gs")
     # ids in the list are those of first texts, and an id names one text: the id alone finds it
     pieces = long_rows.join(listed, F.col("id") == F.col("key_id")).select("id", "raw", "gs")
-    pieces = pieces.mapInArrow(_emit_fragments(length), "g long, raw binary, id long, start long")
+    pieces = pieces.mapInArrow(_emit_fragments(length), "g long, raw binary, id long, start long").join(F.broadcast(hot), "g", "left")
+    pieces = written(pieces, "fragments")
+    cold = pieces.where("hot IS NULL").drop("hot")
     buckets = max(8, size // BUCKET_BYTES)
     gone = (
-        pieces.withColumn("bucket", F.pmod(F.xxhash64("g"), F.lit(buckets)))
+        cold.withColumn("bucket", F.pmod(F.xxhash64("g"), F.lit(buckets)))
         .groupBy("bucket")
         .applyInArrow(_settle_bucket(length), "id long, lo long, hi long")
+        .unionByName(_hot_ranges(pieces.where("hot").drop("hot"), length))
         .groupBy("id")
         .agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
     )
-    return firsts, phase(gone, "removed-ranges")
+    gone = phase(gone, "removed-ranges")
+    drop_written(pieces)
+    return firsts, gone
 
 
 def cut_documents(docs: DataFrame, kernel, schema: str, extra: list[str], doc_id: str = "doc_id", text: str = "text", length: int = MIN_LENGTH) -> DataFrame:
@@ -332,7 +401,8 @@ def cut_documents(docs: DataFrame, kernel, schema: str, extra: list[str], doc_id
     rows = docs.select(F.col(f"`{doc_id}`").cast("long").alias("__id"), body.alias("__raw"), *own)
     # copies have a smaller first id and no ranges of their own; one side, so the text moves once
     digests = docs.select(F.col(f"`{doc_id}`").cast("long").alias("id"), F.unhex(F.md5(body)).alias("m")).where("id IS NOT NULL")
-    late = digests.join(firsts, F.col("m") == F.col("md5")).where("id > first").select("id").distinct()
+    left, right = salted(digests.withColumnRenamed("m", "md5"), firsts, "md5")
+    late = left.join(right, ["md5", "salt"]).where("id > first").select("id").distinct()
     side = gone.select(F.col("id").alias("__side_id"), "ranges", F.lit(False).alias("copy")).unionByName(
         late.select(F.col("id").alias("__side_id"), F.lit(None).cast(gone.schema["ranges"].dataType).alias("ranges"), F.lit(True).alias("copy"))
     )

@@ -240,6 +240,21 @@ def test_suffix_dedup_equals_brute_force(spark, sf, odd_docs, empty_docs):
     assert suffix_dedup.without_repeats(empty_docs).count() == 0
 
 
+@pytest.mark.parametrize("many", [50_000, 3])
+def test_suffix_dedup_of_hot_passages(spark, monkeypatch, many):
+    rng = np.random.default_rng(12)
+    text = lambda n: "".join(rng.choice(list("abcdefgh "), n))
+    passage = text(130)
+    rows = [(i, text(60) + (passage if i % 2 else passage[:90] + "#" + passage[90:]) + text(40) + passage[:60]) for i in range(120)]
+    rows += [(500 + i, passage[: 50 + i]) for i in range(30)] + [(1000, None), (1001, "")]
+    monkeypatch.setattr(suffix_dedup, "HOT_SAMPLE", 1)
+    monkeypatch.setattr(suffix_dedup, "MANY_STRINGS", many)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+    got = {r["doc_id"]: tuple(r)[1:] for r in suffix_dedup.cut_documents(docs, suffix_dedup._digest_kernel(50), schema, []).collect()}
+    assert got == brute_repeats([(i, x or "") for i, x in rows])
+
+
 def test_equal_prefixes_group_equal_windows():
     rng = np.random.default_rng(0)
     text = np.append(rng.integers(1, 3, 300), 0).astype(np.uint8)
