@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -54,6 +56,7 @@ def total_bytes(df: DataFrame, text: str) -> int:
 
 
 HOT = 50_000
+FEW_EDGES = 300_000
 
 
 def salted(rows: DataFrame, side: DataFrame, on: str, by: str = "id") -> tuple[DataFrame, DataFrame]:
@@ -74,20 +77,47 @@ def _least_of(pairs: DataFrame, node: str, other: str) -> DataFrame:
     return left.join(right, [node, "salt"]).drop("salt")
 
 
+def _united(batches):
+    """Union-find over the edges of one task."""
+    root: dict = {}
+
+    def find(x):
+        top = x
+        while root[top] != top:
+            top = root[top]
+        while root[x] != top:
+            root[x], x = top, root[x]
+        return top
+
+    kinds = None
+    for b in batches:
+        kinds = b.schema.types
+        for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            root.setdefault(x, x)
+            root.setdefault(y, y)
+            x, y = find(x), find(y)
+            if x != y:
+                root[max(x, y)] = min(x, y)
+    if kinds:
+        nodes = list(root)
+        yield pa.RecordBatch.from_arrays([pa.array(nodes, kinds[0]), pa.array([find(x) for x in nodes], kinds[0])], names=["node", "root"])
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Connected components of ``edges(a, b)``: rows ``(node, root)``, root the smallest node.
 
-    Large-star and small-star contraction; every round is a written table, and the loop ends when
-    a round leaves the edge set as it was. Joins on a node are salted, so a hub is no single task. No edges give no
+    Up to ``FEW_EDGES`` edges (counted) are united in one task. Beyond that, large-star and small-star contraction; every round is
+    a written table, and the loop ends when a round leaves the edge set as it was. Joins on a node are salted, so a hub is no single task. No edges give no
     rows; nodes without edges are absent; null nodes are dropped.
     """
     cur = written(
         edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(),
         "edges",
     )
+    if cur.count() <= FEW_EDGES:
+        kind = cur.schema["a"].dataType.simpleString()
+        return cur.coalesce(1).mapInArrow(_united, f"node {kind}, root {kind}")
     seen = None
-    if cur.isEmpty():
-        return cur.select(F.col("a").alias("node"), F.col("b").alias("root"))
     while True:
         # large star: larger neighbours of u go to the smallest one
         both = cur.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(
@@ -117,6 +147,49 @@ def components(edges: DataFrame) -> DataFrame:
     )
 
 
+BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+TEXT_ROWS = 1000
+
+
+def short_batches(spark: SparkSession) -> None:
+    """Rows that hold whole texts go to Python at most ``TEXT_ROWS`` at a time, in this session from now on (a setting
+    that may change at run time): both sides of the pipe hold a batch, and 10,000 texts are tens of megabytes."""
+    if int(spark.conf.get(BATCH_ROWS, None) or 10_000) > TEXT_ROWS:
+        spark.conf.set(BATCH_ROWS, str(TEXT_ROWS))
+
+
+def trimmed(run):
+    """``run`` over batches, after which the Python worker gives free memory back; it lives on for other tasks."""
+
+    def again(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (OSError, AttributeError):  # another C library
+                pass
+
+    return again
+
+
+def written_in_batches(df: DataFrame, name: str, rows: int) -> DataFrame:
+    """``written``, with at most ``rows`` rows in an Arrow batch: for rows of many kilobytes."""
+    spark = df.sparkSession
+    before = spark.conf.get(BATCH_ROWS, None)
+    spark.conf.set(BATCH_ROWS, str(rows))
+    try:
+        return written(df, name)
+    finally:
+        if before is None:
+            spark.conf.unset(BATCH_ROWS)
+        else:
+            spark.conf.set(BATCH_ROWS, before)
+
+
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 

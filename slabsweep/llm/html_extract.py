@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import written
+from .common import short_batches, trimmed, written
 
 SAMPLE = 12
 CONSTANT = 3
@@ -447,7 +447,7 @@ def _mark_kernel(batches):
 
 def templates(keyed: DataFrame) -> DataFrame:
     """Rows ``(host, template)`` from all pages ``(host, html)``: the marks of a host's template, as text."""
-    seen = keyed.mapInArrow(_mark_kernel, "host string, story long, path long, mark long").distinct()
+    seen = keyed.mapInArrow(trimmed(_mark_kernel), "host string, story long, path long, mark long").distinct()
     each = seen.groupBy("host", "path", "mark").agg(F.count("*").alias("n"))
     most = each.groupBy("host", "path").agg(F.max_by("mark", "n").alias("mark"), F.max("n").alias("n"), F.sum("n").alias("shown"))
     most = most.where((F.col("n") >= CONSTANT) & (2 * F.col("n") > F.col("shown")))
@@ -509,6 +509,7 @@ def wrappers(pages: DataFrame, url: str = "url", html: str = "html", sample: int
 def main_text(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
     """Rows ``(id, url, text)`` for every row of ``pages``."""
     kind = pages.schema[page_id].dataType.simpleString()
+    short_batches(pages.sparkSession)
     rows = pages.select(F.col(f"`{page_id}`").alias("id"), F.col(f"`{html}`").alias("html"), F.col(f"`{url}`").alias("url"), _host(url).alias("host"))
     hosts = _hosts(rows.where("html <> ''").select("host", F.xxhash64("html").alias("r")))
     made = written(wrappers(pages, url, html, hosts=hosts), "wrappers")
@@ -517,7 +518,7 @@ def main_text(pages: DataFrame, page_id: str = "page_id", url: str = "url", html
         joined = rows.join(F.broadcast(made), "host", "left")
     else:
         joined = _salted(rows.withColumn("r", F.xxhash64("html")), made, hosts)
-    return joined.select("id", "html", "wrapper", "url").mapInArrow(_apply, f"id {kind}, text string, url string")
+    return joined.select("id", "html", "wrapper", "url").mapInArrow(trimmed(_apply), f"id {kind}, text string, url string")
 
 
 def html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -25,6 +25,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import short_batches, trimmed
+
 SAMPLE_DOCS = 1200
 SAMPLE_SPANS = 24
 TRAINED = 56  # bytes of a span to learn from
@@ -32,7 +34,7 @@ STEPS = 450
 BATCH = 160
 SPAN = 120
 CONTEXT = 8
-ROWS = 2048  # spans that go through the network together
+ROWS = 1024  # spans that go through the network together
 HIDDEN = 12
 EMBED = 12
 RATE = 0.02
@@ -249,8 +251,8 @@ def train(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str
     # equal rows are drawn once, and the smallest hashes are taken: no order of rows matters
     few = drawn.dropDuplicates(["r", "id", "lang"]).orderBy("r", "id", "lang").limit(SAMPLE_DOCS)
     # one task fits the network: the sample is bounded, and so is what comes back
-    cut = few.select("text", "lang").mapInArrow(_cut_kernel, "raw binary, lang string")
-    got = cut.coalesce(1).mapInArrow(_fit_sample, "net binary").collect()
+    cut = few.select("text", "lang").mapInArrow(trimmed(_cut_kernel), "raw binary, lang string")
+    got = cut.coalesce(1).mapInArrow(trimmed(_fit_sample), "net binary").collect()
     return pickle.loads(got[0]["net"]) if got else None
 
 
@@ -293,7 +295,8 @@ def predict(docs: DataFrame, net: BiGRU | None, doc_id: str = "doc_id", text: st
     """Rows ``(id, held_out, lang_pred, score)`` for every row of ``docs``; only the text is read."""
     kind = docs.schema[doc_id].dataType.simpleString()
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text"), held_out(doc_id).alias("held_out"))
-    return picked.mapInArrow(_kernel(net), f"id {kind}, held_out boolean, lang_pred string, score double")
+    short_batches(docs.sparkSession)
+    return picked.mapInArrow(trimmed(_kernel(net)), f"id {kind}, held_out boolean, lang_pred string, score double")
 
 
 def accepted(docs: DataFrame, least: float = LEAST, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> DataFrame:
@@ -313,7 +316,8 @@ def accepted(docs: DataFrame, least: float = LEAST, doc_id: str = "doc_id", text
                 stays = [g[0] != UNKNOWN and g[1] >= least for g in label(net, texts)]
             yield b.filter(pa.array(stays, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    short_batches(docs.sparkSession)
+    return docs.mapInArrow(trimmed(run), docs.schema)
 
 
 def language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from slabsweep.operators.scan import place
 
-from .common import total_bytes
+from .common import short_batches, total_bytes, trimmed
 
 LENGTH = 4096
 END = 2
@@ -38,7 +38,7 @@ SAMPLE = 64
 MAX_SHARDS = 16_384
 SEED = 11
 K1, B = 1.2, 0.75
-TABLE_WORDS = 1_000_000
+TABLE_WORDS = 250_000  # of a Python worker, which keeps them for its next tasks
 # Characters whose normal form and lower case do not depend on their neighbours.
 PLAIN = regex.compile(r"[\x21-\x7e\xa1-\xff]+")
 
@@ -153,7 +153,7 @@ def _cuts(picked: DataFrame, tokenizer: str, shards: int) -> list[np.ndarray]:
     share = min(1.0, SAMPLE * shards / max(1, n))
     drawn = picked.where(F.pmod(F.xxhash64("id", "text", F.lit(7)), F.lit(1 << 30)) < int(share * (1 << 30)))
     # bounded: at most MAX_SHARDS times SAMPLE rows of four numbers, twice that for repeated rows
-    rows = drawn.mapInArrow(_encoder(tokenizer, None, 1), "one long, two long, own long, size long").limit(2 * SAMPLE * shards + 1000).toPandas()
+    rows = drawn.mapInArrow(trimmed(_encoder(tokenizer, None, 1)), "one long, two long, own long, size long").limit(2 * SAMPLE * shards + 1000).toPandas()
     rows = rows.sort_values(["one", "two", "own"])
     if rows.empty:
         return [np.zeros(0, np.int64)] * 3
@@ -248,12 +248,13 @@ def _packer(length: int):
 def packed(docs: DataFrame, tokenizer: str, doc_id: str = "doc_id", text: str = "text", length: int = LENGTH) -> DataFrame:
     """One row per piece: ``id, start, length, ids_crc32, doc_tokens, sequence_id, offset``."""
     kind = docs.schema[doc_id].dataType.simpleString()
+    short_batches(docs.sparkSession)
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text"))
     shards = max(1, round(total_bytes(picked, "text") / SHARD_BYTES))
     # beyond MAX_SHARDS a stretch of the order is dealt to several shards by hash
     parts = -(-shards // MAX_SHARDS)
     cuts = _cuts(picked, tokenizer, shards // parts)
-    dealt = picked.mapInArrow(_encoder(tokenizer, cuts, parts), f"id {kind}, ids binary, mix long, shard long")
+    dealt = picked.mapInArrow(trimmed(_encoder(tokenizer, cuts, parts)), f"id {kind}, ids binary, mix long, shard long")
     out = f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     return dealt.groupBy("shard").applyInArrow(_packer(length), out)
 

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import drop_written, phase, salted, total_bytes, written
+from .common import drop_written, phase, salted, short_batches, total_bytes, trimmed, written
 
 MIN_LENGTH = 50
 GRAM = 22
@@ -359,9 +359,9 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
     # hot keys: from a sample of documents, at most HOT_SHARE times the keys of one document
     sampled = long_rows.where(F.pmod(F.xxhash64(F.col("id"), F.lit(1)), F.lit(HOT_SAMPLE)) == 0)
     n = sampled.count()
-    hot = sampled.mapInArrow(_emit_keys(length), "g long, id long").groupBy("g").agg(F.countDistinct("id").alias("n"))
+    hot = sampled.mapInArrow(trimmed(_emit_keys(length)), "g long, id long").groupBy("g").agg(F.countDistinct("id").alias("n"))
     hot = written(hot.where(F.col("n") >= max(HOT_COUNT, n // HOT_SHARE)).select("g", F.lit(True).alias("hot")), "hot-keys")
-    keys = unique.mapInArrow(_emit_keys(length), "g long, id long").join(F.broadcast(hot), "g", "left")
+    keys = unique.mapInArrow(trimmed(_emit_keys(length)), "g long, id long").join(F.broadcast(hot), "g", "left")
     salt = F.when(F.col("hot"), F.pmod(F.xxhash64("id"), F.lit(SALTS))).otherwise(F.lit(-1))
     by_key = Window.partitionBy("g", "salt")
     shared = (
@@ -376,7 +376,7 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
     listed = shared.select(F.col("id").alias("key_id"), "gs")
     # ids in the list are those of first texts, and an id names one text: the id alone finds it
     pieces = long_rows.join(listed, F.col("id") == F.col("key_id")).select("id", "raw", "gs")
-    pieces = pieces.mapInArrow(_emit_fragments(length), "g long, raw binary, id long, start long").join(F.broadcast(hot), "g", "left")
+    pieces = pieces.mapInArrow(trimmed(_emit_fragments(length)), "g long, raw binary, id long, start long").join(F.broadcast(hot), "g", "left")
     pieces = written(pieces, "fragments")
     cold = pieces.where("hot IS NULL").drop("hot")
     buckets = max(8, size // BUCKET_BYTES)
@@ -395,6 +395,7 @@ def removed_ranges(docs: DataFrame, doc_id: str, text: str, length: int = MIN_LE
 
 def cut_documents(docs: DataFrame, kernel, schema: str, extra: list[str], doc_id: str = "doc_id", text: str = "text", length: int = MIN_LENGTH) -> DataFrame:
     """Every row of ``docs`` with its removed ranges, handed to ``kernel`` (id, raw, copy, ranges, extra)."""
+    short_batches(docs.sparkSession)
     firsts, gone = removed_ranges(docs, doc_id, text, length)
     body = F.coalesce(F.col(f"`{text}`"), F.lit("")).cast("binary")
     own = [F.col(f"`{c}`").alias(f"__x{k}") for k, c in enumerate(extra)]
@@ -408,7 +409,7 @@ def cut_documents(docs: DataFrame, kernel, schema: str, extra: list[str], doc_id
     )
     joined = rows.join(side, F.col("__id") == F.col("__side_id"), "left")
     picked = joined.select("__id", "__raw", F.coalesce("copy", F.lit(False)), "ranges", *[f"__x{k}" for k in range(len(extra))])
-    return picked.mapInArrow(kernel, schema)
+    return picked.mapInArrow(trimmed(kernel), schema)
 
 
 def _digest_kernel(length: int):

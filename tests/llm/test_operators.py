@@ -517,9 +517,13 @@ def test_embedding_tiles_find_the_same(spark, monkeypatch):
     assert all(r["n_links"] <= 119 and r["component"] == 0 for r in got) and sum(r["n_links"] for r in got) >= 0.9 * 120 * 119
 
 
+@pytest.mark.parametrize("few", [0, 300_000])
 @pytest.mark.parametrize("edges, want", [([], {}), ([(3, 1), (1, 2), (7, 9), (9, 8), (3, 2)], {1: 1, 2: 1, 3: 1, 7: 7, 8: 7, 9: 7}), ([(i, i + 1) for i in range(20)], {i: 0 for i in range(21)})])
-def test_components(spark, edges, want):
+def test_components(spark, monkeypatch, edges, want, few):
+    from slabsweep.llm import common
     from slabsweep.llm.common import components
 
+    monkeypatch.setattr(common, "FEW_EDGES", few)
+    monkeypatch.setattr(common, "HOT", 5)
     df = spark.createDataFrame(edges or [(0, 0)], "a long, b long").where(F.lit(bool(edges)))
     assert {r["node"]: r["root"] for r in components(df).collect()} == want
