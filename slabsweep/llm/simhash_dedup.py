@@ -17,9 +17,10 @@ groups are one source of candidates; ``SAMPLES`` keys, each made of the least sh
 orders, are another: texts of similarity 0.8 share a key with probability above 0.99. A pair that shares a key is looked at if
 its sketches of ``BITS`` bits (one bit of the least shingle under each of as many orders) differ in at most ``APART`` of them;
 two texts of 0.8 differ in 13 of 128 on average and in more than 35 with a probability below 10^-9. Texts are compared over
-their whole shingle sets, and every pair of 0.8 or more is a link. Members of a group are first compared with its
-first document, then with a member outside the group's largest component, as long as that halves what
-is outside; in the end every pair of a group that is still in two components is compared.
+their whole shingle sets (hashes of 64 bits), and a pair of 0.8 or more is a link. A member is first compared with the smallest of the
+first documents of its groups, then with the others it is not yet tied to. In the end every pair of a group that is still in two
+components is compared: in small groups pair by pair, in groups of more than ``SMALL`` members tile by tile, where
+postings of a tile's shingles count all its similarities to a member at once. No pair that could tie two components is left out.
 """
 
 from __future__ import annotations
@@ -32,7 +33,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, salted, written
+from .common import components, salted, short_batches, trimmed, written, written_in_batches
 
 SEED = 42
 SHINGLE = 3
@@ -46,6 +47,10 @@ SAMPLES = 8
 DRAWN = 3
 BITS = 128
 APART = 35
+SMALL = 48
+BATCH = 256
+TILE = 2048
+TILE_SHINGLES = 1 << 20
 
 
 def _digests(text: str | None, shingle: int):
@@ -82,7 +87,8 @@ def fingerprints(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
     """Rows ``(id, fp)`` for every row of ``docs``."""
     kind = docs.schema[doc_id].dataType.simpleString()
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text"))
-    return picked.mapInArrow(_kernel, f"id {kind}, fp long")
+    short_batches(docs.sparkSession)
+    return picked.mapInArrow(trimmed(_kernel), f"id {kind}, fp long")
 
 
 def _syndrome(x: Column) -> Column:
@@ -188,7 +194,7 @@ def _set_kernel(batches):
 def _similarity_kernel(batches):
     held, of_held = None, None
     for b in batches:
-        near, apart = [], []
+        near = []
         for own, first in zip(b.column(2), b.column(3)):
             raw = first.as_buffer()
             if held is None or held != raw:
@@ -196,17 +202,20 @@ def _similarity_kernel(batches):
             mine = np.frombuffer(own.as_buffer(), np.uint64)
             both = len(np.intersect1d(mine, of_held, assume_unique=True))
             near.append(both >= NEAR * (len(mine) + len(of_held) - both))
-            apart.append(1 - both / max(1, len(mine) + len(of_held) - both))
-        cols = [b.column(0), b.column(1), pa.array(near, pa.bool_()), pa.array(apart, pa.float64())]
-        yield pa.RecordBatch.from_arrays(cols, names=["a", "b", "near", "apart"])
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(near, pa.bool_())], names=["a", "b", "near"])
 
 
 def _compared(pairs: DataFrame, sets: DataFrame, kind: str) -> DataFrame:
-    """Rows ``(a, b, near, apart)`` of the pairs ``(id, first)``: similarity ``NEAR`` or not, and one less the similarity."""
+    """Rows ``(a, b, near)`` of the pairs ``(id, first)``: similarity ``NEAR`` or not."""
     firsts = sets.withColumnRenamed("own", "first_own").withColumnRenamed("id", "first")
     sizes = pairs.groupBy("first").agg(F.count("*").alias("n"))
-    left, right = salted(pairs.join(sets, "id"), firsts.join(sizes, "first"), "first")
-    return left.join(right, ["first", "salt"]).select("id", "first", "own", "first_own").mapInArrow(_similarity_kernel, f"a {kind}, b {kind}, near boolean, apart double")
+    left, right = salted(pairs.join(sets.hint("merge"), "id"), firsts.hint("merge").join(sizes, "first"), "first")
+    return left.join(right.hint("merge"), ["first", "salt"]).select("id", "first", "own", "first_own").mapInArrow(trimmed(_similarity_kernel), f"a {kind}, b {kind}, near boolean")
+
+
+def _found(pairs: DataFrame, sets: DataFrame, kind: str) -> DataFrame:
+    """The pairs of similarity ``NEAR``, written; a row holds two whole sets, so batches are short."""
+    return written_in_batches(_compared(pairs, sets, kind).where("near").select("a", "b").distinct(), "near-links", BATCH)
 
 
 def _alike(a0: str, a1: str, b0: str, b1: str) -> Column:
@@ -214,52 +223,83 @@ def _alike(a0: str, a1: str, b0: str, b1: str) -> Column:
     return F.bit_count(F.col(a0).bitwiseXOR(F.col(b0))) + F.bit_count(F.col(a1).bitwiseXOR(F.col(b1))) <= APART
 
 
-def _completed(members: DataFrame, pairs: DataFrame, links_: DataFrame, sets: DataFrame, kind: str) -> DataFrame:
-    """All links inside the groups ``members`` that join components, given the links of ``pairs``.
-
-    ``members`` has ``key, id, size, b0, b1`` and ``apart``, the distance (one less the similarity) from the group's first.
+def _tied(groups: DataFrame, links_: DataFrame) -> DataFrame:
+    """``groups`` (with ``id``) with the component of every member under the links so far."""
+    cc = written(components(links_), "near-tied")
+    return groups.join(cc, groups.id == cc.node, "left").withColumn("component", F.coalesce("root", "id")).drop("node", "root")
+
+
+def _tile_kernel(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+    """Links between the askers and the others of one tile: for an asker one link to every component it meets."""
+    asks = table.column("asks").to_numpy()
+    names, comps = table.column("id"), table.column("component").to_pylist()
+    sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in table.column("own")]
+    sizes = np.array([len(x) for x in sets])
+    held = np.flatnonzero(~asks)
+    a, b = [], []
+    if len(held):
+        words = np.concatenate([sets[k] for k in held])
+        owner = np.repeat(np.arange(len(held)), sizes[held])
+        order = np.argsort(words, kind="stable")
+        words, owner = words[order], owner[order]
+        for x in np.flatnonzero(asks):
+            lo, hi = np.searchsorted(words, sets[x], "left"), np.searchsorted(words, sets[x], "right")
+            n = hi - lo
+            at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            both = np.bincount(owner[at], minlength=len(held))
+            near = held[both >= NEAR * (sizes[x] + sizes[held] - both)]
+            met = {comps[y]: y for y in near if comps[y] != comps[x]}
+            a += [x] * len(met)
+            b += list(met.values())
+    return pa.table({"a": names.take(pa.array(a, pa.int64())), "b": names.take(pa.array(b, pa.int64()))})
+
+
+def _completed(members: DataFrame, links_: DataFrame, done: DataFrame, sets: DataFrame, kind: str) -> DataFrame:
+    """Links inside the groups ``members`` that tie components, beyond those of ``links_``; pairs ``done`` are known.
+
+    ``members`` has ``key, id, size, b0, b1, n``. In every group the members outside its largest component are asked for.
     """
-    outside = None
-    carried = ["id", "size", "b0", "b1", "apart"]
-    while True:
-        cc = components(links_)
-        at = members.join(cc, members.id == cc.node, "left").select("key", *carried, F.coalesce("root", "id").alias("component"))
-        at = written(at, "near-placed")
-        parts = at.groupBy("key", "component").agg(F.count("*").alias("m"))
-        parts = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("parts"), F.max(F.struct("m", "component")).alias("largest"))
-        several = written(parts.where("parts > 1").select("key", "n", F.col("largest.component").alias("most")), "near-open")
-        # members of groups with several components, and of these the ones outside the largest
-        left, right = salted(at, several, "key")
-        opened = written(left.join(right, ["key", "salt"]).drop("salt").join(several.select("key", "n"), "key"), "near-opened")
-        rest = opened.where("component <> most")
-        many = rest.count()
-        if not many:
-            return links_
-        last = outside is not None and 2 * many > outside
-        if not last:
-            rest = rest.groupBy("key").agg(F.min(F.struct(*carried, "component", "n", "most")).alias("r")).select("key", "r.*")
-        right = rest.select("key", F.col("id").alias("first"), F.col("size").alias("size2"), F.col("b0").alias("c0"), F.col("b1").alias("c1"), F.col("apart").alias("apart2"), F.col("component").alias("component2"), "n")
-        left, right = salted(opened.drop("n"), right, "key")
-        both = left.join(right, ["key", "salt"]).where("component <> component2")
-        # no pair of 0.8 differs more in size, or (the distance is a metric) in its distance from the group's first;
-        # of two members outside the largest component the pair is taken once
-        both = both.where(F.least("size", "size2") >= NEAR * F.greatest("size", "size2")).where(_alike("b0", "b1", "c0", "c1"))
-        both = both.where(F.coalesce(F.abs(F.col("apart") - F.col("apart2")) <= 1 - NEAR + 1e-9, F.lit(True)))
-        both = both.where("component = most or id > first") if last else both
-        new = both.select("id", "first").distinct()
-        done = pairs.unionByName(pairs.select(F.col("first").alias("id"), F.col("id").alias("first")))
-        new = written(new.join(done, ["id", "first"], "left_anti"), "near-pairs")
-        links_ = links_.unionByName(written(_compared(new, sets, kind).where("near").select("a", "b"), "near-links"))
-        if last:
-            return links_
-        pairs, outside = pairs.unionByName(new), many
+    at = written(_tied(members.where("n > 2"), links_), "near-placed")
+    parts = at.groupBy("key", "component").agg(F.count("*").alias("m"), F.sum("size").alias("s"))
+    parts = parts.groupBy("key").agg(
+        F.count("*").alias("parts"), F.max(F.struct("m", "component")).alias("largest"), F.sum("m").alias("m"), F.sum("s").alias("s"),
+        F.max_by("s", F.struct("m", "component")).alias("largest_s"),
+    )
+    tiles = lambda m, s: F.greatest(F.ceil(m / TILE), F.ceil(s / TILE_SHINGLES), F.lit(1)).cast("int")
+    several = parts.where("parts > 1").select(
+        "key", F.col("m").alias("n"), F.col("largest.component").alias("most"), tiles(F.col("m"), F.col("s")).alias("tiles"),
+        tiles(F.col("m") - F.col("largest.m"), F.col("s") - F.col("largest_s")).alias("asker_tiles"),
+    )
+    several = written(several, "near-open")
+    left, right = salted(at.drop("n"), several.withColumn("members", F.col("n")), "key")
+    opened = written(left.join(right, ["key", "salt"]).drop("salt"), "near-opened")
+    # small groups: pairs of members of different components, one of them outside the largest
+    small = opened.where(F.col("members") <= SMALL)
+    other = small.where("component <> most").select("key", F.col("id").alias("first"), F.col("size").alias("size2"), F.col("b0").alias("c0"), F.col("b1").alias("c1"), F.col("component").alias("component2"))
+    both = small.join(other, "key").where("component <> component2 and (component = most or id > first)")
+    both = both.where(F.least("size", "size2") >= NEAR * F.greatest("size", "size2")).where(_alike("b0", "b1", "c0", "c1"))
+    back = done.unionByName(done.select(F.col("first").alias("id"), F.col("id").alias("first")))
+    new = written(both.select("id", "first").distinct().join(back, ["id", "first"], "left_anti"), "near-pairs")
+    found = _found(new, sets, kind)
+    # large groups: tiles of members by tiles of those outside the largest component
+    large = opened.where(F.col("members") > SMALL).join(sets, "id")
+    spread = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    own = F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int")
+    asker = F.pmod(F.xxhash64("id", F.lit(1)), F.col("asker_tiles")).cast("int")
+    shown = large.withColumn("x", spread(F.col("asker_tiles"))).withColumn("y", own).withColumn("asks", F.lit(False))
+    asked = large.where("component <> most").withColumn("x", asker).withColumn("y", spread(F.col("tiles"))).withColumn("asks", F.lit(True))
+    rows = shown.unionByName(asked).select("key", "x", "y", "asks", "id", "component", "own")
+    tiled = written(rows.groupBy("key", "x", "y").applyInArrow(_tile_kernel, f"a {kind}, b {kind}"), "near-tiles")
+    return links_.unionByName(found).unionByName(tiled)
 
 
 def _near_classes(docs: DataFrame, doc_id: str, text: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     """``(sig, classes, links)``: sketches of all rows, one row for equal shingle sets, and links between class ids."""
     kind = docs.schema[doc_id].dataType.simpleString()
+    short_batches(docs.sparkSession)
     picked = docs.select(F.col(f"`{doc_id}`").alias("id"), F.col(f"`{text}`").alias("text")).where("id is not null")
-    sig = written(picked.mapInArrow(_sketch_kernel, f"id {kind}, fp long, same binary, size long, keys array<long>, b0 long, b1 long"), "near-sketch")
+    sketch = picked.mapInArrow(trimmed(_sketch_kernel), f"id {kind}, fp long, same binary, size long, keys array<long>, b0 long, b1 long")
+    sig = written(sketch, "near-sketch")
     # equal sets have equal sizes, keys and sketches; their fingerprints may differ, as repeats count there
     one = [F.min("id").alias("id"), F.min("fp").alias("fp"), F.count("*").alias("n"), *(F.first(c).alias(c) for c in ("size", "keys", "b0", "b1"))]
     classes = written(sig.groupBy("same").agg(*one), "near-classes")
@@ -271,20 +311,19 @@ def _near_classes(docs: DataFrame, doc_id: str, text: str) -> tuple[DataFrame, D
     drawn = classes.select(F.explode("keys").alias("key"), *about).unionByName(met)
     firsts = drawn.groupBy("key").agg(F.min(F.struct("id", "b0", "b1")).alias("f"), F.count("*").alias("n")).where("n > 1")
     firsts = written(firsts.select("key", F.col("f.id").alias("first"), F.col("f.b0").alias("c0"), F.col("f.b1").alias("c1"), "n"), "near-firsts")
-    left, right = salted(drawn, firsts, "key")
-    members = written(left.join(right, ["key", "salt"]).drop("salt"), "near-members")
-    sets = picked.join(members.select("id").distinct(), "id", "left_semi").mapInArrow(_set_kernel, f"id {kind}, own binary")
+    left, right = salted(drawn, firsts.withColumn("members", F.col("n")), "key")
+    members = written(left.join(right, ["key", "salt"]).drop("salt").withColumnRenamed("members", "n"), "near-members")
+    sets = picked.join(members.select("id").distinct().hint("merge"), "id", "left_semi").mapInArrow(trimmed(_set_kernel), f"id {kind}, own binary")
     sets = written(sets, "near-sets")
-    pairs = members.where("id <> first").where(_alike("b0", "b1", "c0", "c1")).select("id", "first").distinct()
-    pairs = written(pairs, "near-pairs")
-    seen = _compared(pairs, sets, kind).groupBy("a", "b")
-    seen = written(seen.agg(F.max("near").alias("near"), F.min("apart").alias("apart"), F.max("apart").alias("most")), "near-compared")
-    links_ = seen.where("near").select("a", "b")
-    # an id with several texts has no single distance
-    known = seen.where("apart = most").select(F.col("a").alias("id"), F.col("b").alias("first"), "apart")
-    apart = F.when(F.col("id") == F.col("first"), 0.0).otherwise(F.col("apart"))
-    placed = members.join(known, ["id", "first"], "left").select("key", *about, apart.alias("apart"))
-    links_ = _completed(written(placed, "near-members"), pairs, links_, sets, kind)
+    alike = members.where("id <> first").where(_alike("b0", "b1", "c0", "c1")).select("id", "first").distinct()
+    # one comparison for every member, then the others that could still tie components
+    pairs = written(alike.groupBy("id").agg(F.min("first").alias("first")), "near-pairs")
+    links_ = _found(pairs, sets, kind)
+    tied = _tied(alike.join(pairs, ["id", "first"], "left_anti"), links_)
+    more = _tied(tied.select(F.col("first").alias("id"), F.col("id").alias("other"), F.col("component").alias("own")), links_)
+    more = written(more.where("own <> component").select(F.col("other").alias("id"), F.col("id").alias("first")), "near-pairs")
+    links_ = links_.unionByName(_found(more, sets, kind))
+    links_ = _completed(members.select("key", *about, "n"), links_, pairs.unionByName(more), sets, kind)
     # an id with several texts ties their classes together
     torn = sig.groupBy("id").agg(F.min("same").alias("a"), F.max("same").alias("z")).where("a <> z").select("id")
     torn = sig.join(torn, "id", "left_semi").select("id", "same").distinct()

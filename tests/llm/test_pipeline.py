@@ -3,6 +3,7 @@
 import random
 
 import corpus_pipeline
+import pytest
 from slabsweep.llm import quality_rules, simhash_dedup
 
 
@@ -41,7 +42,10 @@ def test_stages(spark, sf):
     assert {r["doc_id"] for r in cut} == firsts and all(r["n_chars"] == len(r["text"]) for r in cut)
 
 
-def test_near_groups_of_templates_and_chains(spark):
+@pytest.mark.parametrize("small, tile", [(48, 2048), (2, 7)])
+def test_near_groups_of_templates_and_chains(spark, monkeypatch, small, tile):
+    monkeypatch.setattr(simhash_dedup, "SMALL", small)
+    monkeypatch.setattr(simhash_dedup, "TILE", tile)
     rng = random.Random(1)
     fresh = lambda n: [f"w{rng.randrange(10**9)}" for _ in range(n)]
     template, rows = fresh(400), []
