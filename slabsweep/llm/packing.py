@@ -34,11 +34,11 @@ from .common import short_batches, total_bytes, trimmed
 LENGTH = 4096
 END = 2
 SHARD_BYTES = 6_000_000
-SAMPLE = 64
+SAMPLE = 24
 MAX_SHARDS = 16_384
 SEED = 11
 K1, B = 1.2, 0.75
-TABLE_WORDS = 250_000  # of a Python worker, which keeps them for its next tasks
+TABLE_WORDS = 800_000  # of a Python worker, which keeps them for its next tasks
 # Characters whose normal form and lower case do not depend on their neighbours.
 PLAIN = regex.compile(r"[\x21-\x7e\xa1-\xff]+")
 
@@ -112,7 +112,7 @@ def _races() -> tuple[np.ndarray, np.ndarray]:
     """Exponential races of all ids: the winner among a document's ids is a min-hash weighted by their rarity."""
     rng = np.random.default_rng(SEED)
     rarity = (np.arange(65536) / 65536 + 0.01) ** 4
-    first, second = (-np.log(rng.random(65536)) / rarity for _ in range(2))
+    first, second = ((-np.log(rng.random(65536)) / rarity).astype(np.float32) for _ in range(2))
     first[END] = second[END] = np.inf  # every document has it
     return first, second
 
