@@ -108,7 +108,7 @@ def _exchanged(h: DataFrame, v: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def _pieces(h: DataFrame, v: DataFrame, leaves: int, d: int, k_prime: int | None, tuning: Tuning):
-    """Pieces of the heavy horizontals; the located segments, borders and shape they were made with."""
+    """Pieces of the heavy horizontals; the crossings of all, the located segments, borders and shape they were made with."""
     h, v = scan.steady(h), scan.steady(v)
     per = settled(crossings(h, v, leaves, tuning))
     n = h.count() + v.count()
@@ -119,7 +119,7 @@ def _pieces(h: DataFrame, v: DataFrame, leaves: int, d: int, k_prime: int | None
     hl, vl, borders = sweep.locate(h, v, leaves, n)
     vl = settled(vl)
     hl = settled(hl.join(big, "hid", "left_semi"))
-    return settled(materialise(hl, settled(cuts(hl, vl, k_prime, at, tuning)))), big, vl, borders, at, k_prime
+    return settled(materialise(hl, settled(cuts(hl, vl, k_prime, at, tuning)))), per, big, vl, borders, at, k_prime
 
 
 def heavy(h: DataFrame, v: DataFrame, leaves: int, d: int = 4, axis: str = "h", k_prime: int | None = None, tuning: Tuning = report.TUNING) -> DataFrame:
@@ -131,9 +131,9 @@ def heavy(h: DataFrame, v: DataFrame, leaves: int, d: int = 4, axis: str = "h",
     if axis == "v":
         h, v = _exchanged(h, v)
     h, v = settled(h), settled(v)
-    pieces, big, vl, _, at, k_prime = _pieces(h, v, leaves, d, k_prime, tuning)
+    pieces, per, big, vl, _, at, k_prime = _pieces(h, v, leaves, d, k_prime, tuning)
     cut = piece_counts(pieces, vl, at, tuning).withColumn("heavy", F.lit(True))
-    whole = crossings(h, v, leaves, tuning).join(big, "hid", "left_anti").join(h, "hid")
+    whole = per.join(big, "hid", "left_anti").join(h, "hid")
     none = F.lit(None).cast("long")
     whole = whole.select("hid", F.lit(0).alias("piece"), "y", none.alias("leaf_lo"), none.alias("leaf_hi"), "x1", "x2", "k", F.lit(False).alias("heavy"))
     return cut.unionByName(whole).withColumn("k_prime", F.lit(k_prime))
@@ -147,7 +147,7 @@ def light_verticals(h: DataFrame, v: DataFrame, workers: int, k_prime: int | Non
     """
     v = settled(v.withColumn("__row", F.monotonically_increasing_id()))
     rows = v.select(F.col("__row").alias("vid"), "x", "y1", "y2")
-    pieces, big, _, borders, _, _ = _pieces(*_exchanged(h, rows), workers, d, k_prime, tuning)
+    pieces, _, big, _, borders, _, _ = _pieces(*_exchanged(h, rows), workers, d, k_prime, tuning)
     whole = v.join(big, F.col("__row") == F.col("hid"), "left_anti").select("vid", "x", "y1", "y2")
     if not borders:
         return whole
