@@ -1,16 +1,18 @@
 """Near-duplicate vectors by counting collisions of sorted one-dimensional projections.
 
-Equal vectors are one class. Classes meet in cells: each of several tables cuts ``bits`` projections
-at the sample mean, and vectors on the same side of all cuts share a cell; ``bits`` grows with the
-logarithm of the number of classes, so cells keep their size. Inside a cell every one of
-``PROJECTIONS`` further projections is sorted, a window of fixed half-width is laid around each vector, and
-the windows that hold a pair are counted. Pairs that reach the count are verified in double precision.
-
-Window, count and number of tables are calibrated for recall: pairs at exactly the threshold, made from
-a bounded sample (``SAMPLE`` vectors), must reach the count with ``COUNT_RECALL``; they, and the pairs
-that link inside the sample, must share a cell of some table with ``RECALL``. If ``TABLES`` tables do not reach it, cells are
-made wider by one cut, until they do: without any cut all vectors share one cell, which is compared exactly, tile by tile. So
-the recall of the sample is always reached; crowded data cost more, not links. A pair belongs to the first table in which it shares a cell, so sums
+Equal vectors are one class. Classes meet in cells: each of several tables takes the signs of ``bits`` random
+projections, and vectors with equal signs share a cell; ``bits`` grows with the logarithm of the number of classes, so cells
+keep their size. Inside a cell every one of ``PROJECTIONS`` further, mutually orthogonal projections is sorted, a window of fixed
+half-width is laid around each vector, and the windows that hold a pair are counted. Pairs that reach the count are verified in
+double precision.
+
+No number is learned from the data, only the number of classes is counted (over all of them). Window and count lose no pair: a link spans a chord of at most
+``sqrt(2 - 2 * threshold)``, the squares of its orthogonal projections sum to no more than the square of the chord, so at most
+``MISSES`` of them can exceed the half-width ``chord / sqrt(MISSES + 1)``. Two vectors at the threshold angle have equal signs in one projection
+with probability ``1 - angle / pi`` wherever they lie, so there are as many tables as let a pair at the threshold share a
+cell of some table with probability ``RECALL`` (closer pairs: with more), over the draw of the projections, for every pair of every
+data set. If that takes more than ``TABLES`` tables, cells have fewer bits; up to ``TILE`` classes are one cell, which is exact.
+Crowded data (vectors in a narrow cone) make larger cells and cost more, not links. A pair belongs to the first table in which it shares a cell, so sums
 over cells count it once. Cells above ``TILE`` classes are cut into tiles and compared tile by tile, so
 no task holds an unbounded group; nothing is capped.
 
@@ -32,71 +34,50 @@ from .common import components, salted, written
 
 THRESHOLD = 0.95
 PROJECTIONS = 24
-SAMPLE = 2000
-RECALL = 0.985
-COUNT_RECALL = 0.998
-CELL = 64
+MISSES = 3
+RECALL = 0.999
+CELL = 256
 TABLES = 64
 TILE = 2048
 SEED = 20
 
 
+def tables_for(bits: int, threshold: float = THRESHOLD, recall: float = RECALL) -> int:
+    """Tables of ``bits`` signs in which a pair at the threshold shares a cell at least once with probability ``recall``."""
+    meet = (1 - math.acos(threshold) / math.pi) ** bits
+    return 1 if meet >= recall else math.ceil(math.log(1 - recall) / math.log1p(-meet)) if meet > 0 else TABLES + 1
+
+
 class Plan:
-    """Projections and calibrated numbers for one vector length."""
+    """Projections and numbers for one vector length: the width of ``vectors``, whose values are not read."""
 
-    def __init__(self, sample: np.ndarray, classes: int, threshold: float = THRESHOLD, seed: int = SEED):
+    def __init__(self, vectors: np.ndarray, classes: int, threshold: float = THRESHOLD, seed: int = SEED):
         rng = np.random.default_rng(seed)
-        size = sample.shape[1]
-        unit = sample / np.linalg.norm(sample, axis=1, keepdims=True)
+        size = vectors.shape[1]
         self.threshold = threshold
-        self.mean = unit.mean(axis=0)
-        self.bits = int(min(48, max(0, math.ceil(math.log2(max(1, classes / CELL))))))
-        side = rng.standard_normal((size, PROJECTIONS))
-        self.lines = side / np.linalg.norm(side, axis=0)
-        # pairs at the threshold: turn each sample vector by that angle in a random direction
-        other = rng.standard_normal(unit.shape)
-        other -= (other * unit).sum(axis=1, keepdims=True) * unit
-        norm = np.linalg.norm(other, axis=1, keepdims=True)
-        other = np.divide(other, norm, out=np.zeros_like(other), where=norm > 0)
-        pair = threshold * unit + math.sqrt(1 - threshold**2) * other
-        # and pairs of the sample that link as they are
-        i, j = np.nonzero(np.triu(unit @ unit.T >= threshold, 1))
-        some = rng.permutation(len(i))[:SAMPLE]
-        unit, pair = np.concatenate([unit, unit[i[some]]]), np.concatenate([pair, unit[j[some]]])
-        made = np.arange(len(unit)) < len(sample)
-        gap = np.abs(unit @ self.lines - pair @ self.lines)
-        self.half = float(np.quantile(gap[made], 0.96))
-        hits = (gap <= self.half).sum(axis=1)
-        self.count = int(max(1, np.floor(np.quantile(hits[made], 1 - COUNT_RECALL))))
-        # tables: as many as the sample pairs need to share a cell
+        self.lines = np.linalg.qr(rng.standard_normal((size, min(size, PROJECTIONS))))[0]
+        self.half = math.sqrt((2 - 2 * threshold + 1e-12) / (MISSES + 1))  # with a margin for rounding
+        self.count = max(0, self.lines.shape[1] - MISSES)
+        self.bits = 0 if classes <= TILE else min(48, max(0, math.ceil(math.log2(classes / CELL))))
         while True:
-            self.cuts = np.zeros((size, 0))
-            met = np.zeros(len(unit), bool)
-            self.tables = 0
-            enough = False
-            while self.tables < TABLES and not enough:
-                cut = rng.standard_normal((size, self.bits))
-                cut /= np.maximum(np.linalg.norm(cut, axis=0), 1e-300)
-                met |= (((unit - self.mean) @ cut > 0) == ((pair - self.mean) @ cut > 0)).all(axis=1)
-                self.cuts = np.hstack([self.cuts, cut])
-                self.tables += 1
-                enough = met[made].mean() >= RECALL and (made.all() or met[~made].mean() >= RECALL)
-            if enough:
+            self.tables = tables_for(self.bits, threshold)
+            if self.tables <= TABLES:
                 break
             self.bits -= 1
+        self.cuts = rng.standard_normal((size, self.tables * self.bits))
 
     def keys(self, unit: np.ndarray) -> np.ndarray:
         """Cell of every vector in every table."""
         if not self.bits:
             return np.zeros((len(unit), self.tables), np.int64)
-        sides = ((unit - self.mean) @ self.cuts > 0).reshape(len(unit), self.tables, self.bits)
+        sides = (unit @ self.cuts > 0).reshape(len(unit), self.tables, self.bits)
         return sides.astype(np.int64) @ (np.int64(1) << np.arange(self.bits, dtype=np.int64))
 
     def close(self, a: np.ndarray, b: np.ndarray, ka: np.ndarray, kb: np.ndarray, table: int) -> np.ndarray:
         """Boolean matrix of verified pairs between two groups that belong to this table."""
         hits = np.zeros((len(a), len(b)), np.uint8)
         pa_, pb = a @ self.lines, b @ self.lines
-        for k in range(PROJECTIONS):
+        for k in range(self.lines.shape[1]):
             order = np.argsort(pb[:, k], kind="stable")
             place = np.empty(len(b), np.int32)
             place[order] = np.arange(len(b), dtype=np.int32)
@@ -213,15 +194,12 @@ def near_vectors(vectors: DataFrame, vec_id: str = "vec_id", vector: str = "embe
     rows = rows.withColumn("k2", F.conv(F.substring("k2", 1, 15), 16, 10).cast("long"))
     good = rows.where("usable")
     # one class for equal vectors; it is named by its first hash, mixed with the second
-    classes = good.groupBy("k1", "k2").agg(F.min("id").alias("least"), F.count("*").alias("n"), F.any_value("v").alias("v"))
+    kind = "float" if vectors.select(v.alias("v")).schema["v"].dataType.elementType.typeName() == "float" else "double"  # floats move as floats
+    classes = good.groupBy("k1", "k2").agg(F.min("id").alias("least"), F.count("*").alias("n"), F.any_value("v").cast(f"array<{kind}>").alias("v"))
     classes = written(classes.withColumn("cls", F.xxhash64("k1", "k2")), "vector-classes")
     total = classes.groupBy(F.size("v").alias("size")).agg(F.count("*").alias("n")).collect()  # one row for each vector length
-    plans = {}
-    for size, n in sorted((r["size"], r["n"]) for r in total):
-        share = max(1, n // SAMPLE)
-        some = classes.where((F.size("v") == size) & (F.pmod(F.col("cls"), F.lit(share)) == 0)).select("v").limit(2 * SAMPLE)
-        plans[size] = Plan(np.array([r["v"] for r in some.collect()] or [[1.0] * size]), n, threshold)
-    spread = classes.select("cls", "v", "n").mapInArrow(_spread(plans), "size int, t int, cell long, cls long, v array<double>, n long")
+    plans = {r["size"]: Plan(np.empty((0, r["size"])), r["n"], threshold) for r in total}
+    spread = classes.select("cls", "v", "n").mapInArrow(_spread(plans), f"size int, t int, cell long, cls long, v array<{kind}>, n long")
     crowd = spread.groupBy("size", "t", "cell").agg(F.count("*").alias("crowd")).where(F.col("crowd") > TILE)
     crowd = written(crowd.withColumn("tiles", F.ceil(F.col("crowd") / TILE)), "crowded-cells")
     tiled = spread.join(crowd.select("size", "t", "cell", "tiles"), ["size", "t", "cell"], "left")

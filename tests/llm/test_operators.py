@@ -499,6 +499,44 @@ def test_embedding_plan_always_reaches_its_recall():
     assert plan.tables <= embedding_dedup.TABLES and met >= 0.95
 
 
+def test_embedding_rare_pairs_far_from_the_rest(spark):
+    rng = np.random.default_rng(1)
+
+    def around(n, angle):  # all vectors lie in a cone; the few that have a near one lie inside it, close to the mean of all
+        side = rng.standard_normal((n, 32))
+        side[:, 0] = 0
+        side /= np.linalg.norm(side, axis=1, keepdims=True)
+        return np.cos(angle) * np.eye(32)[0] + np.sin(angle) * side
+
+    rest, few = around(20_000, 0.7), around(40, 0.3)
+    turn = rng.standard_normal(few.shape)
+    turn -= (turn * few).sum(axis=1, keepdims=True) * few
+    turn /= np.linalg.norm(turn, axis=1, keepdims=True)
+    unit = np.concatenate([rest, few, 0.952 * few + np.sqrt(1 - 0.952**2) * turn])
+    near = unit @ unit[20_000:].T >= 0.95
+    want = near[20_000:].sum(axis=1) - 1
+    assert not near[:20_000].any() and want.min() >= 1
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(unit.tolist())], "vec_id long, embedding array<double>")
+    got = {r["id"]: r["n_links"] for r in embedding_dedup.near_vectors(df).where("id >= 20000").collect()}
+    assert [got[20_000 + i] for i in range(80)] == want.tolist()
+
+
+@pytest.mark.parametrize("size", [1, 2, 3, 8, 64, 300])
+def test_embedding_plan_reads_no_values(size):
+    rng = np.random.default_rng(7)
+    plan, other = (embedding_dedup.Plan(x, 10**6) for x in (rng.standard_normal((50, size)), np.ones((1, size))))
+    assert (plan.half, plan.count, plan.bits, plan.tables) == (other.half, other.count, other.bits, other.tables)
+    assert (plan.cuts == other.cuts).all() and (plan.lines == other.lines).all()
+    a = rng.standard_normal((300, size))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    b = a + 0.3 * rng.standard_normal(a.shape) / np.sqrt(size)
+    b[0] = plan.lines[:, 0]  # all of the chord along one line, in the direction of no other
+    b /= np.linalg.norm(b, axis=1, keepdims=True)
+    near = a @ b.T >= 0.95
+    none = np.zeros((300, plan.tables), np.int64)
+    assert near.any() and (plan.close(a, b, none, none, 0) == near).all()  # windows and counts lose nothing
+
+
 def test_embedding_odd_tables(spark):
     schema = "vec_id long, embedding array<double>, cls string, n string"
     assert embedding_dedup.near_vectors(spark.createDataFrame([], schema)).count() == 0
