@@ -85,7 +85,10 @@ class Plan:
             low = np.searchsorted(line, pa_[:, k] - self.half, "left").astype(np.int32)
             high = np.searchsorted(line, pa_[:, k] + self.half, "right").astype(np.int32)
             hits += (place >= low[:, None]) & (place < high[:, None])
-        i, j = np.nonzero(hits >= self.count)
+        enough = hits >= self.count
+        if 16 * np.count_nonzero(enough) > enough.size:  # one product of all rows costs less than rows gathered for so many pairs
+            enough &= a @ b.T >= self.threshold - 1e-9
+        i, j = np.nonzero(enough)
         good = np.zeros(len(i), bool)
         for s in range(0, len(i), 100_000):
             x, y = i[s : s + 100_000], j[s : s + 100_000]
