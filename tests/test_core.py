@@ -35,6 +35,15 @@ def test_sixteen_points(spark, strategy):
     assert [got[0, q] for q in range(6)] == [16, 2, 6, 10, 1, 0]
 
 
+@pytest.mark.parametrize("most", [5, 2_000_000])
+def test_broadcast_search_of_any_number_of_points(spark, monkeypatch, most):
+    monkeypatch.setattr(rangecount, "BROADCAST_POINTS", most)
+    rnd = random.Random(11)
+    points = [(rnd.randint(0, 2), i, float(rnd.randint(-5, 5))) for i in range(80)]
+    ranges = [(rnd.randint(0, 3), i, a := float(rnd.randint(-6, 6)), a + rnd.randint(-2, 6)) for i in range(40)]
+    assert counted(rangecount.count(*make(spark, points, ranges), "broadcast_search", SMALL)) == expected(points, ranges)
+
+
 def test_lookahead_weights_and_rounds(spark):
     points = [(0, i, float(i)) for i in range(1, 17)]
     ranges = [(0, 0, 1.0, 16.0), (0, 1, 2.5, 4.5), (0, 2, 3.0, 8.0), (0, 3, 5.5, 15.5), (0, 4, 7.0, 7.0), (0, 5, 20.0, 30.0)]
