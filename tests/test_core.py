@@ -44,6 +44,15 @@ def test_broadcast_search_of_any_number_of_points(spark, monkeypatch, most):
     assert counted(rangecount.count(*make(spark, points, ranges), "broadcast_search", SMALL)) == expected(points, ranges)
 
 
+def test_enumeration_of_a_large_instance(spark):
+    n, m = 1_000_000, 10_001  # more than 1e10 pairs in one instance
+    pts = spark.range(n).selectExpr("0L inst", "id pid", "id div 5 c")
+    iv = spark.range(m).selectExpr("0L inst", "id qid", "id * 17 lo", "id * 17 + id % 7 - 1 hi")
+    got = rangecount.count(pts, iv, "enumerate").selectExpr("count(*) n", "sum(k) k", "max(k) most").first()
+    held = [5 * max(0, min(199_999, 17 * i + i % 7 - 1) - 17 * i + 1) for i in range(m)]
+    assert tuple(got) == (m, sum(held), max(held))
+
+
 def test_lookahead_weights_and_rounds(spark):
     points = [(0, i, float(i)) for i in range(1, 17)]
     ranges = [(0, 0, 1.0, 16.0), (0, 1, 2.5, 4.5), (0, 2, 3.0, 8.0), (0, 3, 5.5, 15.5), (0, 4, 7.0, 7.0), (0, 5, 20.0, 30.0)]
