@@ -1,6 +1,7 @@
 """Worked examples and brute force for the counting and segment operators."""
 
 import random
+import threading
 
 import numpy as np
 import pytest
@@ -53,6 +54,21 @@ def test_enumeration_of_a_large_instance(spark):
     assert tuple(got) == (m, sum(held), max(held))
 
 
+def test_grid_compares_points_in_the_bins_of_ends_only(spark):
+    """5e10 pairs, which are not looked at one by one: the jobs end well before a minute."""
+    n, m = 1_000_000, 50_000
+    pts = spark.range(n).selectExpr("0L inst", "id pid", "id c")
+    iv = spark.range(m).selectExpr("0L inst", "id qid", "id - 7 lo", f"{n} - 3 * id hi")
+    late = threading.Timer(60, spark.sparkContext.cancelAllJobs)
+    late.start()
+    try:
+        got = rangecount.count(pts, iv, "grid_bins").selectExpr("count(*) n", "sum(k) k", "max(k) most").first()
+    finally:
+        late.cancel()
+    held = [min(n - 1, n - 3 * i) - max(0, i - 7) + 1 for i in range(m)]
+    assert tuple(got) == (m, sum(held), max(held))
+
+
 def test_lookahead_weights_and_rounds(spark):
     points = [(0, i, float(i)) for i in range(1, 17)]
     ranges = [(0, 0, 1.0, 16.0), (0, 1, 2.5, 4.5), (0, 2, 3.0, 8.0), (0, 3, 5.5, 15.5), (0, 4, 7.0, 7.0), (0, 5, 20.0, 30.0)]
