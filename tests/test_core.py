@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from slabsweep.operators import cover, leaf, rangecount, report, scan, split, sweep
+from slabsweep.operators import baselines, cover, leaf, rangecount, report, scan, split, sweep
 from slabsweep.plans import cost, planner
 
 SMALL = rangecount.Tuning(2, 2, 2)
@@ -178,6 +178,22 @@ def test_leaf_kernel_equals_brute_force(flat):
         assert of_a.tolist() == [sum(p == i for p, _ in want) for i in range(n)] and of_b.tolist() == [sum(q == j for _, q in want) for j in range(m)]
 
 
+def test_brute_force_of_many_pairs(spark):
+    n = 120_000  # 1.4e10 pairs
+    h = spark.range(n).selectExpr("id hid", "id % 1000 y", "id div 1000 * 10 x1", "id div 1000 * 10 + 15 x2")
+    v = spark.range(n).selectExpr("id vid", "id div 100 x", "id % 100 * 10 y1", "id % 100 * 10 + 2 y2")
+    got = baselines.brute_segments(h, v).selectExpr("count(*) k", "sum(hid * 7 + vid) s").first()
+    pairs = [(i, x * 100 + y // 10) for i in range(n) for y in [i % 1000] if y % 10 <= 2 for x in range(i // 1000 * 10, min(1200, i // 1000 * 10 + 16))]
+    assert tuple(got) == (len(pairs), sum(i * 7 + j for i, j in pairs))
+
+
+@pytest.mark.parametrize("most", [0, 10**8])
+def test_brute_force_in_cells_equals_all_pairs(spark, monkeypatch, most):
+    monkeypatch.setattr(baselines, "BRUTE_PAIRS", most)
+    h, v, want = segments(spark, 9, 60, 50)
+    assert sorted((r["hid"], r["vid"]) for r in baselines.brute_segments(h, v).collect()) == want
+
+
 def test_split_pieces_are_light(spark):
     h, v, want = segments(spark, 5, 60, 20)
     light = split.light_verticals(h, v, 16, 4).collect()
