@@ -202,6 +202,13 @@ def test_split_pieces_are_light(spark):
     assert sorted(met) == want and len(light) > 20
 
 
+def test_split_pieces_meet_in_cells(spark, monkeypatch):
+    monkeypatch.setattr(baselines, "BRUTE_PAIRS", 0)
+    h, v, want = segments(spark, 5, 60, 20)
+    got = baselines.brute_segments(h, split.light_verticals(h, v, 16, 4))
+    assert sorted((r["hid"], r["vid"]) for r in got.collect()) == want
+
+
 def test_segment_plan_has_no_inequality_join(spark):
     h, v, _ = segments(spark)
     plan = report.segments(h, v, 8)._jdf.queryExecution().executedPlan().toString()
