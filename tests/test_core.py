@@ -178,6 +178,27 @@ def test_leaf_kernel_equals_brute_force(flat):
         assert of_a.tolist() == [sum(p == i for p, _ in want) for i in range(n)] and of_b.tolist() == [sum(q == j for _, q in want) for j in range(m)]
 
 
+def test_overlaps_are_found_once_and_pairs_do_not_move(spark):
+    rnd = random.Random(8)
+    rows = [(rnd.randint(0, 2), i, a := rnd.randint(0, 30), a + rnd.randint(-1, 9)) for i in range(120)] + [(None, 900, 0, 9), (None, 901, 0, 9)]
+    iv = spark.createDataFrame(rows, "inst long, qid long, lo long, hi long")
+    for tuning in (rangecount.Tuning(3, 4, 2), report.TUNING):
+        got = report.overlaps(iv, tuning)
+        want = sorted((i, q, p) for i, q, lo, hi in rows for j, p, a, z in rows if i is not None and i == j and q < p and lo <= hi and a <= z and lo <= z and a <= hi)
+        assert sorted((r["inst"], r["a"], r["b"]) for r in got.collect()) == want
+        plan = got._jdf.queryExecution().optimizedPlan().toString()
+        assert "Join" not in plan[: plan.index("Generate explode(slice")]  # none above the pairs
+
+
+def test_wide_blocks_hold_the_same_pairs(spark, monkeypatch):
+    monkeypatch.setattr(report, "BLOCKS_PER_CORE", 1)
+    pts = spark.range(1000).selectExpr("id % 2 inst", "id pid", "id div 3 c")
+    iv = spark.range(100).selectExpr("id % 2 inst", "id qid", "id lo", "id + 150 hi")
+    got = report.rank_join(pts, iv, rangecount.Tuning(3, 4, 2))
+    want = sorted((q, p) for q in range(100) for p in range(1000) if p % 2 == q % 2 and q <= p // 3 <= q + 150)
+    assert sorted((r["qid"], r["pid"]) for r in got.collect()) == want
+
+
 def test_brute_force_of_many_pairs(spark):
     n = 120_000  # 1.4e10 pairs
     h = spark.range(n).selectExpr("id hid", "id % 1000 y", "id div 1000 * 10 x1", "id div 1000 * 10 + 15 x2")
