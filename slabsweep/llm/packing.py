@@ -1,8 +1,9 @@
 """Packing by lexical retrieval: neighbours of a seed document fill its window.
 
 Token ids are made word by word: a word is a run without ASCII white space, and the vocabulary drops
-white space, so a text's ids are its words' ids in order. Every distinct word of a task is encoded
-once. Documents are put in the order of two weighted min-hashes of their ids, in which a late id of the vocabulary (a rare one)
+white space, so a text's ids are its words' ids in order. Texts of Latin-1 letters are cut into the vocabulary's pieces (runs of
+letters, digits, runs of other signs) by whole columns, each distinct piece of a slice is looked up once and new pieces are encoded
+by one call; other texts go word by word. Documents are put in the order of two weighted min-hashes of their ids, in which a late id of the vocabulary (a rare one)
 weighs more, so documents that share rare ids stand together; the order is cut into shards of about ``SHARD_BYTES``, and a
 group of equal hashes may span many shards. Each shard holds
 a BM25 inverted index over its documents' ids. A seed opens a window, the best unused
@@ -23,6 +24,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -39,12 +41,52 @@ MAX_SHARDS = 16_384
 SEED = 11
 K1, B = 1.2, 0.75
 TABLE_WORDS = 800_000  # of a Python worker, which keeps them for its next tasks
+SLICE_BYTES = 8_000_000  # of texts whose pieces are looked up together; a longer text is a slice of its own
 # Characters whose normal form and lower case do not depend on their neighbours.
 PLAIN = regex.compile(r"[\x21-\x7e\xa1-\xff]+")
+SPACE, LETTER, DIGIT, SIGN = range(4)
+# The pieces that the column path cuts: those of this pattern only.
+PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
+def _latin_tables() -> tuple[bytes, bytes, bytes]:
+    """Of the 256 Latin-1 characters: class, lower case, and those that a plain text holds."""
+    chars = [chr(b) for b in range(256)]
+    plain = [b for b in range(256) if chars[b] in "\t\n\v\f\r " or PLAIN.fullmatch(chars[b])]
+    kind = [SPACE if c.isspace() else LETTER if regex.match(r"\p{L}", c) else DIGIT if regex.match(r"\p{N}", c) else SIGN for c in chars]
+    low = [ord(x) if len(x := c.lower()) == 1 and ord(x) < 256 else ord(c) for c in chars]
+    return bytes(kind), bytes(low), bytes(plain)
+
+
+KIND, LOW, PLAIN_BYTES = _latin_tables()
+
+
+def cut_pieces(text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of plain Latin-1 bytes: lower-case bytes, where a piece begins, and which bytes are no white space."""
+    low = text.translate(LOW)
+    kind = np.frombuffer(text.translate(KIND), np.uint8)
+    chars = np.frombuffer(low, np.uint8)
+    begins = kind == DIGIT
+    begins[:1] = True
+    begins[1:] |= kind[1:] != kind[:-1]
+    ink = kind != SPACE
+    begins &= ink
+    # an ending after an apostrophe is a piece with it, if no other sign stands before
+    at = np.flatnonzero((chars == ord("'")) & begins)
+    after = [low[a + 1 : a + 4] for a in at.tolist()]
+    size = np.array([1 + (x[:2] in (b"re", b"ve", b"ll")) if x[:1] in (b"s", b"t", b"m", b"d") or x[:2] in (b"re", b"ve", b"ll") else 0 for x in after], np.int64)
+    at, size = at[size > 0], size[size > 0]
+    begins[at + 1] = False
+    rest = at + size + 1
+    rest = rest[rest < len(chars)]
+    begins[rest] = ink[rest]
+    return chars, begins, ink
 
 
 class Words(dict):
-    """Word (UTF-8 bytes) -> its ids as little-endian 16-bit numbers; filled as words are met."""
+    """Word (UTF-8 bytes) -> its ids as little-endian 16-bit numbers; filled as words are met.
+
+    ``young`` and ``old`` hold the same of lower-case pieces (Latin-1 bytes), the last ones met."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -52,30 +94,39 @@ class Words(dict):
         super().__init__()
         self.full = Tokenizer.from_file(path)
         spec = json.load(open(path, encoding="utf-8"))
-        self.pattern = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"])
+        pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
+        self.pattern = regex.compile(pattern)
+        self.by_columns = pattern == PIECES
+        self.young: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
         self.single = self._merger(spec["model"])
 
-    @staticmethod
-    def _merger(model: dict):
-        """The same merges in a faster library; the byte 0xFF, absent from UTF-8, ends a word."""
+    def _merger(self, model: dict):
+        """The same merges in a faster library; a control character that no longer token holds ends a word."""
         import tiktoken
 
         chars = _byte_chars()
         end = model["end_of_word_suffix"]
-        back = {}
+        stems = {}
         for token, i in model["vocab"].items():
-            stem = token.removesuffix(end) if token.endswith(end) and len(token) > len(end) else token
-            back[bytes(chars[c] for c in stem) + b"\xff" * (stem != token)] = i
+            last = token.endswith(end) and len(token) > len(end)
+            stems[i] = bytes(chars[c] for c in (token.removesuffix(end) if last else token)), last
+        held = {b for raw, _ in stems.values() if len(raw) > 1 for b in raw}
+        mark = bytes([next(b for b in range(9) if b not in held)])
+        back = {raw + mark * last: i for i, (raw, last) in stems.items()}
         ranks = {bytes([i]): i for i in range(256)}
         order = sorted((i, raw) for raw, i in back.items() if raw not in ranks)
         ids = {ranks[raw]: back[raw] for raw in ranks if raw in back}
-        for raw in [bytes([i, 255]) for i in range(256)] + [raw for _, raw in order]:
+        for raw in [bytes([i]) + mark for i in range(256)] + [raw for _, raw in order]:
             if raw not in ranks:
                 ranks[raw] = len(ranks)
                 ids[ranks[raw]] = back.get(raw, 0)
-        core = tiktoken.Encoding("words", pat_str=r"\S+", mergeable_ranks=ranks, special_tokens={})._core_bpe
-        table = [ids.get(k, 0).to_bytes(2, "little") for k in range(len(ranks))]
-        return lambda piece: b"".join([table[i] for i in core.encode_single_piece(piece.encode() + b"\xff")])
+        self.mark = mark.decode()
+        self.core = tiktoken.Encoding("words", pat_str=r"\S+", mergeable_ranks=ranks, special_tokens={})._core_bpe
+        self.ids = np.array([ids.get(k, 0) for k in range(len(ranks))], dtype="<u2")
+        self.last = np.array([raw.endswith(mark) for raw in ranks])
+        table = [x.tobytes() for x in self.ids]
+        return lambda piece: b"".join([table[i] for i in self.core.encode_single_piece(piece.encode() + mark)])
 
     def __missing__(self, word: bytes) -> bytes:
         text = word.decode()
@@ -89,10 +140,71 @@ class Words(dict):
 
     def encode(self, text: str | None) -> bytes:
         """Ids of a whole text and the end id, 16 bits each."""
-        if len(self) > TABLE_WORDS:
+        if len(self) + len(self.young) + len(self.old) > TABLE_WORDS:
             self.clear()
+            self.old = {}
         return b"".join(map(self.__getitem__, (text or "").encode().split())) + END.to_bytes(2, "little")
 
+    def _new_pieces(self, pieces: list[bytes]) -> list[bytes]:
+        tail = self.mark + " "
+        text = tail.join([x.decode("latin-1") for x in pieces]) + tail
+        tokens = np.frombuffer(self.core.encode_to_tiktoken_buffer(text, set()), dtype=np.uint32)
+        ids = self.ids[tokens].tobytes()
+        upto = (2 * (np.flatnonzero(self.last[tokens]) + 1)).tolist()
+        return [ids[a:z] for a, z in zip([0, *upto], upto)]
+
+    def pieces(self, distinct: list[bytes]) -> list[bytes]:
+        """Ids of distinct pieces; each new one is encoded once."""
+        out = list(map(self.young.get, distinct))
+        late = [k for k, x in enumerate(out) if x is None]
+        words = [distinct[k] for k in late]
+        found = list(map(self.old.get, words))
+        new = [w for w, x in zip(words, found) if x is None]
+        fresh = iter(self._new_pieces(new) if new else ())
+        found = [next(fresh) if x is None else x for x in found]
+        for k, x in zip(late, found):
+            out[k] = x
+        self.young.update(zip(words, found))
+        if len(self.young) > TABLE_WORDS // 2:
+            self.old, self.young = self.young, {}
+            if len(self) > TABLE_WORDS // 2:
+                self.clear()
+        return out
+
+    def _columns(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of plain Latin-1 texts."""
+        chars, begins, ink = cut_pieces(b"\n".join(texts) + b"\n")
+        first = np.append(0, np.cumsum([len(x) + 1 for x in texts[:-1]], dtype=np.int64)) if len(texts) > 1 else np.zeros(1, np.int64)
+        each = np.add.reduceat(begins, first, dtype=np.int64)
+        offsets = np.append(np.flatnonzero(begins[ink]), np.count_nonzero(ink)).astype(np.int32)
+        cut = pa.Array.from_buffers(pa.binary(), len(offsets) - 1, [None, pa.py_buffer(offsets), pa.py_buffer(chars[ink])]).dictionary_encode()
+        ids = pa.array(self.pieces(cut.dictionary.to_numpy(zero_copy_only=False).tolist()), pa.binary())
+        lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(each)), pa.int32()), ids.take(cut.indices))
+        return pc.binary_join(lists, b"").to_pylist()
+
+    def encode_all(self, texts: list[str | None]) -> list[bytes]:
+        """``encode`` of every text."""
+        out: list[bytes | None] = [None] * len(texts)
+        tail = END.to_bytes(2, "little")
+        held, at, size = [], [], 0
+        for k, text in enumerate(texts):
+            text = text or ""
+            try:
+                raw = text.encode("latin-1")
+            except UnicodeEncodeError:
+                raw = None
+            if raw is None or not self.by_columns or "<|" in text or raw.translate(None, PLAIN_BYTES):
+                out[k] = self.encode(text)
+            else:
+                held.append(raw)
+                at.append(k)
+                size += len(raw)
+            if held and (size > SLICE_BYTES or k == len(texts) - 1):
+                for i, x in zip(at, self._columns(held)):
+                    out[i] = x + tail
+                held, at, size = [], [], 0
+        return out
+
 
 def _byte_chars() -> dict[str, int]:
     """Printable stand-ins of byte-level vocabularies, by the rule that defines them."""
@@ -128,7 +240,7 @@ def _encoder(path: str, cuts: list[np.ndarray] | None, parts: int):
     def run(batches):
         words = words_of(path)
         for b in batches:
-            ids = [words.encode(x.as_py()) for x in b.column(1)]
+            ids = words.encode_all(b.column(1).to_pylist())
             mix = np.array([zlib.crc32(x) for x in ids], dtype=np.int64)
             places = [route(np.frombuffer(x, "<u2")) for x in ids]
             one, two = (np.array([p[k] for p in places], dtype=np.int64) for k in (0, 1))
@@ -169,23 +281,36 @@ class Index:
         sizes = np.array([len(d) for d in docs])
         code = np.concatenate(docs).astype(np.int64) + (np.repeat(np.arange(len(docs)), sizes) << 16)
         code, tf = np.unique(code, return_counts=True)
-        self.doc, self.term = code >> 16, code & 0xFFFF
-        df = np.bincount(self.term, minlength=65536)
+        doc, term = code >> 16, code & 0xFFFF
+        df = np.bincount(term, minlength=65536)
         idf = np.log(1 + (len(docs) - df + 0.5) / (df + 0.5))
-        norm = K1 * (1 - B + B * sizes[self.doc] / max(1.0, sizes.mean()))
-        self.weight = (idf[self.term] * tf * (K1 + 1) / (tf + norm)).astype(np.float32)
-        self.first = np.searchsorted(self.doc, np.arange(len(docs) + 1))
+        norm = K1 * (1 - B + B * sizes[doc] / max(1.0, sizes.mean()))
+        self.weight = (idf[term] * tf * (K1 + 1) / (tf + norm)).astype(np.float32)
+        self.first = np.searchsorted(doc, np.arange(len(docs) + 1))
+        self.own = self.term = term
         self.asked = np.zeros(65536, dtype=np.float32)
+        # documents that are still looked at, and where their terms begin
+        self.live, self.starts = np.arange(len(docs)), self.first[:-1]
+
+    def forget(self, used: np.ndarray) -> None:
+        """Used documents are not looked at again; they may still be seeds."""
+        gone = used[self.live]
+        sizes = np.diff(np.append(self.starts, len(self.term)))
+        kept = np.repeat(~gone, sizes)
+        self.term, self.weight, self.live = self.term[kept], self.weight[kept], self.live[~gone]
+        self.starts = np.append(0, np.cumsum(sizes[~gone]))[:-1]
 
     def neighbours(self, seed: int, used: np.ndarray) -> np.ndarray:
         """Unused documents that share a term with the seed, best first; all terms of the seed are asked."""
-        terms = self.term[self.first[seed] : self.first[seed + 1]]
+        if not len(self.live):
+            return self.live
+        terms = self.own[self.first[seed] : self.first[seed + 1]]
         self.asked[terms] = 1
-        score = np.add.reduceat(self.weight * self.asked[self.term], self.first[:-1])
+        score = np.add.reduceat(self.weight * self.asked.take(self.term), self.starts)
         self.asked[terms] = 0
-        score[used] = 0
+        score[used[self.live]] = 0
         hits = np.nonzero(score)[0]
-        return hits[np.argsort(-score[hits], kind="stable")]
+        return self.live[hits[np.argsort(-score[hits], kind="stable")]]
 
 
 def pack(docs: list[np.ndarray], length: int = LENGTH) -> list[tuple[int, int, int, int, int]]:
@@ -194,7 +319,7 @@ def pack(docs: list[np.ndarray], length: int = LENGTH) -> list[tuple[int, int, i
         return []
     index = Index(docs)
     used = np.zeros(len(docs), dtype=bool)
-    out, room, window, fresh = [], length, 0, 0
+    out, room, window, fresh, late = [], length, 0, 0, 0
     queue: list[int] = []
     while True:
         if queue:
@@ -208,6 +333,7 @@ def pack(docs: list[np.ndarray], length: int = LENGTH) -> list[tuple[int, int, i
                 return out
             d = fresh
         used[d] = True
+        late += 1
         start = 0
         opened = room == length
         while start < len(docs[d]):
@@ -218,6 +344,9 @@ def pack(docs: list[np.ndarray], length: int = LENGTH) -> list[tuple[int, int, i
             if room == 0:
                 window, room, opened = window + 1, length, True
         if opened or not queue:  # this document begins the open window: it is the seed
+            if late * 16 > len(index.live):
+                index.forget(used)
+                late = 0
             queue = index.neighbours(d, used)[::-1].tolist()
 
 

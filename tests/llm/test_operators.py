@@ -7,6 +7,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 from slabsweep import _tokenizer_assets
 import pytest
 from pyspark.sql import functions as F
@@ -331,6 +332,49 @@ def test_packing_asks_all_terms():
         assert sorted(got) == sorted(want) and np.allclose([score[k] for k in got], [score[k] for k in want], rtol=1e-4)
 
 
+def test_packing_pieces_are_looked_up_by_columns(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = packing.word_tokenizer()
+    lib = Tokenizer.from_file(path)
+    rng = np.random.default_rng(8)
+    signs = list("aBsStTdmrRevVlL''''12.!*-\u00b2\u00bd\u00aa\u00b5\u00df\u00c9\u00d7\u00f7  \n\t\x0b")
+    plain = ["".join(rng.choice(signs, n)) for n in rng.integers(0, 60, 2000)] + ["", "\n ", "'s", "x''s 'subway's've", "They'LL're ''ll 9'd"]
+    odd = [None, "\u4e2d a'll", "a\x00b \x1c \x85\xa0", "<|endoftext|> x's", "\u2019s \u0130", "n\u0303"]
+    words = packing.Words(path)
+    for some in ([], [""], plain, odd, plain[:5] + odd + plain[5:9]):
+        want = [np.array(lib.encode(x or "", add_special_tokens=False).ids + [2], "<u2").tobytes() for x in some]
+        assert words.encode_all(some) == want
+        monkeypatch.setattr(packing, "SLICE_BYTES", 100)
+    # a table too small for a text's words does not make them be encoded word by word, again and again
+    missed = []
+    monkeypatch.setattr(packing, "TABLE_WORDS", 50)
+    monkeypatch.setattr(packing.Words, "__missing__", lambda self, word, old=packing.Words.__missing__: missed.append(word) or old(self, word))
+    monkeypatch.setattr(packing, "words_of", packing.Words)
+    texts_ = [" ".join(f"{chr(97 + k % 26)}{chr(97 + k // 26)}" for k in range(300))] * 20
+    batch = pa.RecordBatch.from_arrays([pa.array(range(20)), pa.array(texts_)], names=["id", "text"])
+    (got,) = packing._encoder(path, [np.zeros(0, np.int64)] * 3, 1)([batch])
+    want = np.array(lib.encode(texts_[0], add_special_tokens=False).ids + [2], "<u2").tobytes()
+    assert got.column("ids").to_pylist() == [want] * 20 and not missed
+
+
+def test_packing_does_not_score_packed_documents_again(monkeypatch):
+    rng = np.random.default_rng(5)
+    docs = [np.append(rng.integers(3, 900, rng.integers(0, 120)), 2).astype("<u2") for _ in range(300)]
+    read, best = [], []
+
+    def noted(self, seed, used, old=packing.Index.neighbours):
+        whole = packing.Index(docs)
+        best.append((old(whole, seed, used).tolist(), old(self, seed, used).tolist()))
+        read.append(len(self.term) / len(whole.term))
+        return old(self, seed, used)
+
+    monkeypatch.setattr(packing.Index, "neighbours", noted)
+    pieces = packing.pack(docs, 128)
+    assert sum(p[2] for p in pieces) == sum(map(len, docs)) and all(x == y for x, y in best)
+    assert len(read) > 100 and np.mean(read) < 0.65
+
+
 PAGE = (
     "<html><head><title>t</title><script>var t='</p>';</script></head><body><nav><ul><li><a href=/>Menu {n}</a></ul></nav><div class=ad>Buy {n}</div>"
     "<article><h1>Head {n}</h1><p><b>One &amp; {n}<br><p>Two\n  {n}</p><form>f<input></form></article><div id='cookie-notice'>We use</div>"
