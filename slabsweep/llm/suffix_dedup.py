@@ -9,7 +9,7 @@ A byte goes when a string of ``MIN_LENGTH`` bytes over it also starts in a docum
 3. Runs of windows with one shared key become fragments, dealt to buckets by key. Equal fragments of
    a key are one string. Keys with several strings are settled by the Burrows-Wheeler transform of a
    bucket: prefixes grow by backward extension, breadth first, which fixes common-prefix lengths by
-   increasing value, and the expansion stops at ``MIN_LENGTH``. Rows that are still together there
+   increasing value; the expansion begins at the length that sorting already knows and stops at ``MIN_LENGTH``. Rows that are still together there
    are equal windows; the smallest document among them keeps the bytes.
    Fragments of hot keys are first reduced to their distinct strings and least ids, before any of them moves to a bucket; the
    answers find their fragments by a salted join. A hot key with more than ``MANY_STRINGS`` strings is settled
@@ -26,6 +26,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -34,7 +35,7 @@ from .common import drop_written, phase, salted, short_batches, total_bytes, tri
 
 MIN_LENGTH = 50
 GRAM = 22
-SLICE = 1 << 17
+SLICE = 1 << 15
 HOT_SAMPLE = 32  # one document in so many is asked for hot keys
 HOT_COUNT = 8  # a key is hot if so many sampled documents hold it ...
 HOT_SHARE = 20_000  # ... and one in so many of all sampled documents
@@ -45,7 +46,8 @@ BASE = 0x100000001B3
 
 
 def _mixed(h: np.ndarray) -> np.ndarray:
-    h = h * np.uint64(0x9E3779B97F4A7C15)
+    """``h`` mixed in its own place."""
+    h *= np.uint64(0x9E3779B97F4A7C15)
     h ^= h >> np.uint64(32)
     h *= np.uint64(0xD6E8FEB86659FD93)
     h ^= h >> np.uint64(32)
@@ -53,22 +55,18 @@ def _mixed(h: np.ndarray) -> np.ndarray:
 
 
 def gram_hashes(b: np.ndarray, gram: int) -> np.ndarray:
-    """Hash of every ``gram`` bytes, by doubling the hashed length."""
-    power = lambda n: np.uint64(pow(BASE, n, 1 << 64))
-    h, n = b.astype(np.uint64) + np.uint64(1), 1
-    out, done = None, 0
-    while True:
-        if gram & n:
-            if out is None:
-                out = h
-            else:
-                size = len(h) - done
-                out = out[:size] * power(n) + h[done : done + size]
-            done += n
-        if 2 * n > gram:
-            return _mixed(out)
-        h = h[:-n] * power(n) + h[n:]
-        n *= 2
+    """Hash of every ``gram`` bytes, from the words of eight (or fewer) bytes that cover them."""
+    size = len(b) - gram + 1
+    width = min(8, gram)
+    words, n = b.astype(np.uint64), 1
+    while n < width:
+        step = min(n, width - n)
+        words = words[: len(words) - step] | words[step:] << np.uint64(8 * step)
+        n += step
+    h = words[:size] * np.uint64(BASE)
+    for k, at in enumerate([*range(8, gram - 7, 8), gram - 8] if gram > 8 else []):
+        h += words[at : at + size] * np.uint64(pow(BASE, k + 2, 1 << 64))
+    return _mixed(h)
 
 
 def sliding_min(h: np.ndarray, width: int) -> np.ndarray:
@@ -99,6 +97,11 @@ def keys_of(raws: list[bytes], length: int = MIN_LENGTH, gram: int = GRAM) -> li
     return out
 
 
+def _changes(x: np.ndarray) -> np.ndarray:
+    """Where a run of equal values begins."""
+    return np.flatnonzero(np.concatenate((np.ones(min(1, len(x)), bool), x[1:] != x[:-1])))
+
+
 def _emit_keys(length: int):
     def run(batches):
         for b in batches:
@@ -107,7 +110,8 @@ def _emit_keys(length: int):
             held, own = [], []
             for k, keys in enumerate(keys_of(raws, length)):
                 if len(keys):
-                    u = np.unique(keys)
+                    u = np.sort(keys[_changes(keys)])
+                    u = u[_changes(u)]
                     held.append(u.view(np.int64))
                     own.append(np.full(len(u), ids[k]))
                 if sum(map(len, held)) > 200_000:
@@ -127,13 +131,12 @@ def _emit_fragments(length: int):
             raws = [x.as_py() for x in b.column(1)]
             g, raw, own, start = [], [], [], []
             for k, keys in enumerate(keys_of(raws, length)):
-                shared = np.sort(np.array(b.column(2)[k].as_py(), dtype=np.int64).view(np.uint64))
-                at = np.searchsorted(shared, keys)
+                shared = np.sort(b.column(2)[k].values.to_numpy().view(np.uint64))
+                firsts = _changes(keys)
+                lasts = np.append(firsts[1:], len(keys))
+                at = np.searchsorted(shared, keys[firsts])
                 at[at == len(shared)] = 0
-                hit = shared[at] == keys
-                edge = np.flatnonzero(np.diff(keys) != 0) + 1
-                firsts, lasts = np.append(0, edge), np.append(edge, len(keys))
-                pick = hit[firsts]
+                pick = shared[at] == keys[firsts]
                 i = b.column(0)[k].as_py()
                 for s, e in zip(firsts[pick].tolist(), lasts[pick].tolist()):
                     raw.append(raws[k][s : e + length - 1])
@@ -149,22 +152,26 @@ def _emit_fragments(length: int):
     return run
 
 
-def suffix_order(text: np.ndarray, depth: int) -> np.ndarray:
-    """Suffix starts in the order of their first ``depth`` or more bytes, equal ones in any order."""
+def suffix_order(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """Suffix starts in the order of their first ``depth`` or more bytes, equal ones in any order; a number for the first ``known``
+    bytes of every suffix, in the order of the text, with the largest ``known`` up to ``depth`` that was met; and ``known``."""
     n = len(text)
     padded = np.append(text.astype(np.uint64), np.zeros(8, np.uint64))
     key = np.zeros(n, np.uint64)
     for k in range(8):
         key = key << np.uint64(8) | padded[k : n + k]
     done = 8
+    rank, known = text, 1
     while True:
         order = np.argsort(key)
-        if done >= depth:
-            return order
+        if done > depth:
+            return order, rank, known
         ranked = key[order]
-        rank = np.zeros(n, np.uint64)
-        rank[order] = np.cumsum(np.append(True, ranked[1:] != ranked[:-1])).astype(np.uint64)
-        key = rank << np.uint64(32)
+        rank, known = np.zeros(n, np.uint32), done
+        rank[order] = np.cumsum(np.append(True, ranked[1:] != ranked[:-1]), dtype=np.uint32)
+        if done == depth:
+            return order, rank, known
+        key = rank.astype(np.uint64) << np.uint64(32)
         if done < n:
             key[: n - done] |= rank[done:]
         done *= 2
@@ -177,22 +184,24 @@ def equal_prefixes(text: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarra
     length ``l + 1`` if its first byte differs from the row above, or if a group of length ``l``
     starts between the rows that both reach by dropping that byte. Groups that have started stay,
     so every round looks at the rows still open; rows open after ``length`` rounds share ``length`` bytes.
+    The rounds begin at the prefix length that the order already knows.
     """
-    order = suffix_order(text, length)
-    transform = text[order - 1]
-    down = np.argsort(transform, kind="stable")  # row -> row of the suffix without its first byte
-    first = transform[down]
-    starts = np.append(True, first[1:] != first[:-1])
+    order, rank, known = suffix_order(text, length)
+    ranked = rank[order]
+    starts = np.append(True, ranked[1:] != ranked[:-1])
     open_rows = np.flatnonzero(~starts)
-    for _ in range(length - 1):
+    if known < length and len(open_rows):
+        down = np.argsort(text[order - 1], kind="stable")  # row -> row of the suffix without its first byte
+        here, above = down[open_rows], down[open_rows - 1]
+    for _ in range(length - known):
         if not len(open_rows):
             break
         groups = np.cumsum(starts, dtype=np.int32)
-        new = groups[down[open_rows]] != groups[down[open_rows - 1]]
-        starts[open_rows[new]] = True
-        open_rows = open_rows[~new]
+        new = groups[here] != groups[above]
         if not new.any():
             break
+        starts[open_rows[new]] = True
+        open_rows, here, above = open_rows[~new], here[~new], above[~new]
     return order, np.cumsum(starts) - 1
 
 
@@ -201,71 +210,72 @@ def _runs(mask: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(edge[::2].tolist(), edge[1::2].tolist()))
 
 
-def least_windows(g: list[int], raw: list[bytes], least: list[int], length: int = MIN_LENGTH) -> dict[int, np.ndarray]:
-    """For distinct strings of whole keys, by place: the smallest id that holds each of their windows.
+def _places(first: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The ranges of ``n`` numbers from ``first``, one after the other."""
+    upto = np.cumsum(n, dtype=np.int64)
+    return np.repeat(first - (upto - n), n) + np.arange(upto[-1] if len(n) else 0)
 
-    Strings that are alone in their key are left out: all their windows belong to their own least id.
-    """
-    strings: dict[int, int] = {}
-    for k in g:
-        strings[k] = strings.get(k, 0) + 1
-    several = [x for x, k in enumerate(g) if strings[k] > 1]
-    out: dict[int, np.ndarray] = {}
-    if several:
-        # a zero byte ends every fragment; other bytes are shifted by one
-        at, size = [], 1
-        for x in several:
-            at.append(size)
-            size += len(raw[x]) + 1
-        text = np.zeros(size, np.uint8)
-        owner = np.zeros(size, np.int64)
-        valid = np.zeros(size, bool)
-        for x, a in zip(several, at):
-            n = len(raw[x])
-            text[a : a + n] = np.frombuffer(raw[x], np.uint8) + np.uint8(1)
-            owner[a : a + n] = least[x]
-            valid[a : a + n - length + 1] = True
-        order, group = equal_prefixes(text, length)
-        keep = valid[order]
-        low = np.full(group[-1] + 1, np.iinfo(np.int64).max)
-        np.minimum.at(low, group[keep], owner[order[keep]])
-        by_place = np.zeros(size, np.int64)
-        by_place[order] = low[group]
-        for x, a in zip(several, at):
-            out[x] = by_place[a : a + len(raw[x]) - length + 1]
-    return out
 
+def least_windows(g: np.ndarray, raw: pa.BinaryArray, least: np.ndarray, length: int = MIN_LENGTH) -> tuple[np.ndarray, np.ndarray]:
+    """For distinct strings of whole keys: the smallest id that holds each of their windows, and where the windows of each string begin.
 
-def settle(g: list[int], raw: list[bytes], ids: list[int], start: list[int], length: int = MIN_LENGTH):
-    """Removed ranges ``(id, from, to)`` for the fragments of one bucket (whole keys)."""
-    least: dict[tuple[int, bytes], int] = {}
-    for k, r, i in zip(g, raw, ids):
-        old = least.get((k, r))
-        if old is None or i < old:
-            least[k, r] = i
-    keys = list(least)
-    found = least_windows([k for k, _ in keys], [r for _, r in keys], [least[x] for x in keys], length)
-    smallest = {keys[x]: low for x, low in found.items()}
-    out: list[tuple[int, int, int]] = []
-    for k, r, i, s in zip(g, raw, ids, start):
-        low = smallest.get((k, r))
-        if low is None:
-            if least[k, r] < i:
-                out.append((i, s, s + len(r)))
-            continue
-        gone = low < i
-        if gone.all():
-            out.append((i, s, s + len(r)))
-        elif gone.any():
-            out += [(i, s + a, s + z + length - 1) for a, z in _runs(gone)]
-    return out
+    Strings that are alone in their key are not compared: all their windows belong to their own least id.
+    """
+    sizes = pc.binary_length(raw).to_numpy(zero_copy_only=False).astype(np.int64)
+    first = np.append(0, np.cumsum(sizes - length + 1))
+    low = np.repeat(least, sizes - length + 1)
+    _, key, strings = np.unique(g, return_inverse=True, return_counts=True)
+    several = np.flatnonzero(strings[key] > 1)
+    if len(several):
+        # a zero byte ends every string; other bytes are shifted by one
+        sizes = sizes[several]
+        ends = np.cumsum(sizes + 1)
+        inside = np.ones(ends[-1] + 1, bool)
+        inside[0] = inside[ends] = False
+        text = np.zeros(len(inside), np.uint8)
+        text[inside] = np.frombuffer(b"".join(raw.take(pa.array(several)).to_numpy(zero_copy_only=False)), np.uint8) + np.uint8(1)
+        order, group = equal_prefixes(text, length)
+        by_place = np.empty(len(text), np.int64)
+        by_place[order] = group
+        windows = sizes - length + 1
+        mine = by_place[_places(ends - sizes, windows)]
+        smallest = np.full(group[-1] + 1, np.iinfo(np.int64).max)
+        np.minimum.at(smallest, mine, np.repeat(least[several], windows))
+        low[_places(first[several], windows)] = smallest[mine]
+    return low, first
+
+
+def _array(table: pa.Table, name: str) -> np.ndarray:
+    return table.column(name).to_numpy()
+
+
+def settle(table: pa.Table, length: int = MIN_LENGTH) -> pa.Table:
+    """Removed ranges ``(id, lo, hi)`` for the fragments ``(g, raw, id, start)`` of one bucket (whole keys)."""
+    own, start = _array(table, "id"), _array(table, "start")
+    codes = table.column("raw").combine_chunks().dictionary_encode()
+    code = codes.indices.to_numpy()
+    # a string has one key, that of each of its windows
+    g = np.empty(len(codes.dictionary), np.int64)
+    g[code] = _array(table, "g")
+    least = np.full(len(g), np.iinfo(np.int64).max)
+    np.minimum.at(least, code, own)
+    low, first = least_windows(g, codes.dictionary, least, length)
+    windows = np.diff(first)[code]
+    gone = low[_places(first[code], windows)] < np.repeat(own, windows)
+    end = np.cumsum(windows)
+    begin = end - windows
+    before, after = np.zeros(len(gone), bool), np.zeros(len(gone), bool)
+    before[1:], after[:-1] = gone[:-1], gone[1:]
+    before[begin] = after[end - 1] = False
+    lo, hi = np.flatnonzero(gone & ~before), np.flatnonzero(gone & ~after)
+    k = np.searchsorted(end, lo, "right")
+    shift = start[k] - begin[k]
+    return pa.table({"id": own[k], "lo": lo + shift, "hi": hi + shift + length})
 
 
 def _settle_bucket(length: int):
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        rows = settle(*[table.column(c).to_pylist() for c in ("g", "raw", "id", "start")], length)
-        cols = list(zip(*rows)) or [(), (), ()]
-        return pa.table({n: pa.array(c, pa.int64()) for n, c in zip(("id", "lo", "hi"), cols)})
+        return settle(table, length)
 
     return run
 
@@ -277,18 +287,15 @@ def _settle_strings(length: int):
     """Distinct strings of a bucket with runs ``(a, z, low)``: windows a to z - 1 belong to id ``low``."""
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        g, raw, least = (table.column(c).to_pylist() for c in ("g", "raw", "least"))
-        found = least_windows(g, raw, least, length)
-        runs = []
-        for x, r in enumerate(raw):
-            low = found.get(x)
-            if low is None:
-                runs.append([{"a": 0, "z": len(r) - length + 1, "low": least[x]}])
-                continue
-            cuts = np.concatenate(([0], np.flatnonzero(np.diff(low)) + 1, [len(low)]))
-            runs.append([{"a": int(a), "z": int(z), "low": int(low[a])} for a, z in zip(cuts[:-1], cuts[1:])])
-        kind = pa.list_(pa.struct([("a", pa.int32()), ("z", pa.int32()), ("low", pa.int64())]))
-        return pa.table({"g": table.column("g"), "raw": table.column("raw"), "n": table.column("n"), "runs": pa.array(runs, kind)})
+        low, first = least_windows(_array(table, "g"), table.column("raw").combine_chunks(), _array(table, "least"), length)
+        begins = np.append(True, low[1:] != low[:-1])
+        begins[first[:-1]] = True
+        a = np.flatnonzero(begins)
+        z = np.append(a[1:], len(low))
+        own = first[np.searchsorted(first, a, "right") - 1]
+        runs = [pa.array(x, kind) for x, kind in ((a - own, pa.int32()), (z - own, pa.int32()), (low[a], pa.int64()))]
+        lists = pa.ListArray.from_arrays(pa.array(np.searchsorted(a, first), pa.int32()), pa.StructArray.from_arrays(runs, ["a", "z", "low"]))
+        return pa.table({"g": table.column("g"), "raw": table.column("raw"), "n": table.column("n"), "runs": lists})
 
     return run
 

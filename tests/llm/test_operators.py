@@ -266,6 +266,46 @@ def test_equal_prefixes_group_equal_windows():
     assert all(len(x) == 1 for x in by.values()) and len(by) == len({bytes(text[i : i + 6]) for i in range(len(text))})
 
 
+def test_suffix_settling_begins_at_the_length_the_order_knows(monkeypatch):
+    rng = np.random.default_rng(4)
+    rows = []
+    for i in range(1200):
+        base = np.random.default_rng(i % 3).integers(97, 103, 200).astype(np.uint8) + np.uint8(10 * (i % 3))  # keys share no window
+        at, n = int(rng.integers(0, 130)), int(rng.integers(50, 71))
+        part = base[at : at + n].copy()
+        if i % 4 == 0:
+            part[int(rng.integers(0, n))] = 180 + i % 3
+        rows.append((i % 3, part.tobytes(), int(rng.integers(0, 400)), int(rng.integers(0, 9))))
+    rows += [(7, b"x" * 60, 5, 0), (7, b"x" * 60, 9, 1), (8, b"y" * 50, 1, 2)]  # strings that are alone in their key
+    least = {}
+    for _, r, i, _ in rows:
+        for p in range(len(r) - 49):
+            least[r[p : p + 50]] = min(i, least.get(r[p : p + 50], i))
+    want = [
+        (i, s + a, s + z + 49) for _, r, i, s in rows for a, z in suffix_dedup._runs(np.array([least[r[p : p + 50]] < i for p in range(len(r) - 49)]))
+    ]
+    rounds, whole = [], np.cumsum
+    monkeypatch.setattr(suffix_dedup.np, "cumsum", lambda *a, **b: rounds.append(b.get("dtype") is np.int32) or whole(*a, **b))
+    kinds = (pa.int64(), pa.binary(), pa.int64(), pa.int64())
+    table = pa.table([pa.array(c, kind) for c, kind in zip(zip(*rows), kinds)], names=["g", "raw", "id", "start"])
+    got = suffix_dedup._settle_bucket(50)((pa.scalar(0),), table)
+    assert sorted(zip(*(got.column(c).to_pylist() for c in ("id", "lo", "hi")))) == sorted(want)
+    assert 0 < sum(rounds) <= 50 - 32  # rounds of backward extension
+
+
+@pytest.mark.parametrize("length", [1, 7, 8, 9, 32, 50, 64])
+def test_equal_prefixes_of_any_length(length):
+    rng = np.random.default_rng(2)
+    text = np.append(np.tile(rng.integers(1, 3, 150), 4), 0).astype(np.uint8)
+    text[rng.integers(0, 600, 9)] = 3
+    order, group = suffix_dedup.equal_prefixes(text, length)
+    by_place = np.empty(len(text), int)
+    by_place[order] = group
+    windows = [bytes(text[p : p + length]) for p in range(len(text) - length + 1)]
+    pairs = set(zip(windows, by_place.tolist()))
+    assert len(pairs) == len(set(windows)) == len({g for _, g in pairs}) < len(windows)
+
+
 def test_packing_pieces(spark, sf, odd_docs, empty_docs):
     from tokenizers import Tokenizer
 
